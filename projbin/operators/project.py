@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.columns import leaf_bin
+from ..functions.columns import leaf_bin, settled
 from ..functions.matrix import Directions, long_array
 
 
@@ -23,7 +23,7 @@ def project(points: DataFrame, directions: Directions, engine: str = "sql") -> D
     if engine == "sql":
         zero = F.lit(0).cast("bigint")
         dot = lambda a: F.aggregate(F.zip_with("q", long_array(a), lambda x, y: x * y), zero, lambda s, v: s + v)
-        return points.withColumn("p", F.array(*[dot(a) for a in flat]))
+        return settled(points, q=F.col("q")).withColumn("p", F.array(*[dot(a) for a in flat]))
     schema = points.withColumn("p", F.array(F.lit(0).cast("bigint"))).schema
     return points.mapInArrow(partial(_multiplied, flat=flat), schema)
 

@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .plans import core
+from .plans import compare, core
 
-_MODULES = (core,)
+_MODULES = (core, compare)
 
 entry = core.entry
 
