@@ -27,7 +27,7 @@ def collected_cuts(cuts: DataFrame, trials: int, dims: int) -> Cuts:
 
 def cell_code(bins: Column, trial_cuts: list[list[int]], first: int) -> Column:
     """Mixed-radix code of the intervals of one trial, whose bins begin at ``first``; a hash where 62 bits don't suffice."""
-    if math.prod(len(c) + 1 for c in trial_cuts) >= 1 << 62:
+    if overflows(trial_cuts):
         return F.xxhash64(*[interval_of(F.get(bins, F.lit(first + k)), int_array(c)) for k, c in enumerate(trial_cuts) if c])
     code, radix = F.lit(0).cast("bigint"), 1
     for k, cuts in enumerate(trial_cuts):
@@ -37,10 +37,23 @@ def cell_code(bins: Column, trial_cuts: list[list[int]], first: int) -> Column:
     return code
 
 
+def overflows(trial_cuts: list[list[int]]) -> bool:
+    return math.prod(len(c) + 1 for c in trial_cuts) >= 1 << 62
+
+
+def _intervals(bins: Column, trial_cuts: list[list[int]], first: int) -> Column:
+    found = [interval_of(F.get(bins, F.lit(first + k)), int_array(c)) for k, c in enumerate(trial_cuts) if c]
+    return F.array(*found).cast("array<int>")
+
+
 def with_cells(binned: DataFrame, cuts: Cuts) -> DataFrame:
-    """(..., trial, cell): one row for each point and trial; rows never move between machines here."""
-    dims = len(cuts[0])
-    cells = F.array(*[F.struct(F.lit(t).alias("trial"), cell_code(F.col("b"), c, t * dims).alias("cell")) for t, c in enumerate(cuts)])
+    """(..., trial, cell): one row for each point and trial; rows never move between machines here.
+
+    Where a code would not fit in 62 bits the cell is a hash, and ``us`` has its intervals.
+    """
+    dims, wide = len(cuts[0]), any(map(overflows, cuts))
+    us = lambda t, c: [_intervals(F.col("b"), c, t * dims).alias("us")] if wide else []
+    cells = F.array(*[F.struct(F.lit(t).alias("trial"), cell_code(F.col("b"), c, t * dims).alias("cell"), *us(t, c)) for t, c in enumerate(cuts)])
     return binned.select(*[c for c in binned.columns if c != "b"], F.inline(cells))
 
 
@@ -50,7 +63,8 @@ def label(binned: DataFrame, cuts: list[list[int]], trial: int = 0) -> DataFrame
 
 
 def cell_sizes(celled: DataFrame) -> DataFrame:
-    return celled.groupBy("trial", "cell").agg(F.count("*").alias("n"))
+    us = [F.any_value("us").alias("us")] if "us" in celled.columns else []
+    return celled.groupBy("trial", "cell").agg(F.count("*").alias("n"), *us)
 
 
 def dense_labels(sizes: DataFrame) -> DataFrame:
@@ -65,7 +79,11 @@ def mark_outliers(sizes: DataFrame, min_percent: int = 1) -> DataFrame:
 
 
 def decoded(sizes: DataFrame, cuts: Cuts) -> DataFrame:
-    """(trial, cell, n, dim, u): the interval of each cell in each dim that is cut, from the mixed-radix code."""
+    """(trial, cell, n, dim, u): the interval of each cell in each dim that is cut, from the code or from ``us``."""
+    if "us" in sizes.columns:
+        places = [(t, k, d) for t, trial in enumerate(cuts) for k, d in enumerate(d for d, c in enumerate(trial) if c)]
+        dims = F.broadcast(sizes.sparkSession.createDataFrame(places, "trial int, k int, dim int"))
+        return sizes.select("trial", "cell", "n", F.posexplode("us").alias("k", "u")).join(dims, ["trial", "k"]).select("trial", "cell", "n", "dim", "u")
     rows = []
     for t, trial in enumerate(cuts):
         radix = 1

@@ -184,7 +184,7 @@ def normal_cdf(x: Column) -> Column:
 def ks_collapse(packed: DataFrame, alpha: float = 0.05, min_effect: float = 0.02, reference: str = "normal") -> DataFrame:
     """(trial, dim, d, crit, keep): distance of a histogram's distribution from a reference one.
 
-    ``normal`` has the histogram's own mean and deviation, ``uniform`` is even over the bins, ``pooled`` is that of all dims of
+    ``normal`` has the mean and deviation of the bins' middles, taken at their upper edges; ``uniform`` is even over the bins, ``pooled`` is that of all dims of
     the trial together. Dims nearer than the critical value are taken as without structure; the farthest of a
     trial always stays.
     """
@@ -203,7 +203,7 @@ def ks_collapse(packed: DataFrame, alpha: float = 0.05, min_effect: float = 0.02
     at = _positions(n)
     own = lambda i: F.aggregate(F.slice(n, F.lit(1), i + 1), F.lit(0).cast("bigint"), lambda a, v: a + v) / F.col("m")
     if reference == "normal":
-        ref = lambda i: normal_cdf((i + 1 - F.col("mu")) / F.col("sd"))
+        ref = lambda i: normal_cdf((i + F.lit(0.5) - F.col("mu")) / F.col("sd"))
     elif reference == "uniform":
         ref = lambda i: (i + 1) / F.size(n)
     else:

@@ -335,7 +335,7 @@ def _sql() -> dict[str, str]:
         "ks_collapse": sql_with("dense", f"""SELECT trial, dim, round(d, 6) AS d, round(crit, 6) AS crit, d >= crit OR d = top AS keep FROM (SELECT *, max(d) OVER (PARTITION BY trial) AS top FROM (
   SELECT trial, dim, max(abs(c / m - {phi})) AS d, any_value(greatest(sqrt(-ln(0.025::DOUBLE) / (2 * m)), 0.02)) AS crit FROM (
   SELECT *, {erf} AS e FROM (SELECT *, 1 / (1 + 0.3275911::DOUBLE * z) AS t FROM (SELECT *, abs(x) / sqrt(2) AS z FROM (
-  SELECT trial, dim, bin, CAST(m AS DOUBLE) AS m, CAST(sum(n) OVER (PARTITION BY trial, dim ORDER BY bin) AS DOUBLE) AS c, (bin + 1 - mu) / greatest(sqrt(sq), 1e-9) AS x FROM dense JOIN (
+  SELECT trial, dim, bin, CAST(m AS DOUBLE) AS m, CAST(sum(n) OVER (PARTITION BY trial, dim ORDER BY bin) AS DOUBLE) AS c, (bin + 0.5::DOUBLE - mu) / greatest(sqrt(sq), 1e-9) AS x FROM dense JOIN (
   SELECT trial, dim, m, mu, sum(n * (bin - mu) * (bin - mu)) / m AS sq FROM dense JOIN (SELECT trial, dim, sum(n) AS m, CAST(sum(n * bin) AS DOUBLE) / sum(n) AS mu FROM dense GROUP BY trial, dim) USING (trial, dim) GROUP BY trial, dim, m, mu) USING (trial, dim)))))
   GROUP BY trial, dim))"""),
         "smooth_sum": sql_with("smooth", "SELECT * FROM smooth"),
