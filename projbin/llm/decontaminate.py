@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import BooleanType, LongType, StringType, StructField, StructType
 
-from .common import alnum_words, map_columns
+from .common import alnum_words, free_prefix, map_columns
 from .suffix_automaton import SuffixAutomaton
 
 WINDOW = 13
@@ -105,10 +105,12 @@ def remove_spans(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, sh
             rows.append((bad, n > 0 and not bad, cut(text, words, mask) if n and not bad else None))
         return pd.DataFrame(rows, columns=["contaminated", "changed", "text"])
 
-    seen = docs.withColumn("__judged", judged("text"))
-    text = F.when(F.col("__judged.changed"), F.col("__judged.text")).otherwise(F.col("text"))
-    chars = F.when(F.col("__judged.changed"), F.length("__judged.text").cast("long")).otherwise(F.col("n_chars"))
-    out = seen.where(~F.col("__judged.contaminated"))
+    own = free_prefix(docs) + "judged"
+    # so declared, a filter on the verdict doesn't run the function a second time
+    seen = docs.withColumn(own, judged.asNondeterministic()("text"))
+    text = F.when(F.col(own)["changed"], F.col(own)["text"]).otherwise(F.col("text"))
+    chars = F.when(F.col(own)["changed"], F.length(F.col(own)["text"]).cast("long")).otherwise(F.col("n_chars"))
+    out = seen.where(~F.col(own)["contaminated"])
     return out.withColumns({"text": text, "n_chars": chars}).select(*docs.columns)
 
 

@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StringType, StructField, StructType
 
-from .common import map_columns
+from .common import free_prefix, map_columns
 
 #: The kinds, in the order in which spans are listed. The last two come from the model alone.
 KINDS = ("email", "ip", "card", "phone", "secret", "account")
@@ -321,8 +321,9 @@ def mask_personal_data(docs: DataFrame, weights: dict[str, float] | None = None)
     def mask(texts: pd.Series) -> pd.Series:
         return pd.Series([masked(t, find_spans(t, known)[1]) if t else t for t in texts], dtype=object)
 
-    seen = docs.withColumn("__masked", mask("text"))
-    changed = F.col("__masked") != F.col("text")
+    own = free_prefix(docs) + "masked"
+    seen = docs.withColumn(own, mask("text"))
+    changed = F.col(own) != F.col("text")
     return seen.withColumns({
-        "n_chars": F.when(changed, F.char_length("__masked").cast("long")).otherwise(F.col("n_chars")), "text": F.col("__masked"),
+        "n_chars": F.when(changed, F.char_length(own).cast("long")).otherwise(F.col("n_chars")), "text": F.col(own),
     }).select(*docs.columns)

@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import sql_space_words
+from .common import free_prefix, sql_space_words
 
 #: Buckets of the hashed n-grams: the weights are 2**16 doubles, whatever the corpus.
 BUCKETS = 1 << 16
@@ -54,51 +54,53 @@ def log_ratios(target: DataFrame, raw: DataFrame) -> Column:
     return F.split(F.lit(",".join(map(str, units.tolist()))), ",").cast("array<int>")
 
 
-def with_rules(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None, threshold: float = THRESHOLD) -> DataFrame:
-    """``docs`` with the struct column ``__rules`` of all counts, the mean log ratio and the verdict.
+def with_rules(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None, threshold: float = THRESHOLD, name: str = "rules") -> DataFrame:
+    """``docs`` with the struct column ``name`` of all counts, the mean log ratio and the verdict.
 
     ``target`` is the trusted corpus, ``raw`` (``docs`` where not given) the corpus at large; all their rows
     count. Null texts have no words and fail the base rules, as do empty ones; with an empty target all ratios
     come from the prior. Every document gets a verdict; ties with the threshold are kept.
     """
     weights = log_ratios(target, docs if raw is None else raw)
-    text, words = F.coalesce(F.col("text"), F.lit("")), F.col("__words")
+    p = free_prefix(docs)
+    text, words = F.coalesce(F.col("text"), F.lit("")), F.col(p + "words")
     blank = "[^ \\t-\\r]"
-    out = docs.withColumn("__words", sql_space_words(F.col("text")))
+    out = docs.withColumn(p + "words", sql_space_words(F.col("text")))
     lines = F.filter(F.split(text, "\n"), lambda x: F.rlike(x, F.lit(blank)))
     triples = F.transform(F.slice(words, F.lit(1), F.greatest(F.size(words) - 2, F.lit(0))), lambda w, i: F.xxhash64(w, F.get(words, i + 1), F.get(words, i + 2)))
-    out = out.withColumns({"__lines": lines, "__triples": triples})
+    out = out.withColumns({p + "lines": lines, p + "triples": triples})
     units = F.aggregate(ngrams(words), F.lit(0).cast("long"), lambda a, b: a + F.get(weights, b))
     ratio = units / (SCALE * F.greatest(3 * F.size(words) - 1, F.lit(1)))
-    repeats = F.size(F.array_distinct("__triples")) < F.size("__triples")
-    placed = F.array_sort(F.transform("__triples", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
-    out = out.withColumn("__placed", F.when(repeats, placed))
-    at = F.col("__placed")
+    repeats = F.size(F.array_distinct(p + "triples")) < F.size(p + "triples")
+    placed = F.array_sort(F.transform(p + "triples", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
+    out = out.withColumn(p + "placed", F.when(repeats, placed))
+    at = F.col(p + "placed")
     again = F.filter(at, lambda x, k: (F.get(at, k + 1)["h"] == x["h"]) | (F.get(at, k - 1)["h"] == x["h"]))
-    out = out.withColumn("__again", F.array_sort(F.transform(again, lambda x: x["i"])))
-    starts = F.col("__again")
+    out = out.withColumn(p + "again", F.array_sort(F.transform(again, lambda x: x["i"])))
+    starts = F.col(p + "again")
     covered = F.aggregate(F.transform(starts, lambda i, k: F.coalesce(F.least(F.get(starts, k + 1) - i, F.lit(3)), F.lit(3))), F.lit(0), lambda a, x: a + x)
     counts = F.struct(
-        F.size("__words").cast("long").alias("n_words"),
-        F.char_length(F.array_join("__words", "")).cast("long").alias("word_chars"),
+        F.size(p + "words").cast("long").alias("n_words"),
+        F.char_length(F.array_join(p + "words", "")).cast("long").alias("word_chars"),
         F.regexp_count(text, F.lit("[#*$%&|<>]")).cast("long").alias("n_symbols"),
-        (F.size("__lines") - F.size(F.array_distinct("__lines"))).cast("long").alias("n_dup_lines"),
+        (F.size(p + "lines") - F.size(F.array_distinct(p + "lines"))).cast("long").alias("n_dup_lines"),
         F.coalesce(covered, F.lit(0)).cast("long").alias("n_repeat_words"),
         ratio.alias("log_ratio"),
     )
     # a generator of one row: filters on the verdict stay above it and don't repeat the counting in their own terms
-    out = out.select("*", F.explode(F.array(counts)).alias("__rules"))
-    c = F.col("__rules")
+    out = out.select("*", F.explode(F.array(counts)).alias(name))
+    c = F.col(name)
     failed = (c["n_words"] < MIN_WORDS) | (100 * c["n_repeat_words"] > MAX_REPEAT_PERCENT * c["n_words"])
-    out = out.withColumn("__rules", c.withField("base_failed", failed).withField("kept", ~failed & (c["log_ratio"] >= threshold)))
-    return out.drop("__words", "__lines", "__triples", "__placed", "__again")
+    out = out.withColumn(name, c.withField("base_failed", failed).withField("kept", ~failed & (c["log_ratio"] >= threshold)))
+    return out.drop(p + "words", p + "lines", p + "triples", p + "placed", p + "again")
 
 
 def quality_rules(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None, threshold: float = THRESHOLD) -> DataFrame:
     """One row a document: doc_id, the counts, the mean log ratio and the verdicts; see ``with_rules``."""
-    return with_rules(docs.select("doc_id", "text"), target, raw, threshold).select("doc_id", "__rules.*")
+    return with_rules(docs.select("doc_id", "text"), target, raw, threshold).select("doc_id", "rules.*")
 
 
 def keep_good(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None, threshold: float = THRESHOLD) -> DataFrame:
     """The rows of ``docs`` that the rules keep, with their own columns."""
-    return with_rules(docs, target, raw, threshold).where("__rules.kept").select(*docs.columns)
+    name = free_prefix(docs) + "rules"
+    return with_rules(docs, target, raw, threshold, name).where(F.col(name)["kept"]).select(*docs.columns)

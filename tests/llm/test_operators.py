@@ -1,0 +1,475 @@
+"""Each operator against plain Python on the smallest tables, and on rows made to break it."""
+
+import hashlib
+import re
+import zlib
+from collections import Counter, defaultdict
+
+import pytest
+import xxhash
+from hypothesis import given, settings
+from hypothesis import strategies as st
+from pyspark.sql import functions as F
+
+from projbin.llm import decontaminate, html_extract, license_scan, packing, pii, preferences, quality_model, quality_rules, sharding, simhash
+from projbin.llm.common import alnum_words, space_words, table
+from projbin.llm.components import connected_components
+from projbin.llm.queries import QUERIES
+from projbin.llm.suffix_automaton import SuffixAutomaton
+
+DOCS = "doc_id long, text string, lang string, source string, n_chars long, item_id long, words string, `__rules` string, part int, word string"
+ALNUM, SPACE = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"), re.compile(r"[^\x20\x09-\x0D]+")
+LOWER = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+
+
+@pytest.fixture(scope="module")
+def texts(spark, sf):
+    return {r["doc_id"]: r["text"] for r in table(spark, sf, "documents").collect()}
+
+
+@pytest.fixture(scope="module")
+def odd(spark, texts):
+    """Nulls, empty and long texts, ties, repeated rows, clashing columns."""
+    long_text = " ".join(list(texts.values())[:60])
+    rows = [(1, None), (2, ""), (3, " \n\t "), (None, "a b c d e"), (None, None), (4, long_text), (5, long_text), (5, long_text), (6, "x"), (7, "İ ß 😀 \x85 word\x1cword"), (8, "@ + 1.2.3 \\ [ <"), (9, "same " * 3000)]
+    return spark.createDataFrame([(i, t, None, None if i == 6 else "s", None if t is None else len(t), 1, "w", "r", 2, "v") for i, t in rows], DOCS)
+
+
+def result(df):
+    return {r["doc_id"]: r for r in df.collect()}
+
+
+def test_words():
+    for text in ("A-b c1É—x\x00y", "", "Ünï cödé 1.2", "a\x85b\xa0c"):
+        assert [w.decode() for w in alnum_words(text)] == ALNUM.findall(text.translate(LOWER))
+        assert [w.decode() for w in space_words(text)] == SPACE.findall(text)
+    assert alnum_words(None) == space_words(None) == []
+
+
+# automaton and what stands on it
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.lists(st.lists(st.sampled_from([b"a", b"b", b"c"]), max_size=9), max_size=5), st.lists(st.sampled_from([b"a", b"b", b"c", b"d"]), max_size=30), st.integers(2, 4))
+def test_automaton_against_search(items, text, window):
+    sam = SuffixAutomaton(items, window)
+    mask, found, _ = decontaminate.hits(text, [str(k) for k in range(len(items))], sam)
+    want, names = bytearray(len(text)), set()
+    for k, item in enumerate(items):
+        n = min(window, len(item))
+        for i in range(len(item) - n + 1 if n else 0):
+            for at in range(len(text) - n + 1):
+                if text[at : at + n] == item[i : i + n]:
+                    want[at : at + n] = b"\x01" * n
+                    names.add(str(k))
+    assert bytes(mask).ljust(len(text), b"\0") == bytes(want) and found == names
+
+
+def test_decontamination_against_search(spark, sf, texts):
+    items = {r["item_id"]: ALNUM.findall(r["text"].translate(LOWER)) for r in table(spark, sf, "benchmark").collect()}
+    got = result(decontaminate.contamination(table(spark, sf, "documents"), table(spark, sf, "benchmark")))
+    windows = defaultdict(set)
+    for i, w in items.items():
+        for k in range(len(w) - 12):
+            windows[tuple(w[k : k + 13])].add(str(i))
+    for i, text in texts.items():
+        words = ALNUM.findall(text.translate(LOWER))
+        hit, names = set(), set()
+        for k in range(len(words) - 12):
+            if own := windows.get(tuple(words[k : k + 13])):
+                hit |= set(range(k, k + 13))
+                names |= own
+        r = got[i]
+        assert (r["n_words"], r["n_hit"], r["n_items"]) == (len(words), len(hit), len(names))
+        assert r["items_sha256"] == hashlib.sha256(",".join(sorted(names)).encode()).hexdigest()
+        assert r["contaminated"] == (len(hit) > 0 and 20 * len(hit) >= len(words))
+
+
+def test_cut_leaves_the_rest():
+    text = "Start, here. One TWO three! End é."
+    words = alnum_words(text)
+    assert decontaminate.cut(text, words, bytearray([0, 0, 1, 1, 1, 0, 0])) == "Start, here. ! End é."
+    assert decontaminate.cut(text, words, bytearray(7)) == text
+
+
+def test_spans_are_removed(spark):
+    item = " ".join(f"w{k}" for k in range(20))
+    docs = spark.createDataFrame([(1, item), (2, "clean words"), (3, "lead in " + item + " tail" * 800), (4, None)], "doc_id long, text string").withColumn("n_chars", F.length("text").cast("long"))
+    bench = spark.createDataFrame([(1, item), (2, None), (None, item)], "item_id long, text string")
+    got = result(decontaminate.remove_spans(docs, bench))
+    assert set(got) == {2, 3, 4} and got[2]["text"] == "clean words" and got[3]["text"].startswith("lead in  tail") and got[3]["n_chars"] == len(got[3]["text"])
+    assert not decontaminate.contamination(docs, bench.limit(0)).where("contaminated").count()
+
+
+def test_licences(spark, sf, texts):
+    got = result(license_scan.licence_scan(table(spark, sf, "documents")))
+    for i, text in texts.items():
+        words = ALNUM.findall(text.translate(LOWER))
+        places, labels = [], set()
+        for phrase, name in license_scan.BASE_PHRASES:
+            p = phrase.split()
+            own = [k for k in range(len(words) - len(p) + 1) if words[k : k + len(p)] == p]
+            places += own
+            labels |= {name} if own else set()
+        r = got[i]
+        assert (r["n_words"], r["n_base"]) == (len(words), len(places))
+        assert (r["first_word"], r["last_word"]) == (min(places, default=None), max(places, default=None))
+        assert r["base_labels"] == ",".join(sorted(labels)) and labels <= set(r["labels"].split(",")) | {""}
+        assert 0 <= r["score"] <= 1
+    scan = license_scan.LicenceScanner().scan
+    broken = license_scan.TEMPLATES[0][1].replace("obtaining a copy", "who gets one copy")
+    spans = scan(alnum_words("Before. " + broken + " After."))[1]
+    assert [s[0] for s in spans] == ["mit"] and spans[0][1] == 1 and spans[0][3] > 0.9
+    assert scan(alnum_words("permission is hereby denied, free of worry, to any cat"))[1] == []
+
+
+# near-duplicates
+
+
+def plain_fingerprint(text):
+    words = SPACE.findall((text or "").translate(LOWER))
+    if not words:
+        return 0
+    shingles = [" ".join(words[k : k + 4]) for k in range(max(1, len(words) - 3))]
+    counts = Counter(b for s in shingles for h in [xxhash.xxh64_intdigest(s.encode(), seed=42)] for b in range(64) if h >> b & 1)
+    return sum(1 << b for b, n in counts.items() if 2 * n > len(shingles))
+
+
+def plain_components(fps):
+    root = {f: f for f in fps}
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    values = sorted(root)
+    for k, a in enumerate(values):
+        for b in values[k + 1 :]:
+            if (a ^ b).bit_count() <= 4:
+                x, y = find(a), find(b)
+                root[max(x, y)] = min(x, y)
+    return {f: find(f) for f in values}
+
+
+def test_near_duplicates_against_all_pairs(spark, sf, texts):
+    got = result(simhash.near_duplicates(table(spark, sf, "documents")))
+    fps = {i: plain_fingerprint(t) for i, t in texts.items()}
+    roots = plain_components(set(fps.values()))
+    least = {}
+    for i, f in fps.items():
+        least[roots[f]] = min(i, least.get(roots[f], i))
+    assert {i: (r["fingerprint"], r["component_id"]) for i, r in got.items()} == {i: (f"{f:016x}", least[roots[f]]) for i, f in fps.items()}
+    kept = {r["doc_id"] for r in simhash.keep_one(table(spark, sf, "documents")).collect()}
+    assert kept == set(least.values())
+
+
+@pytest.mark.parametrize("shard_rows", [3, 4096])
+def test_shards_lose_no_link(spark, shard_rows):
+    """Chains of 1 to 4 changed bits, in crowded shards too."""
+    import random
+
+    rng = random.Random(1)
+    fps = set()
+    for _ in range(40):
+        f = rng.getrandbits(64)
+        for _ in range(12):
+            fps.add(f)
+            for b in rng.sample(range(64), rng.randint(1, 6)):
+                f ^= 1 << b
+    fps |= {0, 1, (1 << 64) - 1}
+    signed = [(f - (1 << 64) if f >> 63 else f,) for f in fps]
+    got = {r["node"] % (1 << 64): r["root"] for r in simhash.near_components(spark.createDataFrame(signed, "fp long"), shard_rows=shard_rows).collect()}
+    want, groups = plain_components(fps), defaultdict(set)
+    for f, r in want.items():
+        groups[r].add(f)
+    have = defaultdict(set)
+    for f in fps:
+        have[got.get(f, ("alone", f))].add(f)
+    assert sorted(map(sorted, have.values())) == sorted(map(sorted, groups.values()))
+
+
+def test_long_chain_is_one_component(spark):
+    edges = spark.createDataFrame([(k, k + 1) for k in range(200)] + [(500, 400)], "a long, b long")
+    got = {r["node"]: r["root"] for r in connected_components(edges).collect()}
+    assert got == {**dict.fromkeys(range(201), 0), 400: 400, 500: 400}
+    assert connected_components(edges.limit(0)).count() == 0
+
+
+# quality
+
+
+def plain_counts(text):
+    words = SPACE.findall(text or "")
+    lines = [x for x in (text or "").split("\n") if SPACE.search(x)]
+    windows = Counter(tuple(words[k : k + 3]) for k in range(len(words) - 2))
+    again = {k + d for k in range(len(words) - 2) if windows[tuple(words[k : k + 3])] > 1 for d in range(3)}
+    return len(words), sum(map(len, words)), len(re.findall(r"[#*$%&|<>]", text or "")), len(lines) - len(set(lines)), len(again)
+
+
+def test_quality_counts_and_ratio(spark, sf, texts, odd):
+    target = table(spark, sf, "conversations")
+    got = result(quality_rules.quality_rules(table(spark, sf, "documents"), target))
+    for i, text in texts.items():
+        r = got[i]
+        assert (r["n_words"], r["word_chars"], r["n_symbols"], r["n_dup_lines"], r["n_repeat_words"]) == plain_counts(text)
+        failed = r["n_words"] < 50 or 100 * r["n_repeat_words"] > 50 * r["n_words"]
+        assert r["base_failed"] == failed and r["kept"] == (not failed and r["log_ratio"] >= quality_rules.THRESHOLD)
+    labels = {r["doc_id"]: r["quality"] for r in table(spark, sf, "labels").collect()}
+    good = [got[i]["kept"] for i, q in labels.items() if q and not got[i]["base_failed"]]
+    assert all(good) and len(good) > 20
+    mine = sorted([plain_counts(r["text"]) for r in odd.collect()])
+    rows = quality_rules.quality_rules(odd, target).collect()
+    assert sorted((r["n_words"], r["word_chars"], r["n_symbols"], r["n_dup_lines"], r["n_repeat_words"]) for r in rows) == mine
+    plan = quality_rules.keep_good(odd, target)._jdf.queryExecution().executedPlan().toString()
+    assert not re.search("Python|Arrow|Pandas", plan)
+
+
+def test_quality_model_held_out(spark, sf, texts):
+    sf = "/root/testdata/sf0.01"
+    got = result(quality_model.quality_scores(table(spark, sf, "documents"), table(spark, sf, "labels")))
+    labels = {r["doc_id"]: r["quality"] for r in table(spark, sf, "labels").collect()}
+    assert all(r["held_out"] == (zlib.crc32(str(i).encode()) % 5 == 0) and r["predicted"] == (r["score"] >= 0.3) for i, r in got.items())
+    held = [(got[i]["score"], q) for i, q in labels.items() if got[i]["held_out"]]
+    pairs = [(a > b) + 0.5 * (a == b) for a, x in held if x for b, y in held if not y]
+    assert sum(pairs) / len(pairs) > 0.9
+
+
+def test_trees_by_hand():
+    import numpy as np
+
+    x = np.array([[0.0, 5], [1, 5], [2, 5], [3, 5]] * 10)
+    y = (x[:, 0] >= 2).astype(float)
+    model = quality_model.fit_trees(x, y, trees=20, depth=2, leaf_rows=2)
+    s = model.score(np.array([[0.5, 5], [2.5, 5]]))
+    assert s[0] < 0.2 < 0.8 < s[1]
+    one = quality_model.fit_trees(x, np.ones(len(x)))
+    assert len(set(one.score(x))) == 1 and model.score(np.zeros((0, 2))).shape == (0,)
+    assert quality_model.fit_trees(np.zeros((0, 2)), np.zeros(0)).score(x)[0] == 0.5
+
+
+# sharding and packing
+
+
+@settings(max_examples=80, deadline=None)
+@given(st.lists(st.integers(1, 40), max_size=40), st.integers(20, 60))
+def test_best_fit_against_scan(sizes, capacity):
+    items = list(enumerate(sizes))
+    bins, want = [], {}
+    for item, size in sorted(items, key=lambda x: (-x[1], str(x[0]))):
+        room = [(r, b) for b, r in enumerate(bins) if r >= size]
+        b = min(room)[1] if room else len(bins)
+        if not room:
+            bins.append(max(capacity, size))
+        bins[b] -= size
+        want[item] = b
+    assert sharding.best_fit_decreasing(items, capacity) == want
+
+
+def test_shards(spark, sf, texts):
+    rows = sharding.shard_documents(table(spark, sf, "documents")).collect()
+    assert {r["doc_id"]: (r["size"], r["text_crc32"]) for r in rows} == {i: (len(t.encode()) + 1, zlib.crc32(t.encode())) for i, t in texts.items()}
+    total = Counter()
+    groups = defaultdict(set)
+    for r in rows:
+        total[r["shard"]] += r["size"]
+        groups[texts[r["doc_id"]]].add(r["shard"])
+    assert set(total) == set(range(8)) and all(len(g) == 1 for g in groups.values())
+    assert max(total.values()) < 1.1 * sum(total.values()) / 8
+    for s in range(8):
+        assert sorted(r["slot"] for r in rows if r["shard"] == s) == list(range(sum(r["shard"] == s for r in rows)))
+
+
+def test_a_hot_group_is_split(spark):
+    rows = [(k, "same text") for k in range(400)] + [(1000 + k, f"text {k}") for k in range(600)]
+    got = sharding.shard_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    size = Counter()
+    for r in got:
+        size[r["shard"]] += r["size"]
+    assert len(got) == 1000 and max(size.values()) < 1.3 * sum(size.values()) / 8
+
+
+@settings(max_examples=80, deadline=None)
+@given(st.lists(st.tuples(st.integers(1, 20), st.integers(-1, 3), st.integers(-1, 3)), max_size=40))
+def test_packing_against_scan(items):
+    bins, want = [], [0] * len(items)
+    for k in sorted(range(len(items)), key=lambda k: (-items[k][0], k)):
+        n, s, c = items[k]
+        room = [(b[0], j) for j, b in enumerate(bins) if b[0] >= n and (s < 0 or s not in b[1]) and (c < 0 or c not in b[2])]
+        j = min(room)[1] if room else len(bins)
+        if not room:
+            bins.append([20, set(), set()])
+        bins[j][0] -= n
+        bins[j][1].add(s)
+        bins[j][2].add(c)
+        want[k] = j
+    assert packing.conflict_best_fit(items, 20) == want
+
+
+def test_packed_documents_are_whole(spark, sf, texts):
+    rows = packing.pack(table(spark, sf, "documents"), capacity=512, group_rows=64).collect()
+    meta = {r["doc_id"]: r["source"] for r in table(spark, sf, "documents").collect()}
+    words, used, inside = Counter(), {}, defaultdict(list)
+    for r in rows:
+        words[r["doc_id"]] += r["n_words"]
+        used[r["bin"]] = r["used"]
+        inside[r["bin"]].append(r)
+    assert words == {i: len(SPACE.findall(t)) for i, t in texts.items()}
+    for own in inside.values():
+        assert own[0]["used"] <= 512 and len({meta[r["doc_id"]] for r in own}) == len(own) == len({texts[r["doc_id"]] for r in own})
+        assert sorted(r["position"] for r in own) == list(range(len(own)))
+    assert sum(used.values()) == sum(len(SPACE.findall(t)) + 1 for t in texts.values())
+
+
+# personal data
+
+EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
+IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
+CARD, PHONE = re.compile(r"[0-9]([\x20-]?[0-9])+"), re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
+
+
+def plain_spans(text):
+    out = [("email", *m.span()) for m in EMAIL.finditer(text)]
+    out += [("ip", *m.span()) for m in IP.finditer(text) if all(int(p) <= 255 for p in m[0].split("."))]
+    for m in CARD.finditer(text):
+        d = [int(c) for c in m[0] if c.isdigit()][::-1]
+        if 16 <= len(d) <= 19 and sum(d[::2] + [x * 2 - 9 * (x > 4) for x in d[1::2]]) % 10 == 0:
+            out.append(("card", *m.span()))
+    return out + [("phone", *m.span()) for m in PHONE.finditer(text) if 8 <= sum(c.isdigit() for c in m[0]) <= 15]
+
+
+@settings(max_examples=400, deadline=None)
+@given(st.text(alphabet="ab1.@+- ()5é_%", max_size=60))
+def test_base_spans_against_patterns(text):
+    assert pii.base_spans(text) == plain_spans(text)
+
+
+def test_personal_data(spark, sf, texts):
+    got = result(pii.personal_data(table(spark, sf, "documents")))
+    for i, text in texts.items():
+        base = plain_spans(text)
+        assert [got[i][f"n_{k}"] for k in pii.BASE_KINDS] == [sum(s[0] == k for s in base) for k in pii.BASE_KINDS]
+        listed = [f"{k}:{s}:{e}" for k, s, e in base]
+        assert got[i]["base_sha256"] == hashlib.sha256(",".join(listed).encode()).hexdigest()
+        assert set(listed) <= set(got[i]["spans"].split(",")) | {""}
+
+
+@settings(max_examples=100, deadline=None)
+@given(st.lists(st.tuples(st.integers(0, 20), st.integers(1, 8), st.integers(-20, 40)), max_size=7))
+def test_joint_segments_against_all(parts):
+    import math
+    from itertools import combinations
+
+    spans = [("email", s, s + n) for s, n, _ in parts]
+    scores = [x / 10 for *_, x in parts]
+    fits = lambda own: all(a[2] <= b[1] for a, b in zip(own, own[1:]))
+    every = [c for k in range(len(spans) + 1) for c in combinations(range(len(spans)), k) if fits(sorted(spans[i] for i in c))]
+    best = max(sum(scores[i] for i in c) for c in every)
+    got = pii.decode(spans, scores)
+    assert math.isclose(sum(scores[i] for i in got), best, abs_tol=1e-9) and fits(sorted(spans[i] for i in got))
+    z = sum(math.exp(sum(scores[i] for i in c)) for c in every)
+    for k, p in enumerate(pii.marginals(spans, scores)):
+        assert math.isclose(p, sum(math.exp(sum(scores[i] for i in c)) for c in every if k in c) / z, abs_tol=1e-9)
+
+
+def test_model_finds_held_out_spans():
+    w = pii.default_weights()
+    hit = miss = extra = 0
+    for text, gold in pii.labelled_texts(200, 77):
+        got = set(pii.find_spans(text, w)[1])
+        hit, miss, extra = hit + len(got & set(gold)), miss + len(set(gold) - got), extra + len(got - set(gold))
+    assert hit / (hit + miss) > 0.9 and hit / (hit + extra) > 0.9
+
+
+def test_masking(spark):
+    docs = spark.createDataFrame([(1, "mail a@b.co now"), (2, "clean"), (3, None)], "doc_id long, text string").withColumn("n_chars", F.length("text").cast("long"))
+    got = result(pii.mask_personal_data(docs))
+    assert got[1]["text"] == "mail <EMAIL> now" and got[1]["n_chars"] == 16 and got[2]["text"] == "clean" and got[3]["text"] is None
+
+
+# pages
+
+
+def test_extraction_of_generated_pages():
+    w = html_extract.default_weights()
+    pages = html_extract.labelled_pages(200, 99)
+    right = sum(html_extract.best_run(html_extract.scores_of(html_extract.pieces(p), w)) == html_extract.labelled_run(p, b) for p, b in pages)
+    assert right >= 0.9 * len(pages)
+
+
+def test_extraction_of_a_page():
+    w = html_extract.default_weights()
+    page = (
+        '<html><head><title>T</title><script>if (a<b) {"</p>"}</script></head><body><nav><a href="x">Home</a></nav><!-- <p>no</p> --><article><h1>A &amp; B</h1>'
+        "<p>One<b>two</b> three&nbsp;four.<p>Five<br>six <span>7</span></p><div class='ad box'>Buy now</div><p>Last &lt;words&gt; of the page.</p></article>"
+        '<div class="comments"><p>First!</p></div><footer>&copy; me</footer>'
+    )
+    assert html_extract.extract(page, w) == "A & B Onetwo three four. Five six 7 Last <words> of the page."
+    for x in (None, "", "<", "<a", "<script>x", "<!--", "<p", "&amp;", "<div " * 2000):
+        html_extract.extract(x, w)
+    assert html_extract.extract(None, w) == ""
+
+
+@settings(max_examples=100, deadline=None)
+@given(st.lists(st.integers(-5, 5), max_size=12))
+def test_best_run_against_all(scores):
+    a, b = html_extract.best_run(scores)
+    assert sum(scores[a:b]) == max([0, *(sum(scores[i:j]) for i in range(len(scores)) for j in range(i + 1, len(scores) + 1))])
+
+
+# conversations
+
+
+def test_preferences(spark):
+    turns = [(1, 0, "user", "hi"), (1, 1, "assistant", "yes"), (2, 0, "user", "hi"), (2, 1, "assistant", "a longer no"), (2, 1, "assistant", "a longer no"), (3, 0, "user", "other"), (3, 1, "assistant", "fine"), (4, 0, "user", None), (None, 0, "user", "x")]
+    df = spark.createDataFrame(turns, "conv_id long, turn long, role string, text string")
+    got = {(r["kind"], r["chosen_id"]): r for r in preferences.preference_pairs(df).collect()}
+    assert set(got) == {("shared", 2), ("borrowed", 3)}
+    r = got["shared", 2]
+    assert r["rejected_id"] == 1 and r["n_shared"] == 1 and r["prompt"] == "<|user|>\nhi<|end|>\n"
+    assert [r["chosen_completion"][s["start"] : s["end"]] for s in r["chosen_trained"]] == ["a longer no<|end|>\n"]
+    assert [r["rejected_completion"][s["start"] : s["end"]] for s in r["rejected_trained"]] == ["yes<|end|>\n"]
+    assert preferences.preference_pairs(df.limit(0)).count() == 0
+
+
+def test_hot_first_turn_is_dealt_out(spark):
+    rows = [(c, t, "user" if t % 2 == 0 else "assistant", "same" if t == 0 else f"reply {c % 7} {t}") for c in range(300) for t in range(3)]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    got = preferences.preference_pairs(df, lot_rows=32).where("kind = 'shared'").collect()
+    ids = [r[c] for r in got for c in ("chosen_id", "rejected_id")]
+    assert len(ids) == len(set(ids)) > 280
+
+
+# all operators on rows made to break them
+
+
+def test_odd_rows(spark, sf, odd):
+    n = odd.count()
+    bench, labels = table(spark, sf, "benchmark"), table(spark, sf, "labels")
+    for df in (
+        decontaminate.contamination(odd, bench), license_scan.licence_scan(odd), quality_rules.quality_rules(odd, table(spark, sf, "conversations")), simhash.near_duplicates(odd),
+        quality_model.quality_scores(odd, labels), sharding.shard_documents(odd), pii.personal_data(odd),
+    ):
+        assert len(df.collect()) == n
+    near = [(r["doc_id"], r["fingerprint"], r["component_id"]) for r in simhash.near_duplicates(odd).collect()]
+    assert {c for i, f, c in near if f == "0" * 16} == {1} and {c for i, f, c in near if i in (4, 5)} == {4}
+    assert {r["doc_id"] for r in packing.pack(odd).collect()} == {r["doc_id"] for r in odd.collect()}
+    for df in (decontaminate.remove_spans(odd, bench), pii.mask_personal_data(odd), quality_rules.keep_good(odd, odd), simhash.keep_one(odd)):
+        assert df.columns == odd.columns
+        df.collect()
+    assert sorted(str(r["doc_id"]) for r in simhash.keep_one(odd).collect()).count("5") == 0
+
+
+def test_empty_tables(spark, sf, odd):
+    none = odd.limit(0)
+    bench, labels = table(spark, sf, "benchmark"), table(spark, sf, "labels")
+    for df in (
+        decontaminate.contamination(none, bench.limit(0)), license_scan.licence_scan(none), quality_rules.quality_rules(none, none), simhash.near_duplicates(none), simhash.keep_one(none),
+        quality_model.quality_scores(none, labels), sharding.shard_documents(none), packing.pack(none), pii.personal_data(none), html_extract.extract_pages(table(spark, sf, "pages").limit(0)),
+    ):
+        assert df.collect() == []
+
+
+@pytest.mark.parametrize("name", QUERIES)
+def test_query_runs(spark, sf, name):
+    assert QUERIES[name](spark, sf).count() >= 0
