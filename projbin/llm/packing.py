@@ -74,7 +74,7 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, group_rows: int = GROUP_ROWS
     groups = max(1, -(-rows.count() // group_rows))
     salted = rows.withColumn("part", F.pmod(F.xxhash64("doc_id", "cluster", F.lit(9)), F.lit(groups)))
 
-    def packed(key, pdf: pd.DataFrame) -> pd.DataFrame:
+    def packed(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values(["doc_id", "cluster", "source"], kind="stable", na_position="last")
         ids = [None if pd.isna(x) else int(x) for x in pdf["doc_id"]]
         sources = _numbers([None if pd.isna(x) else x for x in pdf["source"]])
