@@ -40,6 +40,8 @@ def neighbours(conversations: DataFrame, lot_rows: int = LOT_ROWS) -> DataFrame:
     own = cut_lineage(own)
     lots = own.groupBy("first").agg(F.ceil(F.count("*") / F.lit(lot_rows)).alias("lots")).where("lots > 1")
     dealt = own.join(lots, "first", "left").withColumn("lot", F.when(F.col("lots") > 1, F.pmod(F.xxhash64("conv_id"), "lots")).otherwise(F.lit(0)))
+    # dealt out by both, or the window would take the join's dealing by the first turn alone
+    dealt = dealt.repartition("first", "lot")
     window = Window.partitionBy("first", "lot").orderBy("path", "conv_id")
     placed = dealt.select("first", "lot", "conv_id", "last_chars", F.row_number().over(window).alias("k"), F.lead("conv_id").over(window).alias("other"), F.lead("last_chars").over(window).alias("other_chars"))
     pairs = placed.where("k % 2 = 1 AND other IS NOT NULL")
