@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .plans import compare, core
+from .plans import compare, core, surround
 
-_MODULES = (core, compare)
+_MODULES = (core, compare, surround)
 
 entry = core.entry
 
