@@ -85,3 +85,54 @@ def assign_bins(projected: DataFrame, ranges: list[list[tuple[int, int]]], depth
     lo, hi = long_array([r[0] for r in flat]), long_array([r[1] for r in flat])
     bins = F.transform("p", lambda v, k: leaf_bin(v, F.get(lo, k), F.get(hi, k), depth).cast("smallint"))
     return projected.select(*keep.split(), bins.alias("b"))
+
+
+def measured_ranges(points: DataFrame, directions: Directions, engine: str = "sql") -> DataFrame:
+    """(trial, dim, lo, hi, m): exact ranges with the number of points, from one scan.
+
+    ``arrow`` takes minima and maxima of whole batches, so a task sends one row for each coordinate and
+    no row is made for each point and coordinate.
+    """
+    dims = directions.dims
+    if engine == "arrow":
+        rows = points.select("q").mapInArrow(partial(_batch_ranges, flat=directions.flat()), "k int, lo long, hi long, m long")
+        out = rows.groupBy("k").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.sum("m").alias("m"))
+    else:
+        each = project(points, directions).select(F.posexplode("p").alias("k", "v"))
+        out = each.groupBy("k").agg(F.min("v").alias("lo"), F.max("v").alias("hi"), F.count("*").alias("m"))
+    return out.select(F.call_function("div", F.col("k"), F.lit(dims)).cast("int").alias("trial"), (F.col("k") % dims).alias("dim"), "lo", "hi", "m")
+
+
+def _batch_ranges(batches: Iterator[pa.RecordBatch], flat: np.ndarray) -> Iterator[pa.RecordBatch]:
+    lo = hi = None
+    m = 0
+    for batch in batches:
+        if batch.num_rows:
+            p = _products(batch.column(0), flat)
+            lo = p.min(0) if lo is None else np.minimum(lo, p.min(0))
+            hi = p.max(0) if hi is None else np.maximum(hi, p.max(0))
+            m += len(p)
+    if m:
+        k = np.arange(len(flat), dtype=np.int32)
+        yield pa.RecordBatch.from_arrays([pa.array(k), pa.array(lo), pa.array(hi), pa.array(np.full(len(k), m))], names=["k", "lo", "hi", "m"])
+
+
+def binned(points: DataFrame, directions: Directions, ranges: list[list[tuple[int, int]]], depth: int, engine: str = "sql", keep: str = "point_id site truth") -> DataFrame:
+    """Project and bin in one step; with ``arrow`` coordinates never leave the batch, only small bins do."""
+    if engine == "sql":
+        return assign_bins(project(points, directions), ranges, depth, keep)
+    flat = np.array([r for trial in ranges for r in trial], np.int64).reshape(-1, 2)
+    rows = points.select(*keep.split(), "q")
+    schema = rows.drop("q").withColumn("b", F.array(F.lit(0).cast("smallint"))).schema
+    return rows.mapInArrow(partial(_batch_bins, flat=directions.flat(), ranges=flat, depth=depth), schema)
+
+
+def _batch_bins(batches: Iterator[pa.RecordBatch], flat: np.ndarray, ranges: np.ndarray, depth: int) -> Iterator[pa.RecordBatch]:
+    lo, hi = ranges[:, 0], ranges[:, 1]
+    for batch in batches:
+        if batch.num_rows:
+            p = np.clip(_products(batch.column(batch.schema.get_field_index("q")), flat), lo, hi) - lo
+            b = np.minimum((p << depth) // (hi - lo + 1), (1 << depth) - 1).astype(np.int16)
+            lists = pa.ListArray.from_arrays(pa.array(np.arange(len(b) + 1, dtype=np.int32) * b.shape[1]), pa.array(b.ravel()))
+            names = [n for n in batch.schema.names if n != "q"]
+            yield pa.RecordBatch.from_arrays([*[batch.column(batch.schema.get_field_index(n)) for n in names], lists], names=[*names, "b"])

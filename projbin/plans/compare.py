@@ -188,6 +188,55 @@ def _batch_hist(spark, sf) -> DataFrame:
     return S.stream_counts(S.stream_bins(rows, random_directions(3, 2, 1), [[(-(10**15), 10**15)] * 2], 6, "ts"), 2)
 
 
+def _pca_rows(spark, sf) -> DataFrame:
+    """Principal components in place of random directions, then the same bins and cuts."""
+    pts = B.pca_project(P.planted(spark, sf, 64), 7)
+    ranges = collected_ranges(exact_ranges(pts, 7), 1, 7)
+    bins = cut_lineage(assign_bins(pts, ranges, 5))
+    options = PBC(depth=5)
+    model = options.fit_from_histograms(hist.histogram(bins, 7), random_directions(64, 7, 1), ranges, 5)
+    return metrics.pair_prf(metrics.contingency(label_cells(bins, model.cuts[0]), "truth", "cell"))
+
+
+def _phases(spark, sf) -> DataFrame:
+    """Frames clustered by their coordinates against the phases that were planted: one row."""
+    return _fit_rows(frames(spark, sf).select((F.col("frame") * 4 + F.col("traj_id")).alias("point_id"), F.col("traj_id").alias("site"), F.col("phase").alias("truth"), "q"), PBC(trials=4, depth=5))
+
+
+def _code_frames(spark, sf) -> DataFrame:
+    """The same over the structure codes of the residues, as ordinals."""
+    return _fit_rows(frames(spark, sf).select((F.col("frame") * 4 + F.col("traj_id")).alias("point_id"), F.col("traj_id").alias("site"), F.col("phase").alias("truth"), T.encode_frames(F.col("codes")).alias("q")), PBC(trials=2, depth=5))
+
+
+def _dialogue_runs(spark, sf) -> DataFrame:
+    """Conversations as short trajectories: runs of turns of one length class."""
+    turns = P.table(spark, sf, "conversations").select(F.col("conv_id").alias("traj_id"), F.col("turn").alias("frame"), F.call_function("div", F.char_length("text").cast("bigint"), F.lit(200).cast("bigint")).alias("label"))
+    return T.fingerprint_runs(turns)
+
+
+def _score_quality(spark, sf) -> DataFrame:
+    """(form, rank_corr) of the scores of trials with their F1: how far the internal score can choose."""
+    pts = P.planted(spark, sf, 64, strength=2.0)
+    model = PBC(trials=8, depth=5).fit(pts)
+    rows = []
+    for s in model.scores:
+        celled = label_cells(model.binned, model.cuts[s["trial"]], s["trial"])
+        f1 = metrics.pair_prf(metrics.contingency(celled, "truth", "cell")).first()["f1"]
+        rows += [(form, s["trial"], float(s[form] or 0.0), float(f1 or 0.0)) for form in ("printed", "shifted", "plain", "no_bins")]
+    df = spark.createDataFrame(rows, "form string, trial int, score double, f1 double")
+    ranks = lambda c: F.rank().over(Window.partitionBy("form").orderBy(c))
+    return df.select("form", ranks("score").alias("a"), ranks("f1").alias("b")).groupBy("form").agg(F.round(F.corr("a", "b"), 6).alias("rank_corr"))
+
+
+def _sites_cost(spark, sf) -> DataFrame:
+    """(k, cells, worst): histogram cells sent when the points lie on k sites, and the formula's bound, both ways."""
+    c = core.Chain(spark, sf)
+    rows = c.binned().select("b", F.explode(F.array(*[F.lit(k) for k in (1, 2, 4, 8, 16)])).alias("k"), "point_id").withColumn("site", F.pmod("point_id", F.col("k")))
+    each = rows.select("k", "site", F.posexplode("b").alias("j", "bin")).distinct()
+    cells = each.groupBy("k").agg(F.count("*").alias("cells"))
+    return cells.withColumn("worst", (2 * F.col("k") * core.R * core.BINS * core.TRIALS).cast("long"))
+
+
 Q: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "kmeans_assign": lambda s, d: B.nearest(points8(s, d), B.first_centroids(points8(s, d), 4)).select("point_id", "cluster"),
     "kmeans_lloyd_3iter": _lloyd,
@@ -244,6 +293,17 @@ Q: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "w1_pbc_320": lambda s, d: _fit_rows(P.planted(s, d, 320, sites=16), PBC(depth=5)),
     "w1_pbc_1280": lambda s, d: _fit_rows(P.planted(s, d, 1280, sites=16), PBC(depth=5, engine="arrow")),
     "w1_abc_20": lambda s, d: _fit_rows(P.planted(s, d, 20, sites=16), abc(depth=5)),
+    "w2_sites_cost": _sites_cost,
+    "w5_code_frames": _code_frames,
+    "w6_phases": _phases,
+    "w11_one_trial": lambda s, d: _fit_rows(P.planted(s, d, 64), PBC(trials=1, depth=5)),
+    "w11_no_collapse": lambda s, d: _fit_rows(P.planted(s, d, 64), PBC(trials=4, depth=5, collapse=False)),
+    "w11_axes": lambda s, d: _fit_rows(P.planted(s, d, 64), PBC(kind="identity", depth=5)),
+    "w11_threshold": lambda s, d: _fit_rows(P.planted(s, d, 64), PBC(trials=4, depth=5, cut_rule="threshold")),
+    "w11_vote": lambda s, d: _fit_rows(P.planted(s, d, 64), PBC(trials=4, depth=5, vote_depths=(4,))),
+    "w11_pca": _pca_rows,
+    "w12_dialogue_runs": _dialogue_runs,
+    "score_quality": _score_quality,
     "w3_rotations": lambda s, d: _fit_rows(P.elongated_2d(s, d), PBC(dims=2, trials=5, depth=5, collapse=False)),
     "w4_grid": lambda s, d: _fit_rows(P.grid_2d(s, d), PBC(kind="identity", depth=5)),
     "w9_federated": _federated,
@@ -412,6 +472,8 @@ SELECT round(top / m, 6) AS purity, round((cells - a * b / (m * (m - 1) / 2)) /
         "rollup_sites": "SELECT source, lang, count(*) AS n, CAST(sum(length(text)) AS BIGINT) AS chars FROM documents GROUP BY ROLLUP (source, lang)",
         "cube_sites": "SELECT source, lang, count(*) AS n, CAST(sum(length(text)) AS BIGINT) AS chars FROM documents GROUP BY CUBE (source, lang)",
         "pivot_cells_by_class": with_best(" SELECT label, " + ", ".join(f"count(*) FILTER (truth = {k}) AS class_{k}" for k in range(4)) + " FROM br GROUP BY label"),
+        "w2_sites_cost": core.sql_with("bins", f"SELECT CAST(k AS INTEGER) AS k, count(DISTINCT (point_id % k, trial, dim, bin)) AS cells, CAST(2 * k * {core.R * core.BINS * core.TRIALS} AS BIGINT) AS worst FROM bins CROSS JOIN (SELECT unnest([1, 2, 4, 8, 16]) AS k) GROUP BY k"),
+        "w12_dialogue_runs": "WITH src AS (SELECT conv_id AS traj_id, turn AS frame, length(text) // 200 AS label FROM conversations),\n" + _RUNS.format(src="src") + "\nSELECT * FROM runs",
         "stream_hist_available_now": ev,
         "stream_hist_batch": ev,
     }

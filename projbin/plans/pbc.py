@@ -14,7 +14,8 @@ from ..functions.numbers import choose_depth, target_dims
 from ..operators import curve as curve_ops
 from ..operators import hist as hist_ops
 from ..operators.cells import Cuts, absorb_outliers, cell_sizes, collected_cuts, dense_labels, label, with_cells
-from ..operators.project import assign_bins, collected_ranges, exact_ranges, project, quantile_ranges
+from ..operators.project import binned as project_and_bin
+from ..operators.project import collected_ranges, measured_ranges, project, quantile_ranges
 from ..operators.score import best_trial, dispersions, hch_scores
 from ..session import cut_lineage
 
@@ -73,16 +74,18 @@ class PBC:
         return best[1]
 
     def fit_with(self, points: DataFrame, directions: Directions) -> PBCModel:
-        projected = project(points, directions, self.engine)
-        m = points.count()
-        depth = choose_depth(m) if self.depth == "auto" else self.depth
-        if isinstance(self.ranges, str):
-            found = exact_ranges(projected, directions.dims) if self.ranges == "exact" else quantile_ranges(projected, directions.dims)
-            ranges = collected_ranges(found, directions.trials, directions.dims)
+        trials, dims = directions.trials, directions.dims
+        if self.ranges == "exact":
+            rows = measured_ranges(points, directions, self.engine).collect()
+            ranges, m = [[(0, 0)] * dims for _ in range(trials)], max((r["m"] for r in rows), default=0)
+            for r in rows:
+                ranges[r["trial"]][r["dim"]] = (r["lo"], r["hi"])
         else:
-            ranges = self.ranges
+            m = points.count() if self.depth == "auto" else 0
+            ranges = collected_ranges(quantile_ranges(project(points, directions, self.engine), dims), trials, dims) if self.ranges == "quantile" else self.ranges
+        depth = choose_depth(m) if self.depth == "auto" else self.depth
         # leaf bins are all that later steps need of the points
-        binned = cut_lineage(assign_bins(projected, ranges, depth))
+        binned = cut_lineage(project_and_bin(points, directions, ranges, depth, self.engine))
         hist = hist_ops.histogram(binned, directions.dims, engine=self.engine, depth=depth)
         model = self.fit_from_histograms(hist, directions, ranges, depth)
         return self.select(model, cell_sizes(with_cells(binned, model.cuts)), binned)
@@ -137,7 +140,7 @@ class PBCModel:
     def bins(self, points: DataFrame, engine: str = "sql", keep: str = "point_id site truth") -> DataFrame:
         """Leaf bins of the winning trial alone."""
         own = Directions(self.directions.coef[self.trial : self.trial + 1])
-        return assign_bins(project(points, own, engine), [self.ranges[self.trial]], self.depth, keep)
+        return project_and_bin(points, own, [self.ranges[self.trial]], self.depth, engine, keep)
 
     def transform(self, points: DataFrame, engine: str = "sql", keep: str = "point_id site truth") -> DataFrame:
         """(keep..., cell) of any points, batch or stream: nothing is shuffled."""

@@ -10,7 +10,7 @@ from projbin.functions.matrix import random_directions
 from projbin.operators import curve, hist, metrics, score
 from projbin.operators import baselines as B
 from projbin.operators import trajectory as T
-from projbin.operators.project import assign_bins, collected_ranges, exact_ranges, project, quantile_ranges, ranges_from_stats
+from projbin.operators.project import assign_bins, binned, collected_ranges, exact_ranges, measured_ranges, project, quantile_ranges, ranges_from_stats
 from projbin.plans.pbc import PBC, PBCModel, abc
 from projbin.sources.points import accepted, grid_2d, planted, planted_large, rejected
 
@@ -45,22 +45,31 @@ def test_sql_functions(spark):
 
 
 def test_engines_partitions_and_sites_agree(chain):
-    pts, d, p, ranges, binned = chain
-    native = rows(hist.histogram(binned, 7), "trial", "dim", "bin", "n")
+    pts, d, p, ranges, bins = chain
+    native = rows(hist.histogram(bins, 7), "trial", "dim", "bin", "n")
     assert rows(project(pts, d, "arrow"), "point_id", "p") == rows(p, "point_id", "p")
-    assert rows(hist.histogram(binned.repartition(7), 7, engine="arrow", depth=5), "trial", "dim", "bin", "n") == native
-    by_site = hist.histogram(binned, 7, ("site",))
+    assert rows(hist.histogram(bins.repartition(7), 7, engine="arrow", depth=5), "trial", "dim", "bin", "n") == native
+    by_site = hist.histogram(bins, 7, ("site",))
     parts = [by_site.where(F.col("site") == k) for k in range(4)]
     for how in ("shuffle", "ring", "tree"):
         assert rows(hist.merge(parts, how), "trial", "dim", "bin", "n") == native
-    total = hist.histogram(binned, 7).groupBy("trial", "dim").agg(F.sum("n").alias("n")).select("n").distinct().collect()
+    total = hist.histogram(bins, 7).groupBy("trial", "dim").agg(F.sum("n").alias("n")).select("n").distinct().collect()
     assert [r["n"] for r in total] == [pts.count()]
 
 
+def test_fused_steps_agree(chain):
+    pts, d, p, ranges, bins = chain
+    want = rows(exact_ranges(p, 7), "trial", "dim", "lo", "hi")
+    for engine in ("sql", "arrow"):
+        got = measured_ranges(pts.repartition(3), d, engine)
+        assert rows(got, "trial", "dim", "lo", "hi") == want and {r["m"] for r in got.collect()} == {pts.count()}
+        assert rows(binned(pts, d, ranges, 5, engine), "point_id", "site", "truth", "b") == rows(bins, "point_id", "site", "truth", "b")
+
+
 def test_rollup_is_coarser_binning(chain):
-    _, _, p, ranges, binned = chain
+    _, _, p, ranges, bins = chain
     direct = {(t, k, b): n for t, k, b, n in rows(hist.histogram(assign_bins(p, ranges, 3), 7), "trial", "dim", "bin", "n")}
-    rolled = {(t, k, b): n for t, k, b, n in rows(hist.rollup_depths(hist.histogram(binned, 7), 5, [3]), "trial", "dim", "bin", "n")}
+    rolled = {(t, k, b): n for t, k, b, n in rows(hist.rollup_depths(hist.histogram(bins, 7), 5, [3]), "trial", "dim", "bin", "n")}
     assert rolled == direct
 
 
@@ -74,8 +83,8 @@ def test_bounds_hold(chain):
 
 
 def test_plan_moves_counts_not_points(chain):
-    _, _, _, _, binned = chain
-    plan = hist.histogram(binned, 7)._jdf.queryExecution().executedPlan().toString()
+    _, _, _, _, bins = chain
+    plan = hist.histogram(bins, 7)._jdf.queryExecution().executedPlan().toString()
     assert "Cartesian" not in plan and "NestedLoop" not in plan and plan.count("Exchange hashpartitioning") == 1
 
 
