@@ -1,8 +1 @@
 """Training-data operators. Nothing else in the library imports this subpackage."""
-
-import sys
-
-from pyspark import cloudpickle
-
-# Workers of a cluster need not have the package installed: its functions travel by value.
-cloudpickle.register_pickle_by_value(sys.modules[__name__])

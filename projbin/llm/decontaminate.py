@@ -39,6 +39,13 @@ def automaton_of(benchmark: DataFrame, window: int) -> tuple[list[str], SuffixAu
     return [i for i, _ in rows], SuffixAutomaton([w for _, w in rows], window)
 
 
+def _known(shared: tuple[list[str], dict]) -> tuple[list[str], SuffixAutomaton]:
+    """The automaton from its plain parts, which workers read without this package."""
+    sam = SuffixAutomaton.__new__(SuffixAutomaton)
+    vars(sam).update(shared[1])
+    return shared[0], sam
+
+
 def hits(words: list[bytes], ids: list[str], sam: SuffixAutomaton) -> tuple[bytearray, set[str], int]:
     """A mask of hit words, the items that hit, and the longest matched length among the hits."""
     found = sam.alerts(words)
@@ -64,10 +71,10 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, s
     leaves all documents clean; an item of fewer than ``window`` words counts where it occurs whole.
     """
     ids, sam = automaton_of(benchmark, window)
-    shared = docs.sparkSession.sparkContext.broadcast((ids, sam))
+    shared = docs.sparkSession.sparkContext.broadcast((ids, vars(sam)))
 
     def setup():
-        ids, sam = shared.value
+        ids, sam = _known(shared.value)
 
         def row(doc_id, text):
             words = alnum_words(text)
@@ -88,14 +95,14 @@ def remove_spans(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, sh
     to the last word of each run of hit words. Needs the columns of documents; others go through.
     """
     ids, sam = automaton_of(benchmark, window)
-    shared = docs.sparkSession.sparkContext.broadcast((ids, sam))
+    shared = docs.sparkSession.sparkContext.broadcast((ids, vars(sam)))
     verdict = StructType([
         StructField("contaminated", BooleanType()), StructField("changed", BooleanType()), StructField("text", StringType()),
     ])
 
     @F.pandas_udf(verdict)
     def judged(texts: pd.Series) -> pd.DataFrame:
-        ids, sam = shared.value
+        ids, sam = _known(shared.value)
         rows = []
         for text in texts:
             words = alnum_words(text)
