@@ -34,7 +34,7 @@ def space_words(text: str | None) -> list[bytes]:
 
 def sql_space_words(text: Column) -> Column:
     """The same words as an array column, without Python."""
-    return F.filter(F.split(F.coalesce(text, F.lit("")), "[ \\t-\\r]+"), lambda w: w != "")
+    return F.array_remove(F.split(F.coalesce(text, F.lit("")), "[ \\t-\\r]+"), "")
 
 
 def map_columns(df: DataFrame, inputs: list[str], schema: StructType, setup: Callable[[], Callable]) -> DataFrame:

@@ -17,23 +17,64 @@ SCALE = 1000
 #: Documents whose mean log ratio is lower are rejected (nats per n-gram).
 THRESHOLD = -1.0
 
+#: Bits for the place of a window in its text when windows are sorted; longer texts sort in a slower way.
+INDEX_BITS = 24
+
 #: Bounds of the base rules.
 MIN_WORDS, MAX_REPEAT_PERCENT = 50, 50
 
 
-def ngrams(words: Column) -> Column:
-    """Bucket numbers of all words, of all pairs of neighbouring words and of the last three characters of all words."""
-    bucket = lambda *parts: F.pmod(F.xxhash64(*parts), F.lit(BUCKETS)).cast("int")
-    single = F.transform(words, lambda w: bucket(w))
-    last = F.transform(words, lambda w: bucket(F.lit("last"), F.right(w, F.lit(3))))
-    pair = F.transform(words, lambda w, i: bucket(w, F.get(words, i + 1)))
-    return F.concat(single, last, F.slice(pair, F.lit(1), F.greatest(F.size(words) - 1, F.lit(0))))
+def word_hashes(words: Column) -> Column:
+    return F.transform(words, lambda w: F.xxhash64(w))
+
+
+def _bucket(h: Column) -> Column:
+    return F.pmod(h, F.lit(BUCKETS)).cast("int")
+
+
+def _pair(h: Column, following: Column) -> Column:
+    """Bucket of a pair by the hashes of its words; null where no word follows."""
+    return _bucket(F.shiftright(h, 20).bitwiseXOR(following))
 
 
-def bucket_counts(texts: Column, df: DataFrame) -> DataFrame:
-    """(bucket, n) over all rows; counts are summed in each task before the shuffle, so it carries 2**16 rows a task."""
-    words = df.select(sql_space_words(texts).alias("words"))
-    return words.select(F.explode(ngrams(F.col("words"))).alias("bucket")).groupBy("bucket").agg(F.count("*").alias("n"))
+def _ending(word: Column) -> Column:
+    """Hash of the last three characters, kept apart from that of the same characters as a word."""
+    return F.bitwise_not(F.xxhash64(F.right(word, F.lit(3))))
+
+
+def with_repeat_places(df: DataFrame, hashes: str, name: str, bits: int = INDEX_BITS) -> DataFrame:
+    """``df`` with the column ``name``: the places of those elements of ``hashes`` that occur in it twice or more, in order.
+
+    Each hash gives its last ``bits`` up for its place, so that plain numbers are sorted. Where two different hashes agree in
+    the bits left, or places take more bits, hashes are sorted with their places beside them: slower, with the same result.
+    """
+    h, keys, near, placed = F.col(hashes), F.col(name + "_keys"), F.col(name + "_near"), F.col(name + "_placed")
+    high = lambda x: F.shiftright(x, bits)
+    place = lambda x: x.bitwiseAND(F.lit((1 << bits) - 1).cast("long")).cast("int")
+    alike = lambda at, of: F.filter(at, lambda x, k: (of(x) == of(F.get(at, k + 1))) | (of(x) == of(F.get(at, k - 1))))
+    repeats = F.size(F.array_distinct(h)) < F.size(h)
+    fits = F.size(h) <= F.lit(1 << bits)
+    out = df.withColumn(name + "_keys", F.when(repeats & fits, F.sort_array(F.transform(h, lambda x, i: F.shiftleft(high(x), bits).bitwiseOR(i.cast("long"))))))
+    out = out.withColumn(name + "_near", alike(keys, high))
+    highs, wholes = F.transform(near, high), F.transform(near, lambda x: F.get(h, place(x)))
+    clash = ~fits | (F.size(F.array_distinct(highs)) < F.size(F.array_distinct(wholes)))
+    beside = F.array_sort(F.transform(h, lambda x, i: F.struct(x.alias("h"), i.alias("i"))))
+    out = out.withColumn(name + "_placed", F.when(repeats & clash, beside))
+    slow = F.transform(alike(placed, lambda x: x["h"]), lambda x: x["i"])
+    found = F.sort_array(F.coalesce(F.when(placed.isNotNull(), slow), F.transform(near, place), F.array().cast("array<int>")))
+    return out.withColumn(name, found).drop(*[name + c for c in ("_keys", "_near", "_placed")])
+
+
+def bucket_counts(df: DataFrame) -> DataFrame:
+    """(bucket, n) of all words, pairs of neighbouring words and last three characters of words, over all rows.
+
+    Words become rows before they are hashed, so that hashing is compiled; counts are summed in each task before the
+    shuffle, so it carries 2**16 rows a task.
+    """
+    words = df.select(sql_space_words(F.col("text")).alias("word")).withColumn("following", F.slice("word", F.lit(2), F.size("word")))
+    hashed = words.select(F.inline(F.arrays_zip("word", "following"))).select("word", F.xxhash64("word").alias("h"), F.when(F.col("following").isNotNull(), F.xxhash64("following")).alias("after"))
+    grams = F.array(_bucket(F.col("h")), _pair(F.col("h"), F.col("after")), _bucket(_ending(F.col("word"))))
+    return hashed.select(F.explode(grams).alias("bucket")).where("bucket IS NOT NULL").groupBy("bucket").agg(F.count("*").alias("n"))
 
 
 def log_ratios(target: DataFrame, raw: DataFrame) -> Column:
@@ -43,8 +84,8 @@ def log_ratios(target: DataFrame, raw: DataFrame) -> Column:
     sums exact in any order.
     """
     one, none = F.col("n"), F.lit(0).cast("long")
-    both = bucket_counts(F.col("text"), target).select("bucket", one.alias("t"), none.alias("r"))
-    both = both.unionByName(bucket_counts(F.col("text"), raw).select("bucket", none.alias("t"), one.alias("r")))
+    both = bucket_counts(target).select("bucket", one.alias("t"), none.alias("r"))
+    both = both.unionByName(bucket_counts(raw).select("bucket", none.alias("t"), one.alias("r")))
     rows = both.groupBy("bucket").agg(F.sum("t").alias("t"), F.sum("r").alias("r")).collect()
     counts = np.full((BUCKETS, 2), PRIOR)
     for bucket, t, r in rows:
@@ -67,16 +108,16 @@ def with_rules(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None,
     blank = "[^ \\t-\\r]"
     out = docs.withColumn(p + "words", sql_space_words(F.col("text")))
     lines = F.filter(F.split(text, "\n"), lambda x: F.rlike(x, F.lit(blank)))
-    triples = F.transform(F.slice(words, F.lit(1), F.greatest(F.size(words) - 2, F.lit(0))), lambda w, i: F.xxhash64(w, F.get(words, i + 1), F.get(words, i + 2)))
-    out = out.withColumns({p + "lines": lines, p + "triples": triples})
-    units = F.aggregate(ngrams(words), F.lit(0).cast("long"), lambda a, b: a + F.get(weights, b))
+    out = out.withColumns({p + "lines": lines, p + "hashes": word_hashes(words), p + "endings": F.transform(words, _ending)})
+    h = F.col(p + "hashes")
+    triples = F.transform(F.slice(h, F.lit(1), F.greatest(F.size(h) - 2, F.lit(0))), lambda x, i: F.xxhash64(x, F.get(h, i + 1), F.get(h, i + 2)))
+    out = out.withColumn(p + "triples", triples)
+    weight = lambda bucket: F.coalesce(F.get(weights, bucket), F.lit(0))
+    total = lambda of, each: F.aggregate(of, F.lit(0).cast("long"), lambda a, x: a + each(x))
+    pairs = F.zip_with(h, F.slice(h, F.lit(2), F.size(h)), lambda x, after: weight(_pair(x, after)))
+    units = total(h, lambda x: weight(_bucket(x))) + total(p + "endings", lambda x: weight(_bucket(x))) + total(pairs, lambda x: x)
     ratio = units / (SCALE * F.greatest(3 * F.size(words) - 1, F.lit(1)))
-    repeats = F.size(F.array_distinct(p + "triples")) < F.size(p + "triples")
-    placed = F.array_sort(F.transform(p + "triples", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
-    out = out.withColumn(p + "placed", F.when(repeats, placed))
-    at = F.col(p + "placed")
-    again = F.filter(at, lambda x, k: (F.get(at, k + 1)["h"] == x["h"]) | (F.get(at, k - 1)["h"] == x["h"]))
-    out = out.withColumn(p + "again", F.array_sort(F.transform(again, lambda x: x["i"])))
+    out = with_repeat_places(out, p + "triples", p + "again")
     starts = F.col(p + "again")
     covered = F.aggregate(F.transform(starts, lambda i, k: F.coalesce(F.least(F.get(starts, k + 1) - i, F.lit(3)), F.lit(3))), F.lit(0), lambda a, x: a + x)
     counts = F.struct(
@@ -92,7 +133,7 @@ def with_rules(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None,
     c = F.col(name)
     failed = (c["n_words"] < MIN_WORDS) | (100 * c["n_repeat_words"] > MAX_REPEAT_PERCENT * c["n_words"])
     out = out.withColumn(name, c.withField("base_failed", failed).withField("kept", ~failed & (c["log_ratio"] >= threshold)))
-    return out.drop(p + "words", p + "lines", p + "triples", p + "placed", p + "again")
+    return out.drop(*[p + c for c in ("words", "lines", "hashes", "endings", "triples", "again")])
 
 
 def quality_rules(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None, threshold: float = THRESHOLD) -> DataFrame:

@@ -225,6 +225,30 @@ def test_quality_counts_and_ratio(spark, sf, texts, odd):
     assert not re.search("Python|Arrow|Pandas", plan)
 
 
+@pytest.mark.parametrize("bits", [24, 60, 2])
+def test_repeat_places(spark, bits):
+    """With 60 bits given up for places all hashes clash, with 2 places don't fit: the slow way gives the same."""
+    big = 1 << 61
+    cases = [[], [5], [5, 5], [1, 2, 3], [7, 1, 7, 2, 1, 7], [-1, big, -1, big + 1, big], [-big, 3, 2, -big, 3], [0] * 9, list(range(50)) + [-7, 49, -7]]
+    df = spark.createDataFrame(list(enumerate(cases)), "k int, h array<bigint>")
+    got = {r["k"]: r["at"] for r in quality_rules.with_repeat_places(df, "h", "at", bits).collect()}
+    for k, h in enumerate(cases):
+        assert got[k] == [i for i, x in enumerate(h) if h.count(x) > 1]
+
+
+def test_bucket_counts(spark, sf, texts, odd):
+    digest = lambda w: xxhash.xxh64_intdigest(w, 42)
+    signed = lambda h: h - (1 << 64) if h >> 63 else h
+    want = Counter()
+    for r in odd.collect():
+        words = [w.decode() for w in space_words(r["text"])]
+        own = [signed(digest(w.encode())) for w in words]
+        want.update(h % quality_rules.BUCKETS for h in own)
+        want.update(~signed(digest(w[-3:].encode())) % quality_rules.BUCKETS for w in words)
+        want.update(((a >> 20) ^ b) % quality_rules.BUCKETS for a, b in zip(own, own[1:]))
+    assert {r["bucket"]: r["n"] for r in quality_rules.bucket_counts(odd).collect()} == want
+
+
 def test_quality_model_held_out(spark, sf, texts):
     sf = "/root/testdata/sf0.01"
     got = result(quality_model.quality_scores(table(spark, sf, "documents"), table(spark, sf, "labels")))
