@@ -2,14 +2,20 @@
 
 from __future__ import annotations
 
-import numpy as np
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..session import stored
 from .common import free_prefix, sql_space_words
 
-#: Buckets of the hashed n-grams: the weights are 2**16 doubles, whatever the corpus.
+#: Least buckets of the hashed n-grams; more n-grams get more buckets (``buckets_for``).
 BUCKETS = 1 << 16
+#: N-grams of the corpus at large for each bucket, at most.
+BUCKET_GRAMS = 16
+#: Buckets with this part of all n-grams or more are looked up in a broadcast table: 2**22 of them at most, on any corpus.
+HEAD = 1 << 22
 #: Added to each bucket's count on either side.
 PRIOR = 0.5
 #: Units of the log ratios.
@@ -28,13 +34,13 @@ def word_hashes(words: Column) -> Column:
     return F.transform(words, lambda w: F.xxhash64(w))
 
 
-def _bucket(h: Column) -> Column:
-    return F.pmod(h, F.lit(BUCKETS)).cast("int")
+def _bucket(h: Column, buckets: int) -> Column:
+    return F.pmod(h, F.lit(buckets).cast("long"))
 
 
-def _pair(h: Column, following: Column) -> Column:
+def _pair(h: Column, following: Column, buckets: int) -> Column:
     """Bucket of a pair by the hashes of its words; null where no word follows."""
-    return _bucket(F.shiftright(h, 20).bitwiseXOR(following))
+    return _bucket(F.shiftright(h, 20).bitwiseXOR(following), buckets)
 
 
 def _ending(word: Column) -> Column:
@@ -65,34 +71,76 @@ def with_repeat_places(df: DataFrame, hashes: str, name: str, bits: int = INDEX_
     return out.withColumn(name, found).drop(*[name + c for c in ("_keys", "_near", "_placed")])
 
 
-def bucket_counts(df: DataFrame) -> DataFrame:
+def _grams(df: DataFrame, buckets: int, *keys: Column) -> DataFrame:
+    """(keys, bucket): a row for each word, pair of neighbouring words and last three characters of a word of ``text``.
+
+    Words become rows before they are hashed, so that hashing is compiled.
+    """
+    words = df.select(*keys, sql_space_words(F.col("text")).alias("word"))
+    own = words.columns[:-1]
+    words = words.withColumn("following", F.slice("word", F.lit(2), F.size("word")))
+    hashed = words.select(*own, F.inline(F.arrays_zip("word", "following"))).select(*own, "word", F.xxhash64("word").alias("h"), F.when(F.col("following").isNotNull(), F.xxhash64("following")).alias("after"))
+    grams = F.array(_bucket(F.col("h"), buckets), _pair(F.col("h"), F.col("after"), buckets), _bucket(_ending(F.col("word")), buckets))
+    return hashed.select(*own, F.explode(grams).alias("bucket")).where("bucket IS NOT NULL")
+
+
+def bucket_counts(df: DataFrame, buckets: int = BUCKETS) -> DataFrame:
     """(bucket, n) of all words, pairs of neighbouring words and last three characters of words, over all rows.
 
-    Words become rows before they are hashed, so that hashing is compiled; counts are summed in each task before the
-    shuffle, so it carries 2**16 rows a task.
+    Counts are summed in each task before the shuffle, so it carries ``buckets`` rows a task at most.
     """
-    words = df.select(sql_space_words(F.col("text")).alias("word")).withColumn("following", F.slice("word", F.lit(2), F.size("word")))
-    hashed = words.select(F.inline(F.arrays_zip("word", "following"))).select("word", F.xxhash64("word").alias("h"), F.when(F.col("following").isNotNull(), F.xxhash64("following")).alias("after"))
-    grams = F.array(_bucket(F.col("h")), _pair(F.col("h"), F.col("after")), _bucket(_ending(F.col("word"))))
-    return hashed.select(F.explode(grams).alias("bucket")).where("bucket IS NOT NULL").groupBy("bucket").agg(F.count("*").alias("n"))
+    return _grams(df, buckets).groupBy("bucket").agg(F.count("*").alias("n"))
 
 
-def log_ratios(target: DataFrame, raw: DataFrame) -> Column:
-    """An array literal: of each bucket the log of its share in ``target`` over its share in ``raw``, in units of 1/SCALE.
+def buckets_for(raw: DataFrame) -> int:
+    """The power of two that leaves at most BUCKET_GRAMS n-grams of ``raw`` for each bucket, BUCKETS at least.
 
-    Both have ``text``. The 2**16 counts are all that reaches the driver, whatever the corpus; whole units make
-    sums exact in any order.
+    A fixed number fills up as the corpus grows: rare n-grams then share buckets with common ones, and junk scores like the target.
+    """
+    n = raw.select(F.size(sql_space_words(F.col("text"))).alias("n")).agg(F.sum(F.greatest(3 * F.col("n").cast("long") - 1, F.lit(0)))).first()[0] or 0
+    return max(BUCKETS, 1 << max(0, -(-n // BUCKET_GRAMS) - 1).bit_length())
+
+
+def log_ratios(target: DataFrame, raw: DataFrame, buckets: int) -> tuple[DataFrame, DataFrame, int]:
+    """(bucket, units) of the frequent and of the other buckets, and the units of a bucket that neither corpus has.
+
+    Units are the log of a bucket's share in ``target`` over its share in ``raw``, times SCALE: whole numbers make sums exact in
+    any order. Both have ``text``. Three totals are all that reaches the driver; a bucket is frequent where it has at least the
+    HEADth part of all n-grams, so there are HEAD of them at most and no other bucket can crowd a task.
     """
     one, none = F.col("n"), F.lit(0).cast("long")
-    both = bucket_counts(target).select("bucket", one.alias("t"), none.alias("r"))
-    both = both.unionByName(bucket_counts(raw).select("bucket", none.alias("t"), one.alias("r")))
-    rows = both.groupBy("bucket").agg(F.sum("t").alias("t"), F.sum("r").alias("r")).collect()
-    counts = np.full((BUCKETS, 2), PRIOR)
-    for bucket, t, r in rows:
-        counts[bucket] += (t, r)
-    shares = np.log(counts / counts.sum(axis=0))
-    units = np.rint(SCALE * (shares[:, 0] - shares[:, 1])).astype(int)
-    return F.split(F.lit(",".join(map(str, units.tolist()))), ",").cast("array<int>")
+    both = bucket_counts(target, buckets).select("bucket", one.alias("t"), none.alias("r"))
+    both = both.unionByName(bucket_counts(raw, buckets).select("bucket", none.alias("t"), one.alias("r")))
+    counts = stored(both.groupBy("bucket").agg(F.sum("t").alias("t"), F.sum("r").alias("r")), "bucket_counts")
+    t, r = (n or 0 for n in counts.agg(F.sum("t"), F.sum("r")).first())
+    t_all, r_all = t + PRIOR * buckets, r + PRIOR * buckets
+    share = lambda c, n: F.log((F.col(c) + PRIOR) / F.lit(n))
+    table = counts.select("bucket", F.rint(SCALE * (share("t", t_all) - share("r", r_all))).cast("int").alias("units"), ((F.col("t") + F.col("r")) * HEAD >= t + r).alias("often"))
+    head, rest = (table.where(c).select("bucket", "units") for c in (F.col("often"), ~F.col("often")))
+    return head, rest, round(SCALE * math.log(r_all / t_all))
+
+
+def _keys(text: Column) -> list[Column]:
+    """Digests that stand for a text: equal texts have equal ratios."""
+    return [F.xxhash64(text), F.hash(text)]
+
+
+def mean_log_ratios(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None) -> DataFrame:
+    """(k1, k2, log_ratio) of each distinct text with words: the mean over its n-grams (nats per n-gram).
+
+    N-grams of frequent buckets are looked up where they are and only sums of a text leave the task; the others meet their
+    bucket's ratio in an equal join. Repeated texts add to sum and number alike, so the mean stays.
+    """
+    raw = docs if raw is None else raw
+    buckets = buckets_for(raw)
+    head, rest, unseen = log_ratios(target, raw, buckets)
+    k1, k2 = _keys(F.col("text"))
+    grams = _grams(docs, buckets, k1.alias("k1"), k2.alias("k2"))
+    summed = lambda rows: rows.groupBy("k1", "k2").agg(F.sum(F.coalesce("units", F.lit(unseen))).alias("units"), F.count("*").alias("n"))
+    often = summed(grams.join(F.broadcast(head), "bucket"))
+    others = summed(grams.join(F.broadcast(head.select("bucket")), "bucket", "left_anti").join(rest, "bucket", "left"))
+    both = often.unionByName(others).groupBy("k1", "k2").agg(F.sum("units").alias("units"), F.sum("n").alias("n"))
+    return stored(both.select("k1", "k2", (F.col("units") / (SCALE * F.col("n"))).alias("log_ratio")), "log_ratios")
 
 
 def with_rules(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None, threshold: float = THRESHOLD, name: str = "rules") -> DataFrame:
@@ -102,21 +150,17 @@ def with_rules(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None,
     count. Null texts have no words and fail the base rules, as do empty ones; with an empty target all ratios
     come from the prior. Every document gets a verdict; ties with the threshold are kept.
     """
-    weights = log_ratios(target, docs if raw is None else raw)
+    ratios = mean_log_ratios(docs, target, raw)
     p = free_prefix(docs)
     text, words = F.coalesce(F.col("text"), F.lit("")), F.col(p + "words")
     blank = "[^ \\t-\\r]"
     out = docs.withColumn(p + "words", sql_space_words(F.col("text")))
     lines = F.filter(F.split(text, "\n"), lambda x: F.rlike(x, F.lit(blank)))
-    out = out.withColumns({p + "lines": lines, p + "hashes": word_hashes(words), p + "endings": F.transform(words, _ending)})
+    k1, k2 = _keys(F.col("text"))
+    out = out.withColumns({p + "lines": lines, p + "hashes": word_hashes(words), p + "k1": k1, p + "k2": k2})
     h = F.col(p + "hashes")
     triples = F.transform(F.slice(h, F.lit(1), F.greatest(F.size(h) - 2, F.lit(0))), lambda x, i: F.xxhash64(x, F.get(h, i + 1), F.get(h, i + 2)))
     out = out.withColumn(p + "triples", triples)
-    weight = lambda bucket: F.coalesce(F.get(weights, bucket), F.lit(0))
-    total = lambda of, each: F.aggregate(of, F.lit(0).cast("long"), lambda a, x: a + each(x))
-    pairs = F.zip_with(h, F.slice(h, F.lit(2), F.size(h)), lambda x, after: weight(_pair(x, after)))
-    units = total(h, lambda x: weight(_bucket(x))) + total(p + "endings", lambda x: weight(_bucket(x))) + total(pairs, lambda x: x)
-    ratio = units / (SCALE * F.greatest(3 * F.size(words) - 1, F.lit(1)))
     out = with_repeat_places(out, p + "triples", p + "again")
     starts = F.col(p + "again")
     covered = F.aggregate(F.transform(starts, lambda i, k: F.coalesce(F.least(F.get(starts, k + 1) - i, F.lit(3)), F.lit(3))), F.lit(0), lambda a, x: a + x)
@@ -126,14 +170,16 @@ def with_rules(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None,
         F.regexp_count(text, F.lit("[#*$%&|<>]")).cast("long").alias("n_symbols"),
         (F.size(p + "lines") - F.size(F.array_distinct(p + "lines"))).cast("long").alias("n_dup_lines"),
         F.coalesce(covered, F.lit(0)).cast("long").alias("n_repeat_words"),
-        ratio.alias("log_ratio"),
     )
     # a generator of one row: filters on the verdict stay above it and don't repeat the counting in their own terms
     out = out.select("*", F.explode(F.array(counts)).alias(name))
+    out = out.drop(*[p + c for c in ("words", "lines", "hashes", "triples", "again")])
+    out = out.join(ratios.select(F.col("k1").alias(p + "k1"), F.col("k2").alias(p + "k2"), F.col("log_ratio").alias(p + "ratio")), [p + "k1", p + "k2"], "left")
     c = F.col(name)
+    out = out.withColumn(name, c.withField("log_ratio", F.coalesce(p + "ratio", F.lit(0.0))))
     failed = (c["n_words"] < MIN_WORDS) | (100 * c["n_repeat_words"] > MAX_REPEAT_PERCENT * c["n_words"])
     out = out.withColumn(name, c.withField("base_failed", failed).withField("kept", ~failed & (c["log_ratio"] >= threshold)))
-    return out.drop(*[p + c for c in ("words", "lines", "hashes", "endings", "triples", "again")])
+    return out.select(*docs.columns, name)
 
 
 def quality_rules(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None, threshold: float = THRESHOLD) -> DataFrame:

@@ -1,6 +1,7 @@
 """Each operator against plain Python on the smallest tables, and on rows made to break it."""
 
 import hashlib
+import math
 import re
 import zlib
 from collections import Counter, defaultdict
@@ -249,6 +250,38 @@ def test_bucket_counts(spark, sf, texts, odd):
     assert {r["bucket"]: r["n"] for r in quality_rules.bucket_counts(odd).collect()} == want
 
 
+def test_rejected_junk_stays_level(spark):
+    """Ten times the corpus has more n-grams: labelled junk is still told apart, and good text kept."""
+    shares = {}
+    for size in ("sf0.01", "sf0.1"):
+        at = f"/root/testdata/{size}"
+        rows = quality_rules.quality_rules(table(spark, at, "documents"), table(spark, at, "conversations")).where("n_words >= 50")
+        low = F.avg((F.col("log_ratio") < quality_rules.THRESHOLD).cast("double")).alias("low")
+        shares[size] = {r["quality"]: r["low"] for r in rows.join(table(spark, at, "labels"), "doc_id").groupBy("quality").agg(low).collect()}
+    assert min(s[0] for s in shares.values()) > 0.85 and max(s[1] for s in shares.values()) < 0.02, shares
+    assert abs(shares["sf0.01"][0] - shares["sf0.1"][0]) < 0.1, shares
+
+
+def test_ratios_against_plain_counts(spark, odd):
+    """Frequent buckets and joined ones give the means of a plain count, with unseen n-grams at their prior."""
+    target = spark.createDataFrame([("a b c a",), ("c d",)], "text string")
+    raw = spark.createDataFrame([("a b x y z",), (None,), ("a a a",)], "text string")
+    docs = spark.createDataFrame([("a b new",), ("x",), ("",), (None,), ("x",)], "text string")
+    n = quality_rules.buckets_for(raw)
+    count = lambda df: {r["bucket"]: r["n"] for r in quality_rules.bucket_counts(df, n).collect()}
+    t, r, half = count(target), count(raw), quality_rules.PRIOR
+    share = lambda c, b: math.log((c.get(b, 0) + half) / (sum(c.values()) + half * n))
+    want = set()
+    for text in ("a b new", "x"):
+        own = count(spark.createDataFrame([(text,)], "text string"))
+        want.add(round(sum(m * round(1000 * (share(t, b) - share(r, b))) for b, m in own.items()) / (1000 * sum(own.values())), 9))
+    for often in (1, 8, 1 << 22):
+        with pytest.MonkeyPatch.context() as patch:
+            patch.setattr(quality_rules, "HEAD", often)
+            got = quality_rules.mean_log_ratios(docs, target, raw).collect()
+        assert len(got) == 2 and {round(r["log_ratio"], 9) for r in got} == want
+
+
 def test_quality_model_held_out(spark, sf, texts):
     sf = "/root/testdata/sf0.01"
     got = result(quality_model.quality_scores(table(spark, sf, "documents"), table(spark, sf, "labels")))
