@@ -145,6 +145,11 @@ def _mean_ci(spark, sf) -> DataFrame:
     return metrics.summary_of_runs(P.table(spark, sf, "events").select(F.concat(F.col("event_type"), F.lit("-"), F.col("user_id") % 40).alias("design"), F.round("value", 2).alias("value"), "event_id").where("event_id % 11 = 0").select("design", "value"))
 
 
+def _mean_ci_all(spark, sf) -> DataFrame:
+    """Means and intervals of every event's value by event type and user: ``mean_ci`` without its filter and its fold of users."""
+    return metrics.summary_of_runs(P.table(spark, sf, "events").select(F.concat("event_type", F.lit("-"), "user_id").alias("design"), F.round("value", 2).alias("value")))
+
+
 # fits without SQL
 
 
@@ -257,6 +262,7 @@ Q: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "pair_prf_bruteforce": lambda s, d: metrics.pair_prf_bruteforce(cut_lineage(_pbc_rows(s, d))),
     "purity_ari": lambda s, d: metrics.purity_ari(metrics.contingency(_pbc_rows(s, d))),
     "mean_ci": _mean_ci,
+    "mean_ci_all": _mean_ci_all,
     "scaling_slope": lambda s, d: _runs(s).groupBy("design").agg(F.round(F.regr_slope(F.log("seconds"), F.log("size")), 6).alias("slope")),
     "structure_codes": lambda s, d: frames(s, d).select("traj_id", "frame", F.array_join(F.transform("codes", lambda c: c.cast("string")), "").alias("codes")),
     "frame_mean_distance": lambda s, d: T.mean_distances(frames(s, d)).select("traj_id", "frame", "d2"),
@@ -443,6 +449,8 @@ z AS (SELECT (SELECT sum(n) FROM t) AS m, (SELECT sum(n * (n - 1) / 2) FROM t) A
 SELECT round(top / m, 6) AS purity, round((cells - a * b / (m * (m - 1) / 2)) / nullif((a + b) / 2 - a * b / (m * (m - 1) / 2), 0), 6) AS ari, round(2 * (ln(m) + (joint - hl - ht) / m) / nullif(ln(m) - hl / m + ln(m) - ht / m, 0), 6) AS nmi FROM z"""),
         "mean_ci": f"""SELECT design, runs, round(mean, 6) AS mean, round(t * sd / sqrt(runs), 6) AS half FROM (SELECT *, CASE WHEN runs BETWEEN 2 AND 31 THEN ({core._list(T95)})[runs - 1] ELSE 1.96 END AS t FROM (
   SELECT event_type || '-' || (user_id % 40) AS design, count(*) AS runs, avg(round(value, 2)) AS mean, stddev_samp(round(value, 2)) AS sd FROM events WHERE event_id % 11 = 0 GROUP BY 1))""",
+        "mean_ci_all": f"""SELECT design, runs, round(mean, 6) AS mean, round(t * sd / sqrt(runs), 6) AS half FROM (SELECT *, CASE WHEN runs BETWEEN 2 AND 31 THEN ({core._list(T95)})[runs - 1] ELSE 1.96 END AS t FROM (
+  SELECT event_type || '-' || user_id AS design, count(*) AS runs, avg(round(value, 2)) AS mean, stddev_samp(round(value, 2)) AS sd FROM events GROUP BY 1))""",
         "scaling_slope": "SELECT design, round(regr_slope(ln(seconds), ln(size)), 6) AS slope FROM (VALUES ('weak', 80000, 20.75), ('weak', 160000, 28.58), ('weak', 320000, 38.83), ('weak', 640000, 57.41), ('weak', 1280000, 285.20), ('dims', 20, 42.11), ('dims', 80, 45.31), ('dims', 320, 58.26), ('dims', 1280, 285.20)) t(design, size, seconds) GROUP BY design",
         "structure_codes": _traj(final="SELECT traj_id, frame, array_to_string(codes, '') AS codes FROM frames"),
         "frame_mean_distance": _traj("means AS (SELECT traj_id, list(m ORDER BY j) AS mean FROM (SELECT traj_id, j, CAST(sign(sum(v)) * (abs(sum(v)) // count(*)) AS BIGINT) AS m FROM (SELECT traj_id, unnest(q) AS v, unnest(range(64)) AS j FROM frames) GROUP BY traj_id, j) GROUP BY traj_id)", final=f"SELECT f.traj_id, frame, {_d2('q', 'mean', 64)} AS d2 FROM frames f JOIN means m ON m.traj_id = f.traj_id"),

@@ -262,3 +262,10 @@ def test_blocks_give_the_same_windows(spark):
     cut = T.in_blocks(pr, 16, 9)
     parts = T.hdr_score(cut.withColumn("traj_id", F.col("block").cast("int")), 10).join(cut.select(F.col("block").cast("int").alias("traj_id"), "frame", "lead_in"), ["traj_id", "frame"]).where("NOT lead_in")
     assert rows(parts, "frame", "score") == whole
+
+
+def test_intervals_take_every_event(spark, sf):
+    import __spark_entry__ as entry_points
+
+    runs = entry_points.queries()["mean_ci_all"](spark, sf).agg(F.sum("runs")).first()[0]
+    assert runs == spark.read.parquet(f"{sf}/events.parquet").count()
