@@ -85,6 +85,21 @@ def _segments(spark, sf) -> DataFrame:
     return T.stable_segments(T.stability(_scores(spark, sf), 0.002), 2)
 
 
+def _drawn(spark, sf, upto: str) -> DataFrame:
+    """The chain of stability on representatives drawn over all frames, with the method's 20 draws and window of 100 frames.
+
+    A hash makes the draw, which SQL can't repeat; tests hold the chain against plain Python.
+    """
+    every = frames(spark, sf)
+    out = T.rmsd_to_reps(every, cut_lineage(T.pick_representatives(every)).select("traj_id", "rep", "q"))
+    steps = {"rmsd": lambda df: df, "probability": T.rep_probability, "score": T.hdr_score, "stability": lambda df: T.stability(df, 0.002), "segments": lambda df: T.stable_segments(df, 2)}
+    for name, step in steps.items():
+        out = step(out)
+        if name == upto:
+            break
+    return out
+
+
 def _binned(points: DataFrame, depth: int = 4) -> DataFrame:
     """Axis bins of a table's points counted by dim: what a site would publish."""
     n = len(points.first()["q"])
@@ -277,6 +292,12 @@ Q: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "shared_fingerprints": lambda s, d: T.shared_fingerprints(frame_labels(s, d), 10),
     "convergence": lambda s, d: T.convergence(frame_labels(s, d), 10),
     "segment_agreement": lambda s, d: metrics.pair_prf(T.segment_agreement(frame_labels(s, d), _segments(s, d))),
+    "drawn_rmsd": lambda s, d: _drawn(s, d, "rmsd"),
+    "drawn_probability": lambda s, d: _drawn(s, d, "probability"),
+    "drawn_score": lambda s, d: _drawn(s, d, "score"),
+    "drawn_stability": lambda s, d: _drawn(s, d, "stability"),
+    "drawn_segments": lambda s, d: _drawn(s, d, "segments"),
+    "drawn_agreement": lambda s, d: metrics.pair_prf(T.segment_agreement(frame_labels(s, d), _drawn(s, d, "segments"))),
     "traj_profile": lambda s, d: T.profile(P.table(s, d, "events").groupBy("user_id").agg(F.count("*").alias("frames"), F.count_distinct("event_type").alias("residues")).select(F.col("user_id").alias("traj_id"), "residues", "frames")),
     "doc_letter_vectors": lambda s, d: P.document_points(s, d).select("point_id", "truth", F.aggregate("q", F.lit(0).cast("bigint"), lambda a, v: a + v).alias("total"), F.get("q", F.lit(4)).alias("share_e"), F.get("q", F.lit(27)).alias("share_oe")),
     "lineitem_bins": lambda s, d: _binned(P.lineitem_points(s, d)),

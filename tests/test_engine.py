@@ -269,3 +269,43 @@ def test_intervals_take_every_event(spark, sf):
 
     runs = entry_points.queries()["mean_ci_all"](spark, sf).agg(F.sum("runs")).first()[0]
     assert runs == spark.read.parquet(f"{sf}/events.parquet").count()
+
+
+def test_drawn_chain_against_plain_python(spark, sf):
+    """Representatives drawn over all frames, windows of 100 frames."""
+    import __spark_entry__ as entry_points
+    from projbin.plans import compare
+
+    queries = entry_points.queries()
+    q = {(r["traj_id"], r["frame"]): r["q"] for r in compare.frames(spark, sf).collect()}
+    reps = {(r["traj_id"], r["rep"]): r["frame"] for r in T.pick_representatives(compare.frames(spark, sf)).collect()}
+    assert len(reps) == 80 and len({f for (t, _), f in reps.items() if t == 0}) == 20
+    d = {(r["traj_id"], r["rep"], r["frame"]): r["d"] for r in queries["drawn_rmsd"](spark, sf).collect()}
+    assert len(d) == 20 * len(q)
+    for (t, rep, f), got in d.items():
+        if t == 0:
+            gap = [int((a - b) / 1000) for a, b in zip(q[t, f], q[t, reps[t, rep]])]
+            assert math.isclose(got, math.sqrt(sum(g * g for g in gap) / 64), abs_tol=2e-6)
+    score = {(r["rep"], r["frame"]): r["score"] for r in queries["drawn_score"](spark, sf).where("traj_id = 0").collect()}
+    pr = {}
+    for f in range(125):
+        zero = [k for k in range(1, 21) if d[0, k, f] == 0]
+        total = sum(1 / d[0, k, f] for k in range(1, 21) if d[0, k, f])
+        for k in range(1, 21):
+            pr[k, f] = (k in zero) / len(zero) if zero else 1 / d[0, k, f] / total
+    for (k, f), got in score.items():
+        v = sorted(pr[k, g] for g in range(max(0, f - 99), f + 1))
+        n = -(-len(v) * 70 // 100)
+        width = min(v[i + n - 1] - v[i] for i in range(len(v) - n + 1))
+        near = [(v[i] + v[i + n - 1]) / 2 for i in range(len(v) - n + 1) if v[i + n - 1] - v[i] <= width + 3e-6]
+        assert min(abs(got - m) for m in near) < 3e-6
+
+
+def test_representatives_reach_late_phases(spark):
+    """On longer trajectories too, where six fixed frames stay in the first two of six phases; a draw may miss one."""
+    from projbin.plans import compare
+
+    every = compare.frames(spark, "/root/testdata/sf0.1")
+    drawn = T.pick_representatives(every).select("traj_id", "rep", "frame").join(every, ["traj_id", "frame"])
+    seen = drawn.groupBy("traj_id").agg(F.count_distinct("phase").alias("n"), F.max("frame").alias("last")).collect()
+    assert len(seen) == 4 and all(r["n"] >= 5 and r["last"] > 400 for r in seen)
