@@ -30,6 +30,8 @@ _PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 _TOKEN = re.compile(r"[A-Za-z0-9_+/=-]{16,}+")
 _ACCOUNT = re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])|(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])")
 _DIGIT = re.compile(r"[0-9]")
+_GROUP = re.compile(r"[0-9]+")
+_BESIDE = re.compile(r"[0-9][ ().-]{1,3}$"), re.compile(r"[ ().-]{1,3}[0-9]")
 
 Span = tuple[str, int, int]
 
@@ -73,21 +75,60 @@ def base_spans(text: str) -> list[Span]:
     return out
 
 
+def pieces(start: int, end: int) -> list[tuple[int, int]]:
+    """A token as one segment, or cut evenly into the fewest that the bound allows."""
+    n = -(-(end - start) // MAX_SEGMENT)
+    cuts = [start + (end - start) * k // n for k in range(n + 1)]
+    return list(zip(cuts, cuts[1:]))
+
+
+def numbers(text: str) -> list[Span]:
+    """Segments of whole groups of digits: 16 to 19 digits as a card, 9 to 15 as a phone, which may have brackets and dots.
+
+    From each group at most 19 digits on are tried, so a long run of numbers gives candidates in proportion to its length.
+    """
+    groups, out = [m.span() for m in _GROUP.finditer(text)], []
+    for i, (start, _) in enumerate(groups):
+        digits, plain = 0, True
+        for j in range(i, len(groups)):
+            first, end = groups[j]
+            if j > i:
+                gap = text[groups[j - 1][1] : min(first, groups[j - 1][1] + 4)]
+                if len(gap) > 3 or gap.strip(" ().-"):
+                    break
+                plain = plain and gap in (" ", "-")
+            digits += end - first
+            if digits > 19:
+                break
+            if plain and digits >= 16:
+                out.append(("card", start, end))
+            if 9 <= digits <= 15:
+                opened = text[start - 1 : start] == "(" and ")" in text[start:end]
+                out.append(("phone", start - opened, end))
+    return out
+
+
 def candidates(text: str, base: list[Span]) -> list[Span]:
-    """Segments that the model may choose: the base spans, and long tokens and numbers under every kind they could be."""
+    """Segments that the model may choose: the base spans, and long tokens and numbers under every kind they could be.
+
+    A run of numbers gives each of its segments that a number could be, so that the model finds where one ends and the next
+    begins; a token beyond the bound comes in pieces.
+    """
     out = [s for s in base if s[2] - s[1] <= MAX_SEGMENT]
     for m in _TOKEN.finditer(text):
-        if m.end() - m.start() <= MAX_SEGMENT and _DIGIT.search(m[0]):
-            out.append(("secret", m.start(), m.end()))
+        out += [("secret", *cut) for cut in pieces(m.start(), m.end()) if _DIGIT.search(text, *cut)]
     out += [("account", m.start(), m.end()) for m in _ACCOUNT.finditer(text)]
     if _DIGIT.search(text):
         known = set(out)
+        found = []
         for m in _CARD.finditer(text):
             n = sum(c.isdigit() for c in m[0])
             if 9 <= n <= 19:
-                for kind in ("phone", "card"):
-                    if (kind, m.start(), m.end()) not in known:
-                        out.append((kind, m.start(), m.end()))
+                found += [(kind, m.start(), m.end()) for kind in ("phone", "card")]
+        for s in found + numbers(text):
+            if s not in known:
+                known.add(s)
+                out.append(s)
     return out
 
 
@@ -114,6 +155,8 @@ def features(text: str, span: Span) -> list[str]:
         found.append(f"{kind}:cue")
     if before[-1:].isalnum() or text[end : end + 1].isalnum():
         found.append(f"{kind}:glued")
+    if kind in ("card", "phone") and (_BESIDE[0].search(before) or _BESIDE[1].match(text, end)):
+        found.append(f"{kind}:beside")
     if kind == "secret":
         if before[-1:] in "\"'" and before and text[end : end + 1] == before[-1:]:
             found.append("secret:quoted")
@@ -218,6 +261,10 @@ def labelled_texts(n: int = 500, seed: int = 3) -> list[tuple[str, list[Span]]]:
         own = digits(18)
         return next(f"DE{k:02d}{own}" for k in range(100) if _iban(f"DE{k:02d}{own}"))
 
+    def coded() -> str:
+        own = card()
+        return own + next(c for c in (f" {k:03d}" for k in range(rng.randint(0, 900), 1000)) if not luhn(own + c[1:]))
+
     mixed = lambda k: "".join(rng.choice("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789") for _ in range(k))
     hexed = lambda k: "".join(rng.choice("0123456789abcdef") for _ in range(k))
     makers = [
@@ -225,6 +272,8 @@ def labelled_texts(n: int = 500, seed: int = 3) -> list[tuple[str, list[Span]]]:
         ("card", card, ("", "card ")), ("phone", lambda: f"+{digits(1)} ({digits(3)}) {digits(3)}-{digits(4)}", ("", "call ")),
         ("phone", lambda: f"{digits(3)}-{digits(3)}-{digits(4)}", ("phone ", "call ", "tel ")), ("secret", lambda: hexed(rng.choice((32, 40, 64))), ('token = "', "key: ", "")),
         ("secret", lambda: mixed(rng.choice((24, 36, 40))), ("secret=", 'api key "', "password: ")), ("account", iban, ("iban ", "")), ("account", lambda: f"{digits(3)}-{digits(2)}-{digits(4)}", ("ssn ",)),
+        ("card", lambda: f"{card()} {card()}", ("", "card ")), ("card", coded, ("", "card ")), ("phone", lambda: f"({digits(3)}) {digits(3)}-{digits(4)}", ("phone ", "call ", "")),
+        ("phone", lambda: ".".join((digits(3), digits(3), digits(4))), ("phone ", "call ", "tel ")), ("secret", lambda: mixed(rng.choice((300, 600))), ('token = "', "key: ")),
         (None, lambda: digits(rng.choice((9, 12, 16))), ("order ", "number ", "")), (None, lambda: "-".join(rng.choice(words) for _ in range(4)) + digits(1), ("", "key ")),
         (None, lambda: f"/{rng.choice(words)}/{rng.choice(words)}/{rng.choice(words)}{digits(2)}", ("", "see ")), (None, lambda: "".join(rng.choice(words) for _ in range(5)) + "2024", ("",)),
         (None, lambda: f"{digits(3)}-{digits(3)}-{digits(4)}", ("part ", "")), (None, lambda: f"{digits(4)}-{digits(2)}-{digits(2)} {digits(4)}", ("", "on ")),
@@ -238,8 +287,10 @@ def labelled_texts(n: int = 500, seed: int = 3) -> list[tuple[str, list[Span]]]:
             text += (cue := rng.choice(cues))
             start, own = len(text), make()
             text += own
-            if kind:
-                gold.append((kind, start, len(text)))
+            if kind == "card":
+                gold += [(kind, start + k, start + k + 16) for k in range(0, len(own) - 15, 17)]
+            elif kind:
+                gold += [(kind, *cut) for cut in pieces(start, len(text))]
             text += ('"' if cue.endswith('"') else "") + rng.choice((" ", ". ", ", "))
         spans = base_spans(text)
         gold += [s for s in spans if s not in gold]

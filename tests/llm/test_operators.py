@@ -438,6 +438,24 @@ def test_model_finds_held_out_spans():
     assert hit / (hit + miss) > 0.9 and hit / (hit + extra) > 0.9
 
 
+def test_numbers_beside_numbers():
+    """A card beside another number, phones with brackets or dots, and tokens beyond the bound are found."""
+    w = pii.default_weights()
+    one, two, other = "7536784127813050", "4845168114407329", "4550997810720808"
+    text = f"seen {one} {two} and 2353820953013749 {other} here"
+    found = [text[s:e] for k, s, e in pii.find_spans(text, w)[1] if k == "card"]
+    assert found == [one, two, other] and pii.base_spans(text) == []
+    text = f"card {one} 124 paid"
+    assert [text[s:e] for _, s, e in pii.find_spans(text, w)[1]] == [one]
+    for phone in ("(555) 123-4567", "555.123.4567"):
+        text = f"please call {phone} now"
+        assert [(k, text[s:e]) for k, s, e in pii.find_spans(text, w)[1]] == [("phone", phone)]
+    token = "a1B2c3D4" * 60
+    text = f"secret={token[:-1]}9 end"
+    assert sum(e - s for k, s, e in pii.find_spans(text, w)[1] if k == "secret") >= len(token)
+    assert len(pii.candidates("1 " * 5000, [])) < 25 * 5000
+
+
 def test_masking(spark):
     docs = spark.createDataFrame([(1, "mail a@b.co now"), (2, "clean"), (3, None)], "doc_id long, text string").withColumn("n_chars", F.length("text").cast("long"))
     got = result(pii.mask_personal_data(docs))
