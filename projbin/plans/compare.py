@@ -299,7 +299,8 @@ Q: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "drawn_segments": lambda s, d: _drawn(s, d, "segments"),
     "drawn_agreement": lambda s, d: metrics.pair_prf(T.segment_agreement(frame_labels(s, d), _drawn(s, d, "segments"))),
     "traj_profile": lambda s, d: T.profile(P.table(s, d, "events").groupBy("user_id").agg(F.count("*").alias("frames"), F.count_distinct("event_type").alias("residues")).select(F.col("user_id").alias("traj_id"), "residues", "frames")),
-    "doc_letter_vectors": lambda s, d: P.document_points(s, d).select("point_id", "truth", F.aggregate("q", F.lit(0).cast("bigint"), lambda a, v: a + v).alias("total"), F.get("q", F.lit(4)).alias("share_e"), F.get("q", F.lit(27)).alias("share_oe")),
+    "doc_letter_vectors": lambda s, d: P.document_points(s, d, 200).select("point_id", "truth", F.aggregate("q", F.lit(0).cast("bigint"), lambda a, v: a + v).alias("total"), F.get("q", F.lit(4)).alias("share_e"), F.get("q", F.lit(27)).alias("share_oe")),
+    "doc_letter_vectors_all": lambda s, d: P.document_points(s, d).select("point_id", "truth", F.aggregate("q", F.lit(0).cast("bigint"), lambda a, v: a + v).alias("total"), F.get("q", F.lit(4)).alias("share_e"), F.get("q", F.lit(27)).alias("share_oe")),
     "lineitem_bins": lambda s, d: _binned(P.lineitem_points(s, d)),
     "orders_bins": lambda s, d: _binned(P.order_points(s, d)),
     "customer_rfm_bins": lambda s, d: _binned(P.customer_points(s, d)),
@@ -487,6 +488,7 @@ SELECT round(top / m, 6) AS purity, round((cells - a * b / (m * (m - 1) / 2)) /
         "segment_agreement": _traj(*stab, _prf("SELECT s.traj_id || ':' || s.first_frame AS truth, l.label FROM labels_f l JOIN segs s ON s.traj_id = l.traj_id AND l.frame BETWEEN s.first_frame AND s.last_frame"), final=""),
         "traj_profile": "WITH t AS (SELECT user_id, CAST(count(*) AS DOUBLE) AS frames, CAST(count(DISTINCT event_type) AS DOUBLE) AS residues FROM events GROUP BY user_id), v AS (SELECT 'frames' AS measure, frames AS v FROM t UNION ALL SELECT 'residues', residues FROM t) SELECT measure, round(avg(v), 6) AS mean, round(stddev_samp(v), 6) AS sd, min(v) AS least, max(v) AS most FROM v GROUP BY measure",
         "doc_letter_vectors": f"SELECT doc_id AS point_id, lang AS truth, CAST(list_sum(q) AS BIGINT) AS total, q[5] AS share_e, q[28] AS share_oe FROM (SELECT doc_id, lang, [{letters}] AS q FROM (SELECT *, lower(text) AS l FROM documents WHERE length(text) >= 200))",
+        "doc_letter_vectors_all": f"SELECT doc_id AS point_id, lang AS truth, CAST(list_sum(q) AS BIGINT) AS total, q[5] AS share_e, q[28] AS share_oe FROM (SELECT doc_id, lang, [{letters}] AS q FROM (SELECT *, lower(coalesce(text, '')) AS l FROM documents))",
         "lineitem_bins": _table_bins(f"SELECT {_units('l_quantity', 'l_extendedprice / 1000', 'l_discount * 100 + 0.0', 'l_tax * 100 + 0.0', days.format('l_shipdate'))} AS q FROM lineitem"),
         "orders_bins": _table_bins(f"SELECT {_units('o_totalprice / 1000', days.format('o_orderdate'), 'CAST(substring(o_orderpriority, 1, 1) AS INTEGER)')} AS q FROM orders"),
         "customer_rfm_bins": _table_bins(f"SELECT {_units('last', 'n', 'cents // 100000')} AS q FROM (SELECT o_custkey, max({days.format('o_orderdate')}) AS last, count(*) AS n, CAST(sum(floor(o_totalprice * 100 + 0.5)) AS BIGINT) AS cents FROM orders GROUP BY o_custkey)"),

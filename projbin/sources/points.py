@@ -84,10 +84,11 @@ def letter_shares(text: Column) -> Column:
     return F.array(*[F.call_function("div", (n - F.char_length(F.replace(low, F.lit(c), F.lit("")))).cast("bigint") * SCALE, F.greatest(n, F.lit(1)).cast("bigint")) for c in LETTERS])
 
 
-def document_points(spark: SparkSession, sf_dir: str, min_chars: int = 200) -> DataFrame:
-    """Letter shares of the documents of at least ``min_chars``; truth is the language, the site the source."""
-    rows = table(spark, sf_dir, "documents").where(F.char_length("text") >= min_chars)
-    return rows.select(F.col("doc_id").alias("point_id"), F.col("source").alias("site"), F.col("lang").alias("truth"), letter_shares(F.col("text")).alias("q"))
+def document_points(spark: SparkSession, sf_dir: str, min_chars: int = 0) -> DataFrame:
+    """Letter shares of the documents of at least ``min_chars``; truth is the language, the site the source. A null text reads as empty, whose shares are zero."""
+    text = F.coalesce("text", F.lit(""))
+    rows = table(spark, sf_dir, "documents").where(F.char_length(text) >= min_chars)
+    return rows.select(F.col("doc_id").alias("point_id"), F.col("source").alias("site"), F.col("lang").alias("truth"), letter_shares(text).alias("q"))
 
 
 def column_points(df: DataFrame, point_id: Column, columns: list[Column], site: Column | None = None) -> DataFrame:

@@ -309,3 +309,12 @@ def test_representatives_reach_late_phases(spark):
     drawn = T.pick_representatives(every).select("traj_id", "rep", "frame").join(every, ["traj_id", "frame"])
     seen = drawn.groupBy("traj_id").agg(F.count_distinct("phase").alias("n"), F.max("frame").alias("last")).collect()
     assert len(seen) == 4 and all(r["n"] >= 5 and r["last"] > 400 for r in seen)
+
+
+def test_every_document_has_a_vector(spark, tmp_path):
+    from projbin.sources.points import document_points
+
+    docs = spark.createDataFrame([(1, None), (2, ""), (3, "ab"), (4, "a" * 300)], "doc_id long, text string").withColumns({"source": F.lit("s"), "lang": F.lit("en")})
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    got = {r["point_id"]: r["q"][:2] + [sum(r["q"])] for r in document_points(spark, str(tmp_path)).collect()}
+    assert got == {1: [0, 0, 0], 2: [0, 0, 0], 3: [500_000, 500_000, 1_000_000], 4: [1_000_000, 0, 1_000_000]}
