@@ -28,25 +28,46 @@ def conversations_as_turns(turns: DataFrame) -> DataFrame:
 def neighbours(conversations: DataFrame, lot_rows: int = LOT_ROWS) -> DataFrame:
     """Pairs (chosen, rejected) of conversations that begin with the same turn.
 
-    Within a first turn (role and text) conversations are sorted by their turns and taken two by two, so each is
-    in one pair at most and pairs grow with the input; a rest of one stays unpaired. A crowded first turn is dealt
-    to lots of about ``lot_rows`` by a hash of the id, so no task takes a hot one. The longer last turn is
-    chosen; of equal ones the smaller conv_id.
+    Those that share the most turns (role and text) are paired first, then those left over by fewer turns, so a
+    conversation meets one with which it shares as much as any pairing of its group allows; each is in one pair at most,
+    and of a first turn one at most stays unpaired. A crowded prefix is dealt to lots of about ``lot_rows`` by a hash of
+    the id, so no task takes a hot one; what a lot leaves over is paired with what other lots leave, by the same prefix.
+    The longer last turn is chosen; of equal ones the smaller conv_id.
     """
-    first = F.xxhash64(F.col("turns")[0]["role"], F.col("turns")[0]["text"])
-    # the order of the turns' digests keeps conversations with a longer common prefix together
     path = F.transform("turns", lambda t: F.xxhash64(t["role"], t["text"]))
-    own = conversations.select("conv_id", first.alias("first"), path.alias("path"), F.char_length(F.element_at("turns", -1)["text"]).alias("last_chars"))
-    own = cut_lineage(own)
-    lots = own.groupBy("first").agg(F.ceil(F.count("*") / F.lit(lot_rows)).alias("lots")).where("lots > 1")
-    dealt = own.join(lots, "first", "left").withColumn("lot", F.when(F.col("lots") > 1, F.pmod(F.xxhash64("conv_id"), "lots")).otherwise(F.lit(0)))
-    # dealt out by both, or the window would take the join's dealing by the first turn alone
-    dealt = dealt.repartition("first", "lot")
-    window = Window.partitionBy("first", "lot").orderBy("path", "conv_id")
-    placed = dealt.select("first", "lot", "conv_id", "last_chars", F.row_number().over(window).alias("k"), F.lead("conv_id").over(window).alias("other"), F.lead("last_chars").over(window).alias("other_chars"))
+    own = conversations.select("conv_id", path.alias("path"), F.char_length(F.element_at("turns", -1)["text"]).alias("last_chars"))
+    left = cut_lineage(own)
+    prefix = lambda k: F.xxhash64(F.slice("path", F.lit(1), k))
+    shared = left.select(F.explode(F.transform(F.sequence(F.lit(1), F.size("path")), lambda k: F.struct(k.alias("depth"), prefix(k).alias("prefix")))).alias("x")).select("x.*")
+    depths = shared.groupBy("depth", "prefix").agg(F.count("*").alias("n")).where("n > 1").select("depth").distinct().collect()
+    found = []
+    for depth in sorted((r["depth"] for r in depths), reverse=True):
+        while True:
+            pairs, left, lots = _paired(left, depth, prefix(F.lit(depth)), lot_rows)
+            found.append(pairs)
+            if lots <= 1:
+                break
+    out = left.select(F.col("conv_id").alias("chosen_id"), F.col("conv_id").alias("rejected_id")).limit(0)
+    for pairs in found:
+        out = out.unionByName(pairs)
+    return out
+
+
+def _paired(left: DataFrame, depth: int, prefix: Column, lot_rows: int) -> tuple[DataFrame, DataFrame, int]:
+    """One round over the conversations of one prefix of ``depth`` turns: pairs, what is left over, and the most lots of a prefix."""
+    rows = left.withColumn("prefix", F.when(F.size("path") >= depth, prefix))
+    crowded = rows.where("prefix IS NOT NULL").groupBy("prefix").agg(F.count("*").alias("n")).where("n > 1").select("prefix", F.ceil(F.col("n") / F.lit(lot_rows)).alias("lots"))
+    dealt = rows.join(crowded, "prefix", "left").withColumn("lot", F.when(F.col("lots") > 1, F.pmod(F.xxhash64("conv_id"), "lots")).otherwise(F.lit(0)))
+    # dealt out by both, or the window would take the join's dealing by the prefix alone
+    window = Window.partitionBy("prefix", "lot").orderBy("path", "conv_id")
+    placed = dealt.where("lots IS NOT NULL").repartition("prefix", "lot").select("path", "conv_id", "last_chars", "lots", F.row_number().over(window).alias("k"), F.lead("conv_id").over(window).alias("other"), F.lead("last_chars").over(window).alias("other_chars"))
+    placed = cut_lineage(placed)
     pairs = placed.where("k % 2 = 1 AND other IS NOT NULL")
     better = (F.col("last_chars") > F.col("other_chars")) | ((F.col("last_chars") == F.col("other_chars")) & (F.col("conv_id") < F.col("other")))
-    return pairs.select(F.when(better, F.col("conv_id")).otherwise(F.col("other")).alias("chosen_id"), F.when(better, F.col("other")).otherwise(F.col("conv_id")).alias("rejected_id"))
+    pairs = pairs.select(F.when(better, F.col("conv_id")).otherwise(F.col("other")).alias("chosen_id"), F.when(better, F.col("other")).otherwise(F.col("conv_id")).alias("rejected_id"))
+    alone = placed.where("k % 2 = 1 AND other IS NULL").select("conv_id", "path", "last_chars")
+    rest = cut_lineage(dealt.where("lots IS NULL").select("conv_id", "path", "last_chars").unionByName(alone))
+    return pairs, rest, placed.agg(F.max("lots")).first()[0] or 0
 
 
 def _rendered(turns: Column) -> Column:

@@ -515,6 +515,18 @@ def test_hot_first_turn_is_dealt_out(spark):
     assert len(ids) == len(set(ids)) > 280
 
 
+def test_pairs_share_the_most_turns(spark):
+    """Partners with a long common prefix meet in a crowded first turn, and after an odd conversation."""
+    rows = [(c, t, "user", "same" if t == 0 else f"topic {c % 150}" if t == 1 else f"end {c}") for c in range(301) for t in range(3)]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    got = preferences.preference_pairs(df, lot_rows=32).where("kind = 'shared'").collect()
+    assert len(got) == 150 and [r["n_shared"] for r in got] == [2] * 150
+    turns = [(c, t, "user", x) for c, own in enumerate(("hi a", "hi b c", "hi b d", "hi e")) for t, x in enumerate(own.split())]
+    df = spark.createDataFrame(turns, "conv_id long, turn long, role string, text string")
+    pairs = {frozenset((r["chosen_id"], r["rejected_id"])): r["n_shared"] for r in preferences.preference_pairs(df).where("kind = 'shared'").collect()}
+    assert pairs == {frozenset((1, 2)): 2, frozenset((0, 3)): 1}
+
+
 # all operators on rows made to break them
 
 
