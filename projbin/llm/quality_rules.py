@@ -10,18 +10,19 @@ from pyspark.sql import functions as F
 from ..session import stored
 from .common import free_prefix, sql_space_words
 
-#: Least buckets of the hashed n-grams; more n-grams get more buckets (``buckets_for``).
-BUCKETS = 1 << 16
-#: N-grams of the corpus at large for each bucket, at most.
-BUCKET_GRAMS = 16
-#: Buckets with this part of all n-grams or more are looked up in a broadcast table: 2**22 of them at most, on any corpus.
-HEAD = 1 << 22
-#: Added to each bucket's count on either side.
+#: Kinds of n-grams, each a multinomial of its own: words, pairs of neighbouring words, last three characters of words.
+ORDERS = 3
+#: An n-gram is a class of its own where the target has it twice or more and it makes up one in SHARE of the target's n-grams of
+#: its kind, so a kind has SHARE classes at most on any corpus; all others are one class, the rest, of their kind.
+LEAST, SHARE = 2, 1 << 20
+#: Added to each class's count on either side.
 PRIOR = 0.5
-#: Units of the log ratios.
-SCALE = 1000
+#: Units of the log ratios, and the largest one either way (nats): one odd n-gram weighs alike at every size of the corpora.
+SCALE, LIMIT = 1000, 4.0
+#: Words of a target that carry half the evidence: ratios against a target of w words count w / (w + HALF_TRUST).
+HALF_TRUST = 2000
 #: Documents whose mean log ratio is lower are rejected (nats per n-gram).
-THRESHOLD = -1.0
+THRESHOLD = -0.44
 
 #: Bits for the place of a window in its text when windows are sorted; longer texts sort in a slower way.
 INDEX_BITS = 24
@@ -34,20 +35,6 @@ def word_hashes(words: Column) -> Column:
     return F.transform(words, lambda w: F.xxhash64(w))
 
 
-def _bucket(h: Column, buckets: int) -> Column:
-    return F.pmod(h, F.lit(buckets).cast("long"))
-
-
-def _pair(h: Column, following: Column, buckets: int) -> Column:
-    """Bucket of a pair by the hashes of its words; null where no word follows."""
-    return _bucket(F.shiftright(h, 20).bitwiseXOR(following), buckets)
-
-
-def _ending(word: Column) -> Column:
-    """Hash of the last three characters, kept apart from that of the same characters as a word."""
-    return F.bitwise_not(F.xxhash64(F.right(word, F.lit(3))))
-
-
 def with_repeat_places(df: DataFrame, hashes: str, name: str, bits: int = INDEX_BITS) -> DataFrame:
     """``df`` with the column ``name``: the places of those elements of ``hashes`` that occur in it twice or more, in order.
 
@@ -71,53 +58,64 @@ def with_repeat_places(df: DataFrame, hashes: str, name: str, bits: int = INDEX_
     return out.withColumn(name, found).drop(*[name + c for c in ("_keys", "_near", "_placed")])
 
 
-def _grams(df: DataFrame, buckets: int, *keys: Column) -> DataFrame:
-    """(keys, bucket): a row for each word, pair of neighbouring words and last three characters of a word of ``text``.
+def _gram_keys(df: DataFrame, *keys: Column) -> DataFrame:
+    """A row for each word of ``text`` with ``keys`` and the hashes g0, g1, g2 of its n-grams; no pair (null) starts at the last word.
 
-    Words become rows before they are hashed, so that hashing is compiled.
+    The last two bits of a hash tell its kind. Words become rows before they are hashed, so that hashing is compiled.
     """
     words = df.select(*keys, sql_space_words(F.col("text")).alias("word"))
     own = words.columns[:-1]
     words = words.withColumn("following", F.slice("word", F.lit(2), F.size("word")))
-    hashed = words.select(*own, F.inline(F.arrays_zip("word", "following"))).select(*own, "word", F.xxhash64("word").alias("h"), F.when(F.col("following").isNotNull(), F.xxhash64("following")).alias("after"))
-    grams = F.array(_bucket(F.col("h"), buckets), _pair(F.col("h"), F.col("after"), buckets), _bucket(_ending(F.col("word")), buckets))
-    return hashed.select(*own, F.explode(grams).alias("bucket")).where("bucket IS NOT NULL")
+    rows = words.select(*own, F.inline(F.arrays_zip("word", "following")))
+    rows = rows.select(*own, F.xxhash64("word").alias("h"), F.when(F.col("following").isNotNull(), F.xxhash64("following")).alias("after"), F.xxhash64(F.right("word", F.lit(3))).alias("end"))
+    marked = lambda h, k: F.shiftleft(h, 2).bitwiseOR(F.lit(k).cast("long"))
+    pair = F.shiftright("h", 20).bitwiseXOR(F.col("after"))
+    return rows.select(*own, marked(F.col("h"), 0).alias("g0"), marked(pair, 1).alias("g1"), marked(F.col("end"), 2).alias("g2"))
 
 
-def bucket_counts(df: DataFrame, buckets: int = BUCKETS) -> DataFrame:
-    """(bucket, n) of all words, pairs of neighbouring words and last three characters of words, over all rows.
+def _grams(df: DataFrame) -> DataFrame:
+    """(gram): a row for each n-gram of ``text``."""
+    return _gram_keys(df).select(F.explode(F.array("g0", "g1", "g2")).alias("gram")).where("gram IS NOT NULL")
 
-    Counts are summed in each task before the shuffle, so it carries ``buckets`` rows a task at most.
-    """
-    return _grams(df, buckets).groupBy("bucket").agg(F.count("*").alias("n"))
 
+def _counted(grams: DataFrame, name: str) -> DataFrame:
+    return grams.groupBy("gram").agg(F.count("*").alias(name))
 
-def buckets_for(raw: DataFrame) -> int:
-    """The power of two that leaves at most BUCKET_GRAMS n-grams of ``raw`` for each bucket, BUCKETS at least.
 
-    A fixed number fills up as the corpus grows: rare n-grams then share buckets with common ones, and junk scores like the target.
-    """
-    n = raw.select(F.size(sql_space_words(F.col("text"))).alias("n")).agg(F.sum(F.greatest(3 * F.col("n").cast("long") - 1, F.lit(0)))).first()[0] or 0
-    return max(BUCKETS, 1 << max(0, -(-n // BUCKET_GRAMS) - 1).bit_length())
+def _totals(rows: DataFrame, n: Column) -> list[int]:
+    """Sums of ``n`` by the kind of ``gram``."""
+    kind = F.col("gram").bitwiseAND(F.lit(3).cast("long"))
+    found = {r[0]: r[1] for r in rows.groupBy(kind.alias("kind")).agg(F.sum(n)).collect()}
+    return [found.get(k, 0) for k in range(ORDERS)]
 
 
-def log_ratios(target: DataFrame, raw: DataFrame, buckets: int) -> tuple[DataFrame, DataFrame, int]:
-    """(bucket, units) of the frequent and of the other buckets, and the units of a bucket that neither corpus has.
+def log_ratios(target: DataFrame, raw: DataFrame) -> tuple[list[DataFrame], list[int], float]:
+    """For each kind (gram, units) of the n-grams that are classes, the units of the rest, and the trust in the target.
 
-    Units are the log of a bucket's share in ``target`` over its share in ``raw``, times SCALE: whole numbers make sums exact in
-    any order. Both have ``text``. Three totals are all that reaches the driver; a bucket is frequent where it has at least the
-    HEADth part of all n-grams, so there are HEAD of them at most and no other bucket can crowd a task.
+    Units are the log of a class's share in ``target`` over its share in ``raw``, times SCALE: whole numbers make sums exact in
+    any order. Both have ``text``, and all n-grams of both are counted; what the target has once stands for what it might have
+    had, so the rest's share in it is an estimate of the unseen. Counts are summed in each task before they move, those of
+    ``raw`` by class; a few totals reach the driver. The classes of a kind are SHARE at most.
     """
-    one, none = F.col("n"), F.lit(0).cast("long")
-    both = bucket_counts(target, buckets).select("bucket", one.alias("t"), none.alias("r"))
-    both = both.unionByName(bucket_counts(raw, buckets).select("bucket", none.alias("t"), one.alias("r")))
-    counts = stored(both.groupBy("bucket").agg(F.sum("t").alias("t"), F.sum("r").alias("r")), "bucket_counts")
-    t, r = (n or 0 for n in counts.agg(F.sum("t"), F.sum("r")).first())
-    t_all, r_all = t + PRIOR * buckets, r + PRIOR * buckets
-    share = lambda c, n: F.log((F.col(c) + PRIOR) / F.lit(n))
-    table = counts.select("bucket", F.rint(SCALE * (share("t", t_all) - share("r", r_all))).cast("int").alias("units"), ((F.col("t") + F.col("r")) * HEAD >= t + r).alias("often"))
-    head, rest = (table.where(c).select("bucket", "units") for c in (F.col("often"), ~F.col("often")))
-    return head, rest, round(SCALE * math.log(r_all / t_all))
+    counts = stored(_counted(_grams(target), "t"), "target_counts")
+    t_all = _totals(counts, F.col("t"))
+    kind = F.col("gram").bitwiseAND(F.lit(3).cast("long"))
+    floors = F.array(*[F.lit(max(LEAST, -(-n // SHARE))) for n in t_all])
+    classes = counts.where(F.col("t") >= F.get(floors, kind.cast("int")))
+    # at most ORDERS * SHARE rows of two numbers
+    seen = _counted(_grams(raw).join(F.broadcast(classes.select("gram")), "gram"), "r")
+    both = stored(classes.join(seen, "gram", "left").select("gram", "t", F.coalesce("r", F.lit(0)).alias("r")), "class_counts")
+    words = raw.select(F.size(sql_space_words(F.col("text"))).cast("long").alias("n")).agg(F.sum("n"), F.sum(F.greatest(F.col("n") - 1, F.lit(0)))).first()
+    r_all = [words[0] or 0, words[1] or 0, words[0] or 0]
+    t_in, r_in, n_in = (_totals(both, c) for c in (F.col("t"), F.col("r"), F.lit(1)))
+    tables, rest = [], []
+    for k in range(ORDERS):
+        t_size, r_size = (n + PRIOR * (n_in[k] + 1) for n in (t_all[k], r_all[k]))
+        units = lambda t, r: F.rint(SCALE * F.greatest(F.lit(-LIMIT), F.least(F.lit(LIMIT), F.log((t + PRIOR) / t_size) - F.log((r + PRIOR) / r_size)))).cast("int")  # noqa: E731, B023
+        tables.append(both.where(kind == k).select("gram", units(F.col("t"), F.col("r")).alias("units")))
+        left = math.log((t_all[k] - t_in[k] + PRIOR) / t_size) - math.log((r_all[k] - r_in[k] + PRIOR) / r_size)
+        rest.append(round(SCALE * max(-LIMIT, min(LIMIT, left))))
+    return tables, rest, t_all[0] / (t_all[0] + HALF_TRUST)
 
 
 def _keys(text: Column) -> list[Column]:
@@ -128,19 +126,19 @@ def _keys(text: Column) -> list[Column]:
 def mean_log_ratios(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None) -> DataFrame:
     """(k1, k2, log_ratio) of each distinct text with words: the mean over its n-grams (nats per n-gram).
 
-    N-grams of frequent buckets are looked up where they are and only sums of a text leave the task; the others meet their
-    bucket's ratio in an equal join. Repeated texts add to sum and number alike, so the mean stays.
+    N-grams are looked up where they are read and only sums of a text leave the task. Repeated texts add to sum and number
+    alike, so the mean stays.
     """
-    raw = docs if raw is None else raw
-    buckets = buckets_for(raw)
-    head, rest, unseen = log_ratios(target, raw, buckets)
+    tables, rest, trust = log_ratios(target, docs if raw is None else raw)
     k1, k2 = _keys(F.col("text"))
-    grams = _grams(docs, buckets, k1.alias("k1"), k2.alias("k2"))
-    summed = lambda rows: rows.groupBy("k1", "k2").agg(F.sum(F.coalesce("units", F.lit(unseen))).alias("units"), F.count("*").alias("n"))
-    often = summed(grams.join(F.broadcast(head), "bucket"))
-    others = summed(grams.join(F.broadcast(head.select("bucket")), "bucket", "left_anti").join(rest, "bucket", "left"))
-    both = often.unionByName(others).groupBy("k1", "k2").agg(F.sum("units").alias("units"), F.sum("n").alias("n"))
-    return stored(both.select("k1", "k2", (F.col("units") / (SCALE * F.col("n"))).alias("log_ratio")), "log_ratios")
+    rows = _gram_keys(docs, k1.alias("k1"), k2.alias("k2"))
+    total = F.lit(0)
+    for k, (table, other) in enumerate(zip(tables, rest)):
+        rows = rows.join(F.broadcast(table.select(F.col("gram").alias(f"g{k}"), F.col("units").alias(f"u{k}"))), f"g{k}", "left")
+        total = total + F.when(F.col(f"g{k}").isNull(), 0).otherwise(F.coalesce(f"u{k}", F.lit(other)))
+    n = F.lit(2) + F.col("g1").isNotNull().cast("int")
+    summed = rows.groupBy("k1", "k2").agg(F.sum(total).alias("units"), F.sum(n).alias("n"))
+    return stored(summed.select("k1", "k2", (F.lit(trust) * F.col("units") / (SCALE * F.col("n"))).alias("log_ratio")), "log_ratios")
 
 
 def with_rules(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None, threshold: float = THRESHOLD, name: str = "rules") -> DataFrame:
@@ -148,7 +146,7 @@ def with_rules(docs: DataFrame, target: DataFrame, raw: DataFrame | None = None,
 
     ``target`` is the trusted corpus, ``raw`` (``docs`` where not given) the corpus at large; all their rows
     count. Null texts have no words and fail the base rules, as do empty ones; with an empty target all ratios
-    come from the prior. Every document gets a verdict; ties with the threshold are kept.
+    are 0. Every document gets a verdict; ties with the threshold are kept.
     """
     ratios = mean_log_ratios(docs, target, raw)
     p = free_prefix(docs)

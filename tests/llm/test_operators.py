@@ -237,49 +237,58 @@ def test_repeat_places(spark, bits):
         assert got[k] == [i for i, x in enumerate(h) if h.count(x) > 1]
 
 
-def test_bucket_counts(spark, sf, texts, odd):
+def plain_grams(text):
+    """Hashes of words, pairs and endings, the kind in the last two bits."""
     digest = lambda w: xxhash.xxh64_intdigest(w, 42)
     signed = lambda h: h - (1 << 64) if h >> 63 else h
-    want = Counter()
-    for r in odd.collect():
-        words = [w.decode() for w in space_words(r["text"])]
-        own = [signed(digest(w.encode())) for w in words]
-        want.update(h % quality_rules.BUCKETS for h in own)
-        want.update(~signed(digest(w[-3:].encode())) % quality_rules.BUCKETS for w in words)
-        want.update(((a >> 20) ^ b) % quality_rules.BUCKETS for a, b in zip(own, own[1:]))
-    assert {r["bucket"]: r["n"] for r in quality_rules.bucket_counts(odd).collect()} == want
+    marked = lambda h, k: signed(((h << 2) | k) & ((1 << 64) - 1))
+    words = [w.decode() for w in space_words(text)]
+    own = [signed(digest(w.encode())) for w in words]
+    return [marked(h, 0) for h in own] + [marked((a >> 20) ^ b, 1) for a, b in zip(own, own[1:])] + [marked(digest(w[-3:].encode()), 2) for w in words]
+
+
+def test_gram_counts(spark, odd):
+    want = Counter(g for r in odd.collect() for g in plain_grams(r["text"]))
+    assert {r["gram"]: r["t"] for r in quality_rules._counted(quality_rules._grams(odd), "t").collect()} == want
 
 
 def test_rejected_junk_stays_level(spark):
-    """Ten times the corpus has more n-grams: labelled junk is still told apart, and good text kept."""
+    """Ten times the corpus has more n-grams: labelled junk that passes the base rules is still told apart, and good text kept."""
     shares = {}
     for size in ("sf0.01", "sf0.1"):
         at = f"/root/testdata/{size}"
-        rows = quality_rules.quality_rules(table(spark, at, "documents"), table(spark, at, "conversations")).where("n_words >= 50")
+        rows = quality_rules.quality_rules(table(spark, at, "documents"), table(spark, at, "conversations")).where("NOT base_failed")
         low = F.avg((F.col("log_ratio") < quality_rules.THRESHOLD).cast("double")).alias("low")
         shares[size] = {r["quality"]: r["low"] for r in rows.join(table(spark, at, "labels"), "doc_id").groupBy("quality").agg(low).collect()}
     assert min(s[0] for s in shares.values()) > 0.85 and max(s[1] for s in shares.values()) < 0.02, shares
     assert abs(shares["sf0.01"][0] - shares["sf0.1"][0]) < 0.1, shares
 
 
-def test_ratios_against_plain_counts(spark, odd):
-    """Frequent buckets and joined ones give the means of a plain count, with unseen n-grams at their prior."""
-    target = spark.createDataFrame([("a b c a",), ("c d",)], "text string")
-    raw = spark.createDataFrame([("a b x y z",), (None,), ("a a a",)], "text string")
-    docs = spark.createDataFrame([("a b new",), ("x",), ("",), (None,), ("x",)], "text string")
-    n = quality_rules.buckets_for(raw)
-    count = lambda df: {r["bucket"]: r["n"] for r in quality_rules.bucket_counts(df, n).collect()}
-    t, r, half = count(target), count(raw), quality_rules.PRIOR
-    share = lambda c, b: math.log((c.get(b, 0) + half) / (sum(c.values()) + half * n))
+@pytest.mark.parametrize("share", [1 << 20, 3])
+def test_ratios_against_plain_counts(spark, share):
+    """Classes and the rest of each kind give the means of a plain count; with a coarse share fewer n-grams are classes."""
+    target, raw = ["a b c a b", "c d a b"], ["a b x y z", None, "a a a b c"]
+    docs = ["a b new", "x", "", None, "x", "c d c d"]
+    half, limit = quality_rules.PRIOR, quality_rules.LIMIT
+    table_of, rest_of = {}, {}
+    for kind in range(3):
+        count = lambda rows: Counter(g for x in rows for g in plain_grams(x) if g & 3 == kind)  # noqa: E731, B023
+        t, r = count(target), count(raw)
+        floor = max(2, -(-sum(t.values()) // share))
+        own = {g for g, n in t.items() if n >= floor}
+        size = lambda c: sum(c.values()) + half * (len(own) + 1)  # noqa: E731, B023
+        units = lambda a, b: round(1000 * max(-limit, min(limit, math.log((a + half) / size(t)) - math.log((b + half) / size(r)))))  # noqa: E731, B023
+        table_of |= {g: units(t[g], r[g]) for g in own}
+        rest_of[kind] = units(*(sum(n for g, n in c.items() if g not in own) for c in (t, r)))
     want = set()
-    for text in ("a b new", "x"):
-        own = count(spark.createDataFrame([(text,)], "text string"))
-        want.add(round(sum(m * round(1000 * (share(t, b) - share(r, b))) for b, m in own.items()) / (1000 * sum(own.values())), 9))
-    for often in (1, 8, 1 << 22):
-        with pytest.MonkeyPatch.context() as patch:
-            patch.setattr(quality_rules, "HEAD", often)
-            got = quality_rules.mean_log_ratios(docs, target, raw).collect()
-        assert len(got) == 2 and {round(r["log_ratio"], 9) for r in got} == want
+    for text in {x for x in docs if x}:
+        own = plain_grams(text)
+        want.add(round(9 / (9 + quality_rules.HALF_TRUST) * sum(table_of.get(g, rest_of[g & 3]) for g in own) / (1000 * len(own)), 9))
+    frame = lambda rows: spark.createDataFrame([(x,) for x in rows], "text string")
+    with pytest.MonkeyPatch.context() as patch:
+        patch.setattr(quality_rules, "SHARE", share)
+        got = quality_rules.mean_log_ratios(frame(docs), frame(target), frame(raw)).collect()
+    assert len(got) == 3 and {round(r["log_ratio"], 9) for r in got} == want
 
 
 def test_quality_model_held_out(spark, sf, texts):
