@@ -477,7 +477,11 @@ def test_masking(spark):
 def test_extraction_of_generated_pages():
     w = html_extract.default_weights()
     pages = html_extract.labelled_pages(200, 99)
-    right = sum(html_extract.best_run(html_extract.scores_of(html_extract.pieces(p), w)) == html_extract.labelled_run(p, b) for p, b in pages)
+    right = 0
+    for page, region in pages:
+        seen = html_extract.features(*html_extract.parse(page))
+        runs = html_extract.best_run(html_extract.scores_of(seen, w)), html_extract.labelled_run(page, region)
+        right += len({tuple(k for k in range(a, b) if seen[k][1]) for a, b in runs}) == 1
     assert right >= 0.9 * len(pages)
 
 
