@@ -2,42 +2,19 @@
 
 from __future__ import annotations
 
+from bisect import bisect_left
+
 from pyspark.sql import DataFrame
 from pyspark.sql.types import LongType, StringType, StructField, StructType, ArrayType, DoubleType
 
 from .common import alnum_words, map_columns
+from .licence_texts import BASE_PHRASES, TEMPLATES
 from .suffix_automaton import SuffixAutomaton
 
-#: Phrases whose every place counts, with their labels.
-BASE_PHRASES = [
-    ("under the mit license", "mit"),
-    ("apache license version 2", "apache-2"),
-    ("cc by nc", "cc-by-nc"),
-]
-
-#: Wordings of public licences (notices and characteristic clauses) with their labels.
-TEMPLATES = [
-    ("mit", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files, to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software"),
-    ("mit", "released under the MIT License"),
-    ("apache-2", "Licensed under the Apache License, Version 2.0; you may not use this file except in compliance with the License. You may obtain a copy of the License at"),
-    ("apache-2", "licensed under the Apache License, Version 2.0"),
-    ("bsd", "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met"),
-    ("gpl-3", "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or any later version"),
-    ("gpl-3", "licensed under the GNU General Public License, version 3"),
-    ("gpl-2", "licensed under the GNU General Public License, version 2"),
-    ("lgpl", "licensed under the GNU Lesser General Public License"),
-    ("mpl-2", "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0"),
-    ("isc", "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted"),
-    ("unlicense", "This is free and unencumbered software released into the public domain"),
-    ("cc-by-nc", "Licensed under CC BY-NC 4.0"),
-    ("cc-by-sa", "licensed under CC BY-SA 4.0"),
-    ("cc-by", "licensed under a Creative Commons Attribution 4.0 International License"),
-    ("cc0", "dedicated to the public domain under CC0 1.0 Universal"),
-    ("all-rights-reserved", "All rights reserved"),
-]
-
 #: Shortest match that is chained, most words left out between two matches of a chain, least share of a template.
 MIN_MATCH, MAX_GAP, MIN_COVER = 3, 8, 0.8
+#: A label that a licence takes the place of where it stands within so many words of it.
+RESERVED, NEAR = "all-rights-reserved", 60
 
 RESULT = StructType([
     StructField("doc_id", LongType()), StructField("n_words", LongType()), StructField("n_base", LongType()),
@@ -54,24 +31,52 @@ def chains(matches: list[tuple[int, int, int]], max_gap: int) -> list[tuple[int,
     """Chain (end in document, end in template, length) matches of one template, in document order.
 
     A chain moves forward in both sequences with at most ``max_gap`` words left out of the document between
-    matches. Gives (start word, end word, template words covered) for each chain. A match that goes on
-    where the chain's last one ended early replaces the overlap, so that no word counts twice.
+    matches; a match that begins before the chain's end counts with what lies beyond it, so that no word counts twice.
+    For each match the chain of most words up to it is found; gives (start word, end word, template words covered) of those
+    chains that no longer one goes on from.
     """
-    done, live = [], []  # a live chain: [start, document end, template end, covered]
-    for end, own_end, n in matches:
-        best = None
-        for chain in live:
-            skip = max(0, chain[1] - (end - n), chain[2] - (own_end - n))
-            if end - n + skip - chain[1] <= max_gap and n > skip and (best is None or chain[3] > best[0][3]):
-                best = chain, skip
-        if best:
-            chain, skip = best
-            chain[1:] = [end, own_end, chain[3] + n - skip]
-        else:
-            live.append([end - n, end, own_end, n])
-        done += [c for c in live if end - c[1] > max_gap + n]
-        live = [c for c in live if end - c[1] <= max_gap + n]
-    return [(c[0], c[1], c[3]) for c in done + live]
+    best: list[list[int]] = []  # of each match: start word, words covered, whether another goes on from it
+    live = 0
+    for k, (end, own_end, n) in enumerate(matches):
+        start, covered, before = end - n, n, -1
+        while live < k and matches[live][0] < end - n - max_gap:
+            live += 1
+        for j in range(live, k):
+            other, own_other, _ = matches[j]
+            skip = max(0, other - (end - n), own_other - (own_end - n))
+            if other < end and own_other < own_end and end - n + skip - other <= max_gap and best[j][1] + n - skip > covered:
+                start, covered, before = best[j][0], best[j][1] + n - skip, j
+        if before >= 0:
+            best[before][2] = 1
+        best.append([start, covered, 0])
+    return [(start, end, covered) for (start, covered, more), (end, _, _) in zip(best, matches) if not more]
+
+
+Span = tuple[str, int, int, float]
+
+
+def chosen(spans: list[tuple[int, float, int, int, str]]) -> list[Span]:
+    """Of (words covered, share of the template, start, end, label) those that win: of two spans of which one lies over half of the
+    other, the one with more words covered stays, of equals the one with the larger share."""
+    kept: list[tuple[int, int, str, float]] = []
+    longest = max((e - s for _, _, s, e, _ in spans), default=0)
+    for _, share, s, e, label in sorted(set(spans), key=lambda x: (-x[0], -x[1], x[2], x[4])):
+        at = bisect_left(kept, (s,))
+        beaten = False
+        for step in (-1, 1):
+            k = at - 1 if step < 0 else at
+            while 0 <= k < len(kept) and (kept[k][0] > s - longest if step < 0 else kept[k][0] < e):
+                if 2 * (min(e, kept[k][1]) - max(s, kept[k][0])) >= min(e - s, kept[k][1] - kept[k][0]):
+                    beaten = True
+                    break
+                k += step
+            if beaten:
+                break
+        if not beaten:
+            kept.insert(at, (s, e, label, share))
+    licences = [(s, e) for s, e, label, _ in kept if label != RESERVED]
+    far = lambda s, e: all(b < s - NEAR or a > e + NEAR for a, b in licences[max(0, bisect_left(licences, (s,)) - 2) : bisect_left(licences, (e + NEAR,)) + 1])
+    return [(label, s, e, min(1.0, share)) for s, e, label, share in kept if label != RESERVED or far(s, e)]
 
 
 class LicenceScanner:
@@ -80,27 +85,35 @@ class LicenceScanner:
         sequences = [alnum_words(p) for p, _ in base] + [alnum_words(t) for _, t in templates]
         self.sizes = [len(s) for s in sequences]
         self.n_base, self.max_gap, self.min_cover = len(base), max_gap, min_cover
-        self.sam = SuffixAutomaton(sequences, min_match, whole=range(len(base)))
+        self.sam = SuffixAutomaton(sequences, min_match, whole=range(len(base)), places=True)
+
+    def scan(self, words: list[bytes]) -> tuple[list[tuple[int, int]], list[Span]]:
+        """Places (start word, base phrase), and covered spans (label, start, end exclusive, share of the template).
 
-    def scan(self, words: list[bytes]) -> tuple[list[tuple[int, int]], list[tuple[str, int, int, float]]]:
-        """Places (start word, base phrase), and covered spans (label, start, end exclusive, share of the template)."""
+        Every place of every template that shares the last ``min_match`` words is followed; a match is taken where its
+        own place in the template does not go on with the document.
+        """
         sam, places, found = self.sam, [], {}
-        alerts = sam.alerts(words)
-        for k, (at, state, matched) in enumerate(alerts):
+        open_matches: dict[tuple[int, int], int] = {}
+        last = -2
+
+        def end_all(at: int, still: dict[tuple[int, int], int]) -> None:
+            for (own, own_end), n in open_matches.items():
+                if (own, own_end + 1) not in still:
+                    found.setdefault(own, []).append((at + 1, own_end, n))
+
+        for at, state, matched in sam.alerts(words):
             places += [(at + 1 - n, b) for n, b in sam.whole[state] if n <= matched and b < self.n_base]
-            goes_on = k + 1 < len(alerts) and alerts[k + 1][0] == at + 1 and alerts[k + 1][2] == matched + 1
-            if not goes_on and matched >= sam.window:
-                # the longest match that ends here, for those that hold all of it; the state's own sequences do
-                for own, own_end in sam.owners[state].items():
-                    found.setdefault(own, []).append((at + 1, own_end, matched))
+            now = {(own, end): min(matched, n) for own, end, n in sam.places(state) if own >= self.n_base} if matched >= sam.window else {}
+            end_all(last, now if at == last + 1 else {})
+            open_matches, last = now, at
+        end_all(last, {})
         spans = []
         for own, matches in found.items():
-            if own < self.n_base:
-                continue
             for start, end, covered in chains(matches, self.max_gap):
                 if covered >= self.min_cover * self.sizes[own]:
-                    spans.append((self.labels[own], start, end, min(1.0, covered / self.sizes[own])))
-        return sorted(places), sorted(spans)
+                    spans.append((covered, covered / self.sizes[own], start, end, self.labels[own]))
+        return sorted(places), sorted(chosen(spans))
 
 
 def licence_scan(docs: DataFrame, templates=TEMPLATES, base=BASE_PHRASES) -> DataFrame:

@@ -14,19 +14,22 @@ class SuffixAutomaton:
     those of its suffix-link ancestors. ``alert`` is the least matched length at which a state reports anything.
     """
 
-    def __init__(self, sequences: Sequence[Sequence[bytes]], window: int, whole: Sequence[int] = ()) -> None:
-        """``whole``: sequences that are found whole although they are as long as ``window`` or longer."""
+    def __init__(self, sequences: Sequence[Sequence[bytes]], window: int, whole: Sequence[int] = (), places: bool = False) -> None:
+        """``whole``: sequences that are found whole although they are as long as ``window`` or longer; ``places``: keep every occurrence."""
         self.window = window
         self.trans: list[dict[bytes, int]] = [{}]
         self.link, self.length = [-1], [0]
         owners: list[dict[int, int]] = [{}]
         wholes: list[list[tuple[int, int]]] = [[]]
         forced = set(whole)
+        at: dict[int, list[tuple[int, int]]] = {}
         for index, words in enumerate(sequences):
             last = 0
             for end, word in enumerate(words, 1):
                 last = self._extend(last, word, owners, wholes)
                 owners[last].setdefault(index, end)
+                if places:
+                    at.setdefault(last, []).append((index, end))
             if words and (len(words) < window or index in forced):
                 wholes[last].append((len(words), index))
         order = sorted(range(1, len(self.link)), key=self.length.__getitem__)
@@ -49,6 +52,14 @@ class SuffixAutomaton:
         ]
         self.whole = wholes
         self.owners = [o if n >= window else {} for o, n in zip(owners, self.length)]
+        self.ends: dict[int, list[tuple[int, int]]] = {}
+        self._places: dict[int, list[tuple[int, int, int]]] = {}
+        if places:
+            for state in reversed(order):
+                if self.length[state] >= window:
+                    own = self.ends[state] = self.ends.get(state, []) + at.get(state, [])
+                    if self.length[self.link[state]] >= window:
+                        self.ends.setdefault(self.link[state], []).extend(own)
 
     def _new(self, length: int, link: int, trans: dict, owners: list, wholes: list) -> int:
         self.trans.append(trans)
@@ -106,6 +117,14 @@ class SuffixAutomaton:
                 found.append((at, state, matched))
         return found
 
-    def windows(self, state: int, matched: int) -> dict[int, int]:
-        """Sequences that hold the last ``window`` matched words, with the end of one occurrence."""
-        return self.owners[self.top[state]] if matched >= self.window else {}
+    def places(self, state: int) -> list[tuple[int, int, int]]:
+        """(sequence, end, length) of every occurrence of a suffix of ``window`` words or more of the state, each with its longest."""
+        known = self._places.get(state)
+        if known is None:
+            known, seen, own = [], set(), state
+            while own > 0 and self.length[own] >= self.window:
+                known += [(k, end, self.length[own]) for k, end in self.ends[own] if (k, end) not in seen]
+                seen.update(self.ends[own])
+                own = self.link[own]
+            self._places[state] = known
+        return known
