@@ -16,10 +16,10 @@ from pyspark.sql.types import LongType, StringType, StructField, StructType
 
 from .common import free_prefix, map_columns
 
-#: The kinds, in the order in which spans are listed. The last two come from the model alone.
-KINDS = ("email", "ip", "card", "phone", "secret", "account")
+#: The kinds, in the order in which spans are listed. Those after the phone come from the model alone.
+KINDS = ("email", "ip", "card", "phone", "secret", "account", "person", "address")
 BASE_KINDS = KINDS[:4]
-#: Longest segment of the model in code points: the entities are bounded.
+#: Longest segment of the model in code points: the entities are bounded. What is longer is offered in pieces, none is left out.
 MAX_SEGMENT = 256
 
 _DOMAIN = re.compile(r"[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++")
@@ -30,6 +30,19 @@ _PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 _TOKEN = re.compile(r"[A-Za-z0-9_+/=-]{16,}+")
 _ACCOUNT = re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])|(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])")
 _DIGIT = re.compile(r"[0-9]")
+#: Public forms of access keys; words before a password; forms of names and of postal addresses.
+_ACCESS = re.compile(r"(?<![A-Za-z0-9])(?:(?:AKIA|ASIA)[A-Z0-9]{16}|gh[pousr]_[A-Za-z0-9]{36,}|xox[abprs]-[A-Za-z0-9-]{10,}|AIza[A-Za-z0-9_-]{35}|sk_(?:live|test)_[A-Za-z0-9]{16,})(?![A-Za-z0-9])")
+_SIGNED = re.compile(r"(?<![A-Za-z0-9_-])eyJ[A-Za-z0-9_-]{5,}+\.[A-Za-z0-9_-]{5,}+(?:\.[A-Za-z0-9_-]*+)?")
+_KEY_BLOCK = re.compile(r"-----BEGIN [A-Z ]{0,40}PRIVATE KEY-----")
+_KEY_END = re.compile(r"-----END [A-Z ]{0,40}PRIVATE KEY-----")
+_PASSWORD = re.compile(r"(?:pass(?:word|wd|phrase|code)|pwd)[\"']?(?: is)?\s{0,3}[:=]\s{0,3}[\"']?([^\s\"']{4,64})", re.I)
+_PERSON = re.compile(r"\b(?:Mr|Mrs|Ms|Dr|Prof|Herr|Frau|Mme|Monsieur|Madame|Señora?|[Nn]ame(?: is)?:?|Signed by|Dear)\.? (?!(?:Sir|Madam|All|Customer|Editor|Friends?|Team)\b)((?:[^\W\d_a-zà-ÿ][\w'’-]{0,30})(?: [^\W\d_a-zà-ÿ][\w'’-]{0,30}){0,3})")
+_ADDRESS = re.compile(
+    r"\b\d{1,5}[a-z]? (?:[A-Z][\w'-]{0,30} ){1,3}(?:Street|St|Avenue|Ave|Road|Rd|Lane|Ln|Drive|Boulevard|Blvd|Way|Court|Square|Place|Terrace)\b"
+    r"|\b[A-ZÄÖÜ][\wäöüß-]{0,30}(?:straße|strasse|weg|platz|allee|gasse) \d{1,4}[a-z]?\b|\b\d{1,4},? (?:rue|avenue|boulevard|place|chemin) (?:(?:de|du|des|la|le) ){0,3}[A-ZÀ-Þ][\w'-]{0,30}"
+    r"|\b[Cc]alle (?:(?:de|del|la|las|los) ){0,3}[A-ZÀ-Þ][\w'-]{0,30},? \d{1,4}\b"
+)
+_CITY = re.compile(r",? (?:[A-Z]{2} )?\d{4,5}(?:-\d{4})?(?: [A-ZÀ-Þ][\w-]{0,30})?|, [A-ZÀ-Þ][\w-]{0,30},? (?:[A-Z]{2} )?\d{4,5}")
 _GROUP = re.compile(r"[0-9]+")
 _BESIDE = re.compile(r"[0-9][ ().-]{1,3}$"), re.compile(r"[ ().-]{1,3}[0-9]")
 
@@ -108,28 +121,63 @@ def numbers(text: str) -> list[Span]:
     return out
 
 
-def candidates(text: str, base: list[Span]) -> list[Span]:
-    """Segments that the model may choose: the base spans, and long tokens and numbers under every kind they could be.
+def shapes(text: str) -> dict[Span, str]:
+    """Segments of known forms (access keys, signed tokens, key blocks, passwords, names, addresses) with the form's name.
 
-    A run of numbers gives each of its segments that a number could be, so that the model finds where one ends and the next
-    begins; a token beyond the bound comes in pieces.
+    A name gives each run of its first words, an address itself with and without the place behind it; longer ones come in pieces.
+    """
+    out: dict[Span, str] = {}
+
+    def add(kind: str, start: int, end: int, shape: str) -> None:
+        for cut in pieces(start, end):
+            out.setdefault((kind, *cut), shape)
+
+    if _DIGIT.search(text):
+        for m in _ACCESS.finditer(text):
+            add("secret", *m.span(), "access")
+        for m in _ADDRESS.finditer(text):
+            add("address", *m.span(), "street")
+            if place := _CITY.match(text, m.end()):
+                add("address", m.start(), place.end(), "place")
+    if "eyJ" in text:
+        for m in _SIGNED.finditer(text):
+            add("secret", *m.span(), "signed")
+    if "-----BEGIN" in text:
+        for m in _KEY_BLOCK.finditer(text):
+            end, following = _KEY_END.search(text, m.end()), _KEY_BLOCK.search(text, m.end())
+            whole = end and not (following and following.start() < end.start())
+            add("secret", m.start(), end.end() if whole else m.end(), "block")
+    for m in _PASSWORD.finditer(text):
+        value = m[1].rstrip(".,;:!?)>]")
+        if len(value) >= 4:
+            add("secret", m.start(1), m.start(1) + len(value), "password")
+    for m in _PERSON.finditer(text):
+        for end in [m.start(1) + k for k, c in enumerate(m[1]) if c == " "] + [m.end(1)]:
+            add("person", m.start(1), end, "named")
+    return out
+
+
+def candidates(text: str, base: list[Span], shaped: dict[Span, str] | None = None) -> list[Span]:
+    """Segments that the model may choose: the base spans, known forms, and long tokens and numbers under every kind they could be.
+
+    A run of numbers gives each of its segments that a number could be, a token with an assignment in it also its value alone,
+    so that the model finds where one ends and the next begins; a token beyond the bound comes in pieces.
     """
     out = [s for s in base if s[2] - s[1] <= MAX_SEGMENT]
+    shaped = shapes(text) if shaped is None else shaped
+    found = list(shaped)
     for m in _TOKEN.finditer(text):
-        out += [("secret", *cut) for cut in pieces(m.start(), m.end()) if _DIGIT.search(text, *cut)]
-    out += [("account", m.start(), m.end()) for m in _ACCOUNT.finditer(text)]
+        value = m.start() + m[0].rstrip("=").rfind("=") + 1
+        for start in {m.start(), value}:
+            found += [("secret", *cut) for cut in pieces(start, m.end()) if _DIGIT.search(text, *cut)]
+    found += [("account", m.start(), m.end()) for m in _ACCOUNT.finditer(text)]
     if _DIGIT.search(text):
-        known = set(out)
-        found = []
         for m in _CARD.finditer(text):
             n = sum(c.isdigit() for c in m[0])
             if 9 <= n <= 19:
                 found += [(kind, m.start(), m.end()) for kind in ("phone", "card")]
-        for s in found + numbers(text):
-            if s not in known:
-                known.add(s)
-                out.append(s)
-    return out
+        found += numbers(text)
+    return list(dict.fromkeys(out + found))
 
 
 #: Words before a span that speak for a kind.
@@ -139,20 +187,28 @@ CUES = {
     "card": frozenset("card visa mastercard amex credit debit".split()),
     "account": frozenset("iban account ssn social bic konto".split()),
     "email": frozenset("mail email contact".split()), "ip": frozenset("ip host server address".split()),
-}
+    "person": frozenset("name mr mrs ms dr prof signed dear herr frau".split()), "address": frozenset("address street lives at ship deliver".split()),
+}
+#: Words before a hexadecimal number that make it a digest of something, not a secret.
+DIGESTS = frozenset("commit sha md hash checksum digest revision rev blob tree etag fingerprint".split())
 _CUE = re.compile(r"[a-z]+")
 
 
-def features(text: str, span: Span) -> list[str]:
-    """What the model sees of a whole segment."""
+def features(text: str, span: Span, shape: str = "") -> list[str]:
+    """What the model sees of a whole segment; ``shape`` names its known form."""
     kind, start, end = span
     own = text[start:end]
     n = len(own)
     digits = sum(c.isdigit() for c in own)
     before = text[max(0, start - 32) : start]
     found = [f"kind={kind}", f"{kind}:length={min(n // 8, 6)}", f"{kind}:digits={8 * digits // n}"]
-    if not CUES[kind].isdisjoint(_CUE.findall(before.lower())):
+    cues = _CUE.findall(before.lower())
+    if not CUES[kind].isdisjoint(cues):
         found.append(f"{kind}:cue")
+    if shape:
+        found.append(f"{kind}:shape={shape}")
+        if shape in ("access", "signed", "block"):  # such a form says all; length and letters of a piece tell nothing
+            return found
     if before[-1:].isalnum() or text[end : end + 1].isalnum():
         found.append(f"{kind}:glued")
     if kind in ("card", "phone") and (_BESIDE[0].search(before) or _BESIDE[1].match(text, end)):
@@ -164,6 +220,10 @@ def features(text: str, span: Span) -> list[str]:
             found.append("secret:assigned")
         if re.fullmatch(r"[0-9a-f]+|[0-9A-F]+", own):
             found.append("secret:hex")
+            if not DIGESTS.isdisjoint(cues[-2:]):
+                found.append("secret:digest")
+        if "=" in own.rstrip("="):
+            found.append("secret:names")
         mix = sum(bool(re.search(p, own)) for p in ("[a-z]", "[A-Z]", "[0-9]"))
         found.append(f"secret:mix={mix}")
         turns = sum(a.isdigit() != b.isdigit() for a, b in zip(own, own[1:]))
@@ -173,6 +233,11 @@ def features(text: str, span: Span) -> list[str]:
     elif kind == "phone":
         found.append(f"phone:plus={own[0] == '+'}")
         found.append(f"phone:grouped={bool(re.search('[ ().-]', own))}")
+    elif kind == "person":
+        found.append(f"person:words={own.count(' ') + 1}")
+        found.append(f"person:goes_on={text[end : end + 1] == ' ' and text[end + 1 : end + 2].isupper()}")
+    elif kind == "address":
+        found.append(f"address:goes_on={bool(_CITY.match(text, end))}")
     elif kind == "account":
         found.append(f"account:iban={own[0].isalpha() and _iban(own)}")
     return found
@@ -235,8 +300,9 @@ def fit(examples: list[tuple[str, list[Span]]], rounds: int = 25, rate: float =
     weights: dict[str, float] = {}
     data = []
     for text, gold in examples:
-        spans = candidates(text, base_spans(text))
-        data.append((spans, [features(text, s) for s in spans], [s in set(gold) for s in spans]))
+        shaped, own = shapes(text), set(gold)
+        spans = candidates(text, base_spans(text), shaped)
+        data.append((spans, [features(text, s, shaped.get(s, "")) for s in spans], [s in own for s in spans]))
     for r in range(rounds):
         step = rate / (1 + 0.2 * r)
         for spans, seen, gold in data:
@@ -247,7 +313,7 @@ def fit(examples: list[tuple[str, list[Span]]], rounds: int = 25, rate: float =
     return {f: round(w, 3) for f, w in weights.items()}
 
 
-def labelled_texts(n: int = 500, seed: int = 3) -> list[tuple[str, list[Span]]]:
+def labelled_texts(n: int = 800, seed: int = 3) -> list[tuple[str, list[Span]]]:
     """Generated sentences with personal data and look-alikes (order numbers, long words, dates, versions)."""
     rng = random.Random(seed)
     words = [a + b for a in ("lo", "mer", "ta", "qui", "ven", "sor") for b in ("na", "rit", "do", "lem", "ka")]
@@ -270,8 +336,14 @@ def labelled_texts(n: int = 500, seed: int = 3) -> list[tuple[str, list[Span]]]:
     makers = [
         ("email", lambda: f"{rng.choice(words)}.{digits(2)}@{rng.choice(words)}.example.com", ("", "mail ")), ("ip", lambda: ".".join(str(rng.randint(0, 255)) for _ in range(4)), ("", "host ")),
         ("card", card, ("", "card ")), ("phone", lambda: f"+{digits(1)} ({digits(3)}) {digits(3)}-{digits(4)}", ("", "call ")),
-        ("phone", lambda: f"{digits(3)}-{digits(3)}-{digits(4)}", ("phone ", "call ", "tel ")), ("secret", lambda: hexed(rng.choice((32, 40, 64))), ('token = "', "key: ", "")),
-        ("secret", lambda: mixed(rng.choice((24, 36, 40))), ("secret=", 'api key "', "password: ")), ("account", iban, ("iban ", "")), ("account", lambda: f"{digits(3)}-{digits(2)}-{digits(4)}", ("ssn ",)),
+        ("phone", lambda: f"{digits(3)}-{digits(3)}-{digits(4)}", ("phone ", "call ", "tel ")), ("secret", lambda: hexed(rng.choice((32, 40, 64))), ('token = "', "key: ", "secret=")),
+        ("secret", lambda: mixed(rng.choice((24, 36, 40))), ("secret=", 'api key "', "password: ", "access_key=", "API_TOKEN=")), (None, lambda: hexed(rng.choice((32, 40, 64))), ("commit ", "sha256:", "md5 ", "checksum ", "", "")),
+        ("secret", lambda: f"AKIA{digits(4)}{mixed(12).upper()}", ("", "aws_key=", "key ")), ("secret", lambda: f"ghp_{mixed(36)}", ("", "token ")), ("secret", lambda: f"eyJ{mixed(20)}.{mixed(40)}.{mixed(30)}", ("", "Bearer ", "jwt=")),
+        ("secret", lambda: f"-----BEGIN RSA PRIVATE KEY-----\n{mixed(64)}\n{mixed(64)}\n-----END RSA PRIVATE KEY-----", ("", "key:\n")), ("secret", lambda: f"{mixed(rng.randint(4, 8))}{rng.choice('!?#x')}{mixed(3)}", ("password: ", "pwd=", 'passwd = "')),
+        (None, lambda: rng.choice(("none", "your password here", "required", "***")), ("password: ", "Password = ")),
+        ("person", lambda: " ".join(rng.choice(words).title() for _ in range(rng.choice((1, 2, 2, 3)))), ("Dr. ", "my name is ", "Mrs ", "Name: ", "Dear ")),
+        ("address", lambda: f"{digits(2).lstrip('0') or 7} {rng.choice(words).title()} {rng.choice(('Street', 'Road', 'Avenue'))}{rng.choice(('', ', ' + digits(5) + ' ' + rng.choice(words).title()))}", ("", "lives at ")),
+        ("address", lambda: f"{rng.choice(words).title()}straße {digits(2).lstrip('0') or 7}{rng.choice(('', ', ' + digits(5) + ' ' + rng.choice(words).title()))}", ("", "at ")), ("account", iban, ("iban ", "")), ("account", lambda: f"{digits(3)}-{digits(2)}-{digits(4)}", ("ssn ",)),
         ("card", lambda: f"{card()} {card()}", ("", "card ")), ("card", coded, ("", "card ")), ("phone", lambda: f"({digits(3)}) {digits(3)}-{digits(4)}", ("phone ", "call ", "")),
         ("phone", lambda: ".".join((digits(3), digits(3), digits(4))), ("phone ", "call ", "tel ")), ("secret", lambda: mixed(rng.choice((300, 600))), ('token = "', "key: ")),
         (None, lambda: digits(rng.choice((9, 12, 16))), ("order ", "number ", "")), (None, lambda: "-".join(rng.choice(words) for _ in range(4)) + digits(1), ("", "key ")),
@@ -306,8 +378,9 @@ def default_weights() -> dict[str, float]:
 def find_spans(text: str, weights: dict[str, float]) -> tuple[list[Span], list[Span]]:
     """Base spans, and all spans: base ones stay, and those the model chooses join where they overlap none of them."""
     base = base_spans(text)
-    spans = candidates(text, base)
-    scores = [sum(weights.get(f, 0.0) for f in features(text, s)) for s in spans]
+    shaped = shapes(text)
+    spans = candidates(text, base, shaped)
+    scores = [sum(weights.get(f, 0.0) for f in features(text, s, shaped.get(s, ""))) for s in spans]
     taken = sorted((s, e) for _, s, e in base)
     starts, reach = [s for s, _ in taken], []
     for _, e in taken:
