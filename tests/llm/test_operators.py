@@ -329,7 +329,30 @@ def test_best_fit_against_scan(sizes, capacity):
             bins.append(max(capacity, size))
         bins[b] -= size
         want[item] = b
-    assert sharding.best_fit_decreasing(items, capacity) == want
+    got = sharding.best_fit_decreasing(Counter(sizes).items(), capacity)
+    by_class = defaultdict(list)
+    for item, size in sorted(items, key=lambda x: (-x[1], str(x[0]))):
+        by_class[size].append(want[item])
+    assert {size: [b for b, n in own for _ in range(n)] for size, own in got.items()} == by_class
+
+
+def test_groups_that_fit_a_shard_stay_whole(spark):
+    """Eight groups of 0.55 of a shard take a shard each; one above a shard comes in two pieces; small ones fill up by size."""
+    rows = [(100 * k + j, f"group {k:03d}" + "x" * 91) for k in range(8) for j in range(44)] + [(10_000 + k, "y" * (k % 97) + str(k)) for k in range(700)]
+    got = sharding.shard_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    at, size = defaultdict(set), Counter()
+    for r in got:
+        at[dict(rows)[r["doc_id"]]].add(r["shard"])
+        size[r["shard"]] += r["size"]
+    assert all(len(x) == 1 for x in at.values()) and max(size.values()) - min(size.values()) < 200
+    big = [(k, "z" * 99) for k in range(1500)] + [(None, None)] * 500 + rows[-700:]
+    got = sharding.shard_documents(spark.createDataFrame(big, "doc_id long, text string")).collect()
+    size = Counter()
+    for r in got:
+        size[r["shard"]] += r["size"]
+    assert len(got) == len(big) and len({r["shard"] for r in got if r["size"] == 100 and r["doc_id"] is not None and r["doc_id"] < 1500}) <= 8 and max(size.values()) < 1.1 * sum(size.values()) / 8
+    for s in range(8):
+        assert sorted(r["slot"] for r in got if r["shard"] == s) == list(range(sum(r["shard"] == s for r in got)))
 
 
 def test_shards(spark, sf, texts):
