@@ -57,6 +57,22 @@ def _mapped(batches: Iterator[pa.RecordBatch], setup: Callable, arrow: pa.Schema
                 yield pa.RecordBatch.from_arrays([pa.array(v, type=f.type) for v, f in zip(out, arrow)], schema=arrow)
 
 
+#: Groups of more than this part of all rows meet a table by a broadcast of at most so many of its rows.
+HEAVY = 2048
+
+
+def joined_spread(rows: DataFrame, found: DataFrame, keys: list[str], n: int) -> DataFrame:
+    """``rows`` with the columns of ``found``, which has one row a key, by an equal join that no hot key takes to one task.
+
+    Keys of more than the HEAVYth part of the ``n`` rows are at most HEAVY: those rows of ``found`` are broadcast. Rows without a
+    match are lost; null keys match nothing.
+    """
+    heavy = rows.groupBy(*keys).agg(F.count("*").alias("__n")).where(F.col("__n") * HEAVY > n).select(*keys)
+    heavy = F.broadcast(heavy.where(" AND ".join(f"`{k}` IS NOT NULL" for k in keys)))
+    hot = F.broadcast(found.join(heavy, keys, "left_semi"))
+    return rows.join(hot, keys).unionByName(rows.join(heavy, keys, "left_anti").join(found.join(heavy, keys, "left_anti"), keys))
+
+
 def free_prefix(df: DataFrame) -> str:
     """A prefix that no column of ``df`` begins with, for columns that come and go."""
     prefix = "__own_"

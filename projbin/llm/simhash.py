@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterable, Iterator
-from functools import partial
+from functools import partial, reduce
 
 import numpy as np
 import pyarrow as pa
@@ -13,15 +13,12 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
 from ..session import cut_lineage
-from .common import map_columns
+from .common import joined_spread, map_columns
 from .components import connected_components
 
 SHINGLE, SEED, RADIUS = 4, 42, 4
-#: Shards of more distinct fingerprints are split again by their other bits.
-SHARD_ROWS = 4096
-
-#: (shift, bits) of radius + 1 blocks: two fingerprints within the radius agree in at least one.
-BLOCKS = [(0, 13), (13, 13), (26, 13), (39, 13), (52, 12)]
+#: Shards of more distinct fingerprints are split again by their other bits, so many times at most, then searched in chunks.
+SHARD_ROWS, LEVELS = 4096, 3
 
 
 def fingerprint(text: str | None) -> int:
@@ -133,37 +130,50 @@ def _links(pairs: list[tuple[int, int]]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["a", "b"])
 
 
-def _block(fp, shift: int, bits: int):
-    return F.shiftrightunsigned(fp, shift).bitwiseAND(F.lit((1 << bits) - 1).cast("long"))
+def _split(mask: int) -> list[int]:
+    """The masks that a shard of fingerprints which agree in ``mask`` is split by: it and each of radius + 1 parts of the other bits."""
+    free = [b for b in range(64) if not mask >> b & 1]
+    return [mask | sum(1 << b for b in part.tolist()) for part in np.array_split(np.array(free), RADIUS + 1)]
+
+
+def _masks() -> list[list[int]]:
+    """For each level the masks of its shards; those of shard k are split into 5k, 5k + 1, … of the next level."""
+    out = [_split(0)]
+    while len(out) < LEVELS:
+        out.append([m for mask in out[-1] for m in _split(mask)])
+    return out
 
 
-def _inner_blocks(block: int) -> list[list[tuple[int, int]]]:
-    """The bits outside a block, in radius + 1 parts; a part is a list of (shift, bits)."""
-    free = [b for k, (shift, bits) in enumerate(BLOCKS) if k != block for b in range(shift, shift + bits)]
-    parts = []
-    for part in np.array_split(np.array(free), RADIUS + 1):
-        runs: list[tuple[int, int]] = []
-        for b in part.tolist():
-            if runs and runs[-1][0] + runs[-1][1] == b:
-                runs[-1] = (runs[-1][0], runs[-1][1] + 1)
-            else:
-                runs.append((b, 1))
-        parts.append(runs)
-    return parts
+def _signed(x: int) -> int:
+    return x - (1 << 64) if x >> 63 else x
 
 
 def sharded(distinct: DataFrame, shard_rows: int = SHARD_ROWS) -> DataFrame:
-    """(shard, fp): each fingerprint once for each of its blocks, or five times where that shard is too large."""
-    fp = F.col("fp")
-    keys = F.array(*[F.struct(F.lit(k).alias("block"), _block(fp, s, b).alias("value")) for k, (s, b) in enumerate(BLOCKS)])
-    placed = distinct.select("fp", F.inline(keys))
-    crowded = placed.groupBy("block", "value").count().where(F.col("count") > shard_rows).select("block", "value", F.lit(True).alias("crowded"))
-    placed = placed.join(crowded, ["block", "value"], "left")
-    inner = [F.array(*[F.concat(*[F.lpad(F.hex(_block(fp, s, b)), 4, "0") for s, b in part]) for part in _inner_blocks(k)]) for k in range(len(BLOCKS))]
-    within = F.element_at(F.array(*inner), F.col("block") + 1)
-    once = F.array(F.lit(""))
-    parts = F.posexplode(F.when(F.col("crowded"), within).otherwise(once)).alias("part", "inner")
-    return placed.select("fp", "block", "value", parts).select(F.concat_ws(":", "block", "value", "part", "inner").alias("shard"), "fp")
+    """(shard, fp): each fingerprint once for each of its blocks; where a shard is too large, once for each part of it.
+
+    Two fingerprints within the radius agree in one of radius + 1 parts of the bits, whatever bits they agree in already, so each
+    level keeps all links. A shard that is too large after the last level is dealt by hash into chunks, and each two chunks of it
+    are searched together: no task holds more than twice ``shard_rows`` fingerprints, about.
+    """
+    out, masks = [], _masks()
+    own = distinct.select("fp", F.explode(F.sequence(F.lit(0), F.lit(RADIUS))).alias("path"))
+    for level in range(LEVELS):
+        key = F.col("fp").bitwiseAND(F.element_at(F.array(*[F.lit(_signed(m)) for m in masks[level]]), F.col("path") + 1))
+        own = own.select("fp", "path", key.alias("key"))
+        crowded = cut_lineage(own.groupBy("path", "key").agg(F.count("*").alias("n")).where(F.col("n") > shard_rows))
+        name = F.concat_ws(":", F.lit(level), "path", "key")
+        if crowded.isEmpty():
+            out.append(own.select(name.alias("shard"), "fp"))
+            break
+        out.append(own.join(crowded, ["path", "key"], "left_anti").select(name.alias("shard"), "fp"))
+        own = cut_lineage(own.join(crowded, ["path", "key"]))
+        if level + 1 < LEVELS:
+            own = own.select("fp", F.explode(F.sequence(5 * F.col("path"), 5 * F.col("path") + RADIUS)).alias("path"))
+        else:
+            chunks = F.ceil(F.col("n") / F.lit(shard_rows)).cast("int")
+            dealt = own.withColumn("chunk", F.pmod(F.xxhash64("fp"), chunks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), chunks - 1))).where("chunk <> other")
+            out.append(dealt.select(F.concat_ws(":", name, F.least("chunk", "other"), F.greatest("chunk", "other")).alias("shard"), "fp"))
+    return reduce(DataFrame.union, out)
 
 
 def near_components(distinct: DataFrame, radius: int = RADIUS, shard_rows: int = SHARD_ROWS) -> DataFrame:
@@ -185,8 +195,9 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     nodes = cut_lineage(own.groupBy("fp").agg(F.min("doc_id").alias("first")))
     roots = near_components(nodes.select("fp"))
     placed = nodes.join(roots, nodes.fp == roots.node, "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
-    named = placed.join(placed.groupBy("root").agg(F.min("first").alias("component_id")), "root").select("fp", "component_id")
-    return own.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    placed = cut_lineage(placed)
+    named = joined_spread(placed, placed.groupBy("root").agg(F.min("first").alias("component_id")), ["root"], placed.count()).select("fp", "component_id")
+    return joined_spread(own, named, ["fp"], own.count()).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
