@@ -6,9 +6,10 @@ from collections.abc import Iterable, Iterator
 from functools import partial, reduce
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
@@ -50,6 +51,16 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     return map_columns(docs, ["doc_id", "text"], StructType([StructField("doc_id", LongType()), StructField("fp", LongType())]), setup)
 
 
+def fingerprint_column(text: Column) -> Column:
+    """The fingerprint of ``text`` as a signed 64-bit integer."""
+
+    @F.pandas_udf("long")
+    def of(texts: pd.Series) -> pd.Series:
+        return pd.Series(np.array([fingerprint(t) for t in texts], np.uint64).view(np.int64))
+
+    return of(text)
+
+
 class BKTree:
     """Burkhard-Keller tree of distinct 64-bit integers under the Hamming distance.
 

@@ -395,6 +395,24 @@ def test_packing_against_scan(items):
     assert packing.conflict_best_fit(items, 20) == want
 
 
+def test_hot_source_is_packed_in_steps():
+    """Four thousand documents of one source need a bin each; the search passes over them by blocks."""
+    items = [(1 + k % 50, 0, -1) for k in range(4000)] + [(1 + k % 7, -1, 1 + k % 3) for k in range(200)]
+    got = packing.conflict_best_fit(items, 100)
+    assert len(set(got[:4000])) == 4000 and all(len({got[4000 + k] for k in range(200) if k % 3 == c}) == len([k for k in range(200) if k % 3 == c]) for c in range(3))
+
+
+def test_near_copies_share_no_sequence(spark):
+    base = " ".join(f"w{k * k}" for k in range(301))
+    rows = [(k, base + ("" if k % 2 else " end"), None) for k in range(10)] + [(None, base, None)] * 5 + [(100 + k, None, None) for k in range(6)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    linked = len({r["component_id"] for r in simhash.near_duplicates(docs.where("text IS NOT NULL AND doc_id IS NOT NULL")).collect()}) == 1
+    assert linked
+    got = packing.pack(docs, capacity=2048).collect()
+    full = [r["bin"] for r in got if r["n_words"]]
+    assert len(full) == 15 == len(set(full)) and len({r["bin"] for r in got}) == 15
+
+
 def test_packed_documents_are_whole(spark, sf, texts):
     rows = packing.pack(table(spark, sf, "documents"), capacity=512, group_rows=64).collect()
     meta = {r["doc_id"]: r["source"] for r in table(spark, sf, "documents").collect()}
