@@ -102,6 +102,19 @@ def test_spans_are_removed(spark):
     assert not decontaminate.contamination(docs, bench.limit(0)).where("contaminated").count()
 
 
+@pytest.mark.parametrize("part_words", [40, 300])
+def test_benchmark_in_parts(spark, sf, odd, part_words):
+    """Items of more words than an automaton may have give the same result part by part, long items in pieces."""
+    bench = table(spark, sf, "benchmark").unionByName(spark.createDataFrame([("long", " ".join(f"z{k}" for k in range(500))), ("short", "z7 z8 z9")], "item_id string, text string").select(F.col("item_id"), "text") if dict(table(spark, sf, "benchmark").dtypes)["item_id"] == "string" else spark.createDataFrame([(10**9, " ".join(f"z{k}" for k in range(500)))], "item_id long, text string"))
+    spans = spark.createDataFrame([(900 + k, " ".join(f"z{j}" for j in range(k, k + 20)) + " other" * 30, None, None, 7) for k in (0, 30, 33, 37, 290, 480)], "doc_id long, text string, lang string, source string, n_chars long")
+    docs = table(spark, sf, "documents").unionByName(spans).unionByName(odd.select("doc_id", "text", "lang", "source", "n_chars"))
+    key = lambda df: sorted(map(str, df.collect()))
+    assert len(list(decontaminate.automata_of(bench, 13, part_words))) > 1
+    whole = decontaminate.contamination(docs, bench).drop("longest_match")
+    assert key(decontaminate.contamination(docs, bench, part_words=part_words).drop("longest_match")) == key(whole) and whole.where("doc_id >= 900 AND n_hit > 0").count() == 6
+    assert key(decontaminate.remove_spans(docs, bench, part_words=part_words)) == key(decontaminate.remove_spans(docs, bench))
+
+
 def test_licences(spark, sf, texts):
     got = result(license_scan.licence_scan(table(spark, sf, "documents")))
     for i, text in texts.items():
