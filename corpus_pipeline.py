@@ -34,8 +34,8 @@ def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Packs all documents into sequences."""
-    return pack(docs)
+    """Packs all documents into sequences; near copies are gone by then, so only equal texts are kept apart."""
+    return pack(docs, near=False)
 
 
 STAGES = [
