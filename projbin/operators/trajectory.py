@@ -19,10 +19,29 @@ def _order(extra: tuple[str, ...] = ()):
     return Window.partitionBy("traj_id", *extra).orderBy("frame")
 
 
-def fingerprint_runs(labels: DataFrame) -> DataFrame:
-    """(traj_id, run, first_frame, last_frame, frames, label) of equal labels in a row."""
-    new = (F.lag("label").over(_order()).isNull() | (F.lag("label").over(_order()) != F.col("label"))).cast("int")
-    rows = labels.withColumn("new", new).withColumn("run", F.sum("new").over(_order()).cast("int"))
+#: Frames of a trajectory that one task sorts at once; longer trajectories are taken in blocks that hand on what the next needs.
+BLOCK_FRAMES = 1 << 14
+
+
+def _block(frames: int) -> Column:
+    return F.call_function("div", F.col("frame"), F.lit(frames).cast("bigint"))
+
+
+def fingerprint_runs(labels: DataFrame, block_frames: int = BLOCK_FRAMES) -> DataFrame:
+    """(traj_id, run, first_frame, last_frame, frames, label) of equal labels in a row.
+
+    A block of frames is compared within itself and with the last label of the block before it, and its runs are numbered on
+    from that block's, so a long trajectory is spread over tasks.
+    """
+    rows = labels.withColumn("block", _block(block_frames))
+    whole = Window.partitionBy("traj_id").orderBy("block")
+    last = rows.groupBy("traj_id", "block").agg(F.max_by("label", "frame").alias("last")).select("traj_id", "block", F.lag("last").over(whole).alias("earlier"))
+    rows = rows.join(last, ["traj_id", "block"])
+    before = F.coalesce(F.lag("label").over(_order(("block",))), "earlier")
+    rows = rows.withColumn("new", (before.isNull() | (before != F.col("label"))).cast("int"))
+    runs = rows.groupBy("traj_id", "block").agg(F.sum("new").alias("own")).select("traj_id", "block", F.coalesce(F.sum("own").over(whole.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("runs_before"))
+    rows = rows.withColumn("run", F.sum("new").over(_order(("block",)))).join(runs, ["traj_id", "block"])
+    rows = rows.withColumn("run", (F.col("run") + F.col("runs_before")).cast("int"))
     return rows.groupBy("traj_id", "run").agg(F.min("frame").alias("first_frame"), F.max("frame").alias("last_frame"), F.count("*").alias("frames"), F.min("label").alias("label"))
 
 
@@ -80,7 +99,7 @@ def pick_representatives(frames: DataFrame, n: int = 20, exponent: float = 2.0,
     Each frame's key is log(u) / weight of a hashed u, and the largest ones win: the same draw on any partitioning.
     """
     d = mean_distances(frames)
-    u = (F.pmod(F.crc32(F.concat_ws(":", "frame", F.lit(seed)).cast("binary")), F.lit(1_000_003)) + 1) / 1_000_005.0
+    u = (F.conv(F.substring(F.md5(F.concat_ws(":", "frame", F.lit(seed)).cast("binary")), 1, 8), 16, 10).cast("bigint") + 1) / 4294967298.0
     weight = F.pow(F.sqrt("d2") + 1, F.lit(exponent))
     keyed = d.withColumn("key", F.round(F.log(u) / weight * 1e9, 6))
     order = Window.partitionBy("traj_id").orderBy(F.col("key").desc(), "frame")
@@ -107,11 +126,25 @@ def rep_probability(distances: DataFrame) -> DataFrame:
     return rows.select("traj_id", "frame", "rep", F.round(pr, 6).alias("pr"))
 
 
-def hdr_score(probabilities: DataFrame, window: int = 100, mass_percent: int = 70) -> DataFrame:
-    """(traj_id, frame, rep, score): middle of the shortest range that holds the share of the last ``window`` probabilities."""
-    last = Window.partitionBy("traj_id", "rep").orderBy("frame").rowsBetween(-(window - 1), 0)
+def numbered(rows: DataFrame, block_frames: int) -> DataFrame:
+    """``rows`` of (traj_id, rep, frame, ...) with ``place``: 0, 1, … by frame in each trajectory and representative, counted by blocks."""
+    rows = rows.withColumn("block", _block(block_frames))
+    own = Window.partitionBy("traj_id", "rep", "block").orderBy("frame")
+    whole = Window.partitionBy("traj_id", "rep").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
+    counts = rows.groupBy("traj_id", "rep", "block").agg(F.count("*").alias("n")).select("traj_id", "rep", "block", F.coalesce(F.sum("n").over(whole), F.lit(0)).alias("earlier"))
+    out = rows.withColumn("place", F.row_number().over(own)).join(counts, ["traj_id", "rep", "block"])
+    return out.withColumn("place", F.col("earlier") + F.col("place") - 1).drop("block", "earlier")
+
+
+def hdr_score(probabilities: DataFrame, window: int = 100, mass_percent: int = 70, block_frames: int = BLOCK_FRAMES) -> DataFrame:
+    """(traj_id, frame, rep, score): middle of the shortest range that holds the share of the last ``window`` probabilities.
+
+    Windows are taken in blocks of ``block_frames`` with the ``window`` - 1 places before them, so no trajectory is one task's.
+    """
+    cut = in_blocks(numbered(probabilities.select("traj_id", "frame", "rep", "pr"), block_frames), max(block_frames, window), window - 1, "place")
+    last = Window.partitionBy("traj_id", "rep", "block").orderBy("place").rowsBetween(-(window - 1), 0)
     # whole millionths, so that equal widths are equal
-    units = probabilities.withColumn("raw", F.collect_list(F.round(F.col("pr") * 1e6).cast("bigint")).over(last))
+    units = cut.withColumn("raw", F.collect_list(F.round(F.col("pr") * 1e6).cast("bigint")).over(last)).where("NOT lead_in").select("traj_id", "frame", "rep", "raw")
     rows = settled(units, v=F.sort_array("raw"))
     k = F.greatest(F.lit(1), F.ceil(F.size("v") * mass_percent / 100).cast("int"))
     rows = settled(rows, k=k)
@@ -121,13 +154,14 @@ def hdr_score(probabilities: DataFrame, window: int = 100, mass_percent: int = 7
     return rows.select("traj_id", "frame", "rep", F.round(middle, 7).alias("score"))
 
 
-def in_blocks(frames: DataFrame, block: int, overlap: int = 99) -> DataFrame:
+def in_blocks(frames: DataFrame, block: int, overlap: int = 99, by: str = "frame") -> DataFrame:
     """Split long trajectories: each block also gets the ``overlap`` frames before it (``lead_in``), so windows are whole.
+    ``by`` counts frames without gaps; ``overlap`` is less than ``block``.
 
     Use ``traj_id`` with ``block`` as the trajectory and drop the rows of ``lead_in`` after the window functions.
     """
-    own = F.call_function("div", F.col("frame"), F.lit(block).cast("bigint"))
-    late = F.pmod("frame", F.lit(block)) >= block - overlap
+    own = F.call_function("div", F.col(by).cast("bigint"), F.lit(block).cast("bigint"))
+    late = F.pmod(by, F.lit(block)) >= block - overlap
     places = F.when(late, F.array(F.struct(own.alias("block"), F.lit(False).alias("lead_in")), F.struct((own + 1).alias("block"), F.lit(True).alias("lead_in")))).otherwise(F.array(F.struct(own.alias("block"), F.lit(False).alias("lead_in"))))
     return frames.select("*", F.inline(places))
 

@@ -61,38 +61,26 @@ def frames(spark, sf) -> DataFrame:
     return rows.select("traj_id", "frame", "phase", "q", C.structure_codes(F.col("angles")).alias("codes"))
 
 
-def frame_labels(spark, sf) -> DataFrame:
-    return frames(spark, sf).select("traj_id", "frame", F.get("codes", F.lit(0)).alias("label"))
-
-
-REPS = [0, 17, 31, 55, 80, 101]
-
-
-def _reps(spark, sf) -> DataFrame:
-    """Six fixed frames of each trajectory as representatives, for whole-number comparison with SQL."""
-    return frames(spark, sf).where(F.col("frame").isin(REPS)).select("traj_id", (F.array_position(F.array(*[F.lit(r).cast("bigint") for r in REPS]), F.col("frame"))).cast("int").alias("rep"), "frame", "q")
+def frame_points(frames: DataFrame) -> DataFrame:
+    """Frames as points: the trajectory is the site, the planted phase the truth."""
+    return frames.select((F.col("frame") * 4 + F.col("traj_id")).alias("point_id"), F.col("traj_id").alias("site"), F.col("phase").alias("truth"), "q")
 
 
-def _probabilities(spark, sf) -> DataFrame:
-    return T.rep_probability(T.rmsd_to_reps(frames(spark, sf), _reps(spark, sf).select("traj_id", "rep", "q")))
-
-
-def _scores(spark, sf) -> DataFrame:
-    return T.hdr_score(_probabilities(spark, sf), 20)
-
+def frame_labels(spark, sf) -> DataFrame:
+    """(traj_id, frame, label): the cell of each frame in the model fitted over all frames."""
+    model = core.fitted(frame_points(frames(spark, sf)))
+    celled = model.label_archive(model.binned)
+    return celled.select(F.col("site").alias("traj_id"), F.call_function("div", F.col("point_id"), F.lit(4).cast("bigint")).alias("frame"), F.col("cell").alias("label"))
 
-def _segments(spark, sf) -> DataFrame:
-    return T.stable_segments(T.stability(_scores(spark, sf), 0.002), 2)
 
+W, SEGMENT = 0.002, 2
 
-def _drawn(spark, sf, upto: str) -> DataFrame:
-    """The chain of stability on representatives drawn over all frames, with the method's 20 draws and window of 100 frames.
 
-    A hash makes the draw, which SQL can't repeat; tests hold the chain against plain Python.
-    """
+def _chain(spark, sf, upto: str) -> DataFrame:
+    """The chain of stability on representatives drawn over all frames, with the method's 20 draws and window of 100 frames."""
     every = frames(spark, sf)
     out = T.rmsd_to_reps(every, cut_lineage(T.pick_representatives(every)).select("traj_id", "rep", "q"))
-    steps = {"rmsd": lambda df: df, "probability": T.rep_probability, "score": T.hdr_score, "stability": lambda df: T.stability(df, 0.002), "segments": lambda df: T.stable_segments(df, 2)}
+    steps = {"rmsd": lambda df: df, "probability": T.rep_probability, "score": T.hdr_score, "stability": lambda df: T.stability(df, W), "segments": lambda df: T.stable_segments(df, SEGMENT)}
     for name, step in steps.items():
         out = step(out)
         if name == upto:
@@ -100,6 +88,17 @@ def _drawn(spark, sf, upto: str) -> DataFrame:
     return out
 
 
+def _change_hits(spark, sf) -> DataFrame:
+    """(traj_id, planted, hit, flagged): planted changes of phase, those with a flagged block of labels at most one block away, and flagged blocks."""
+    every = frames(spark, sf).select("traj_id", "frame", "phase")
+    before = F.lag("phase").over(Window.partitionBy("traj_id").orderBy("frame"))
+    planted = every.withColumn("before", before).where("before <> phase").select("traj_id", F.call_function("div", F.col("frame"), F.lit(10).cast("bigint")).alias("at"))
+    flagged = T.fingerprint_changes(cut_lineage(frame_labels(spark, sf)), 10, 80).select("traj_id", "block")
+    near = planted.join(flagged.select("traj_id", F.explode(F.array(F.col("block") - 1, F.col("block"), F.col("block") + 1)).alias("at")).distinct().withColumn("seen", F.lit(1)), ["traj_id", "at"], "left")
+    hits = near.groupBy("traj_id").agg(F.count("*").alias("planted"), F.count("seen").alias("hit"))
+    return hits.join(flagged.groupBy("traj_id").agg(F.count("*").alias("flagged")), "traj_id", "left").select("traj_id", "planted", "hit", F.coalesce("flagged", F.lit(0)).alias("flagged"))
+
+
 def _binned(points: DataFrame, depth: int = 4) -> DataFrame:
     """Axis bins of a table's points counted by dim: what a site would publish."""
     n = len(points.first()["q"])
@@ -157,11 +156,7 @@ def _runs(spark) -> DataFrame:
 
 
 def _mean_ci(spark, sf) -> DataFrame:
-    return metrics.summary_of_runs(P.table(spark, sf, "events").select(F.concat(F.col("event_type"), F.lit("-"), F.col("user_id") % 40).alias("design"), F.round("value", 2).alias("value"), "event_id").where("event_id % 11 = 0").select("design", "value"))
-
-
-def _mean_ci_all(spark, sf) -> DataFrame:
-    """Means and intervals of every event's value by event type and user: ``mean_ci`` without its filter and its fold of users."""
+    """Means and intervals of every event's value by event type and user."""
     return metrics.summary_of_runs(P.table(spark, sf, "events").select(F.concat("event_type", F.lit("-"), "user_id").alias("design"), F.round("value", 2).alias("value")))
 
 
@@ -220,7 +215,7 @@ def _pca_rows(spark, sf) -> DataFrame:
 
 def _phases(spark, sf) -> DataFrame:
     """Frames clustered by their coordinates against the phases that were planted: one row."""
-    return _fit_rows(frames(spark, sf).select((F.col("frame") * 4 + F.col("traj_id")).alias("point_id"), F.col("traj_id").alias("site"), F.col("phase").alias("truth"), "q"), PBC(trials=4, depth=5))
+    return _fit_rows(frame_points(frames(spark, sf)), PBC(trials=4, depth=5))
 
 
 def _code_frames(spark, sf) -> DataFrame:
@@ -277,30 +272,25 @@ Q: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "pair_prf_bruteforce": lambda s, d: metrics.pair_prf_bruteforce(cut_lineage(_pbc_rows(s, d))),
     "purity_ari": lambda s, d: metrics.purity_ari(metrics.contingency(_pbc_rows(s, d))),
     "mean_ci": _mean_ci,
-    "mean_ci_all": _mean_ci_all,
     "scaling_slope": lambda s, d: _runs(s).groupBy("design").agg(F.round(F.regr_slope(F.log("seconds"), F.log("size")), 6).alias("slope")),
     "structure_codes": lambda s, d: frames(s, d).select("traj_id", "frame", F.array_join(F.transform("codes", lambda c: c.cast("string")), "").alias("codes")),
     "frame_mean_distance": lambda s, d: T.mean_distances(frames(s, d)).select("traj_id", "frame", "d2"),
-    "representatives": lambda s, d: T.pick_representatives(frames(s, d), 6).select("traj_id", "rep", "frame"),
-    "rmsd": lambda s, d: T.rmsd_to_reps(frames(s, d), _reps(s, d).select("traj_id", "rep", "q")),
-    "rep_probability": _probabilities,
-    "hdr_score": _scores,
-    "stability": lambda s, d: T.stability(_scores(s, d), 0.002),
-    "stable_segments": _segments,
+    "representatives": lambda s, d: T.pick_representatives(frames(s, d)).select("traj_id", "rep", "frame"),
+    "rmsd": lambda s, d: _chain(s, d, "rmsd"),
+    "rep_probability": lambda s, d: _chain(s, d, "probability"),
+    "hdr_score": lambda s, d: _chain(s, d, "score"),
+    "stability": lambda s, d: _chain(s, d, "stability"),
+    "stable_segments": lambda s, d: _chain(s, d, "segments"),
+    "frame_labels": frame_labels,
     "fingerprint_runs": lambda s, d: T.fingerprint_runs(frame_labels(s, d)),
     "fingerprint_changes": lambda s, d: T.fingerprint_changes(frame_labels(s, d), 10, 80),
     "shared_fingerprints": lambda s, d: T.shared_fingerprints(frame_labels(s, d), 10),
     "convergence": lambda s, d: T.convergence(frame_labels(s, d), 10),
-    "segment_agreement": lambda s, d: metrics.pair_prf(T.segment_agreement(frame_labels(s, d), _segments(s, d))),
-    "drawn_rmsd": lambda s, d: _drawn(s, d, "rmsd"),
-    "drawn_probability": lambda s, d: _drawn(s, d, "probability"),
-    "drawn_score": lambda s, d: _drawn(s, d, "score"),
-    "drawn_stability": lambda s, d: _drawn(s, d, "stability"),
-    "drawn_segments": lambda s, d: _drawn(s, d, "segments"),
-    "drawn_agreement": lambda s, d: metrics.pair_prf(T.segment_agreement(frame_labels(s, d), _drawn(s, d, "segments"))),
+    "segment_agreement": lambda s, d: metrics.pair_prf(T.segment_agreement(frame_labels(s, d), _chain(s, d, "segments"))),
+    "change_point_hits": _change_hits,
+    "phase_agreement": lambda s, d: metrics.pair_prf(metrics.contingency(frame_labels(s, d).join(frames(s, d).select("traj_id", "frame", F.col("phase").alias("truth")), ["traj_id", "frame"]))),
     "traj_profile": lambda s, d: T.profile(P.table(s, d, "events").groupBy("user_id").agg(F.count("*").alias("frames"), F.count_distinct("event_type").alias("residues")).select(F.col("user_id").alias("traj_id"), "residues", "frames")),
-    "doc_letter_vectors": lambda s, d: P.document_points(s, d, 200).select("point_id", "truth", F.aggregate("q", F.lit(0).cast("bigint"), lambda a, v: a + v).alias("total"), F.get("q", F.lit(4)).alias("share_e"), F.get("q", F.lit(27)).alias("share_oe")),
-    "doc_letter_vectors_all": lambda s, d: P.document_points(s, d).select("point_id", "truth", F.aggregate("q", F.lit(0).cast("bigint"), lambda a, v: a + v).alias("total"), F.get("q", F.lit(4)).alias("share_e"), F.get("q", F.lit(27)).alias("share_oe")),
+    "doc_letter_vectors": lambda s, d: P.document_points(s, d).select("point_id", "truth", F.aggregate("q", F.lit(0).cast("bigint"), lambda a, v: a + v).alias("total"), F.get("q", F.lit(4)).alias("share_e"), F.get("q", F.lit(27)).alias("share_oe")),
     "lineitem_bins": lambda s, d: _binned(P.lineitem_points(s, d)),
     "orders_bins": lambda s, d: _binned(P.order_points(s, d)),
     "customer_rfm_bins": lambda s, d: _binned(P.customer_points(s, d)),
@@ -371,15 +361,24 @@ def _frames_sql() -> str:
 fr AS (SELECT CAST(vec_id % 4 AS INTEGER) AS traj_id, vec_id // 4 AS frame, CAST((vec_id * 6) // (SELECT count(*) FROM embeddings) AS INTEGER) AS phase, embedding AS e,
   list_transform(embedding, lambda x: least(179, greatest(-180, CAST(floor(CAST(x AS DOUBLE) * 1440) AS INTEGER)))) AS d FROM embeddings),
 frames AS (SELECT traj_id, frame, phase, list_transform(range(1, 65), lambda j: {core._UNIT.format('e[j]')} + c[j]) AS q,
-  list_transform(range(0, 21), lambda i: CASE WHEN abs(d[3*i+3]) < {C.CIS_OMEGA} THEN {C.CIS_CODE} {box} ELSE {C.REST_CODE} END) AS codes FROM fr JOIN pc ON g = phase),
-labels_f AS (SELECT traj_id, frame, CAST(codes[1] AS INTEGER) AS label FROM frames)"""
+  list_transform(range(0, 21), lambda i: CASE WHEN abs(d[3*i+3]) < {C.CIS_OMEGA} THEN {C.CIS_CODE} {box} ELSE {C.REST_CODE} END) AS codes FROM fr JOIN pc ON g = phase)"""
+
+
+def _labelled(*parts: str, final: str) -> str:
+    """``final`` after the frames, their fit by the same steps as the planted points', and labels_f (traj_id, frame, label)."""
+    points = _frames_sql() + ",\npts AS (SELECT frame * 4 + traj_id AS point_id, traj_id AS site, phase AS truth, q FROM frames)"
+    labels = "labels_f AS (SELECT CAST(point_id % 4 AS INTEGER) AS traj_id, point_id // 4 AS frame, cell AS label FROM pcells JOIN best USING (trial))"
+    return core.sql_with("best", ",\n" + ",\n".join([labels, *parts]) + "\n" + final, points).replace("\n,\nlabels_f", ",\nlabels_f", 1)
 
 
 _RUNS = """runs AS (SELECT traj_id, run, min(frame) AS first_frame, max(frame) AS last_frame, count(*) AS frames, min(label) AS label FROM (
   SELECT *, CAST(sum(CASE WHEN before IS NULL OR before <> label THEN 1 ELSE 0 END) OVER (PARTITION BY traj_id ORDER BY frame) AS INTEGER) AS run FROM (
   SELECT *, lag(label) OVER (PARTITION BY traj_id ORDER BY frame) AS before FROM {src})) GROUP BY traj_id, run)"""
 
-_WINDOWS = "wins AS (SELECT traj_id, frame // 10 AS block, list_sort(list(DISTINCT label)) AS ls, string_agg(DISTINCT CAST(label AS VARCHAR), ',' ORDER BY CAST(label AS VARCHAR)) AS labels FROM labels_f GROUP BY traj_id, frame // 10)"
+_WINDOWS = "wins AS (SELECT traj_id, frame // 10 AS block, list_sort(list(DISTINCT label)) AS ls, array_to_string(list_sort(list(DISTINCT label)), ',') AS labels FROM labels_f GROUP BY traj_id, frame // 10)"
+
+
+_MEANS = "means AS (SELECT traj_id, list(m ORDER BY j) AS mean FROM (SELECT traj_id, j, CAST(sign(sum(v)) * (abs(sum(v)) // count(*)) AS BIGINT) AS m FROM (SELECT traj_id, unnest(q) AS v, unnest(range(64)) AS j FROM frames) GROUP BY traj_id, j) GROUP BY traj_id)"
 
 
 def _traj(*parts: str, final: str) -> str:
@@ -387,14 +386,14 @@ def _traj(*parts: str, final: str) -> str:
 
 
 def _stability_parts() -> list[str]:
-    reps = ", ".join(f"({k + 1}, {f})" for k, f in enumerate(REPS))
     return [
-        f"rl(rep, frame) AS (VALUES {reps})",
-        "reps AS (SELECT traj_id, CAST(rep AS INTEGER) AS rep, q AS rq FROM frames JOIN rl USING (frame))",
+        _MEANS,
+        f"keyed AS (SELECT f.traj_id, frame, q, round(ln((('0x' || substr(md5(frame || ':5'), 1, 8))::BIGINT + 1) / 4294967298.0::DOUBLE) / power(sqrt(CAST({_d2('q', 'mean', 64)} AS DOUBLE)) + 1, 2.0::DOUBLE) * 1e9, 6) AS k FROM frames f JOIN means m ON m.traj_id = f.traj_id)",
+        "reps AS (SELECT traj_id, CAST(rep AS INTEGER) AS rep, frame, q AS rq FROM (SELECT *, row_number() OVER (PARTITION BY traj_id ORDER BY k DESC, frame) AS rep FROM keyed) WHERE rep <= 20)",
         f"dist AS (SELECT f.traj_id, f.frame, r.rep, round(sqrt(CAST({_d2('f.q', 'r.rq', 64)} AS DOUBLE) / 64), 6) AS d FROM frames f JOIN reps r ON r.traj_id = f.traj_id)",
         """pr AS (SELECT traj_id, frame, rep, round(CASE WHEN zeros > 0 THEN CAST(d = 0 AS INTEGER) / CAST(zeros AS DOUBLE) ELSE inv / (CAST(total AS DOUBLE) / 1e12) END, 6) AS pr FROM (
   SELECT *, sum(CAST(d = 0 AS INTEGER)) OVER w AS zeros, sum(CAST(round(inv * 1e12) AS HUGEINT)) OVER w AS total FROM (SELECT *, CASE WHEN d > 0 THEN 1 / d ELSE 0.0::DOUBLE END AS inv FROM dist) WINDOW w AS (PARTITION BY traj_id, frame)))""",
-        "win AS (SELECT traj_id, frame, rep, list_sort(list(CAST(round(pr * 1000000) AS BIGINT)) OVER (PARTITION BY traj_id, rep ORDER BY frame ROWS BETWEEN 19 PRECEDING AND CURRENT ROW)) AS v FROM pr)",
+        "win AS (SELECT traj_id, frame, rep, list_sort(list(CAST(round(pr * 1000000) AS BIGINT)) OVER (PARTITION BY traj_id, rep ORDER BY frame ROWS BETWEEN 99 PRECEDING AND CURRENT ROW)) AS v FROM pr)",
         "wk AS (SELECT *, CAST(greatest(1, ceil(len(v) * 70 / 100)) AS INTEGER) AS k FROM win)",
         "wb AS (SELECT traj_id, frame, rep, v, k, list_min(list_transform(range(1, len(v) - k + 2), lambda i: v[i + k - 1] - v[i])) AS width FROM wk)",
         "wi AS (SELECT *, list_filter(range(1, len(v) - k + 2), lambda i: v[i + k - 1] - v[i] = width)[1] AS b FROM wb)",
@@ -470,25 +469,28 @@ t AS (SELECT truth, label, CAST(count(*) AS DOUBLE) AS n FROM br GROUP BY ALL),
 z AS (SELECT (SELECT sum(n) FROM t) AS m, (SELECT sum(n * (n - 1) / 2) FROM t) AS cells, (SELECT sum(n * ln(n)) FROM t) AS joint, (SELECT sum(top) FROM r) AS top, (SELECT sum(s * (s - 1) / 2) FROM r) AS a, (SELECT sum(s * (s - 1) / 2) FROM c) AS b, (SELECT sum(s * ln(s)) FROM r) AS hl, (SELECT sum(s * ln(s)) FROM c) AS ht)
 SELECT round(top / m, 6) AS purity, round((cells - a * b / (m * (m - 1) / 2)) / nullif((a + b) / 2 - a * b / (m * (m - 1) / 2), 0), 6) AS ari, round(2 * (ln(m) + (joint - hl - ht) / m) / nullif(ln(m) - hl / m + ln(m) - ht / m, 0), 6) AS nmi FROM z"""),
         "mean_ci": f"""SELECT design, runs, round(mean, 6) AS mean, round(t * sd / sqrt(runs), 6) AS half FROM (SELECT *, CASE WHEN runs BETWEEN 2 AND 31 THEN ({core._list(T95)})[runs - 1] ELSE 1.96 END AS t FROM (
-  SELECT event_type || '-' || (user_id % 40) AS design, count(*) AS runs, avg(round(value, 2)) AS mean, stddev_samp(round(value, 2)) AS sd FROM events WHERE event_id % 11 = 0 GROUP BY 1))""",
-        "mean_ci_all": f"""SELECT design, runs, round(mean, 6) AS mean, round(t * sd / sqrt(runs), 6) AS half FROM (SELECT *, CASE WHEN runs BETWEEN 2 AND 31 THEN ({core._list(T95)})[runs - 1] ELSE 1.96 END AS t FROM (
   SELECT event_type || '-' || user_id AS design, count(*) AS runs, avg(round(value, 2)) AS mean, stddev_samp(round(value, 2)) AS sd FROM events GROUP BY 1))""",
         "scaling_slope": "SELECT design, round(regr_slope(ln(seconds), ln(size)), 6) AS slope FROM (VALUES ('weak', 80000, 20.75), ('weak', 160000, 28.58), ('weak', 320000, 38.83), ('weak', 640000, 57.41), ('weak', 1280000, 285.20), ('dims', 20, 42.11), ('dims', 80, 45.31), ('dims', 320, 58.26), ('dims', 1280, 285.20)) t(design, size, seconds) GROUP BY design",
         "structure_codes": _traj(final="SELECT traj_id, frame, array_to_string(codes, '') AS codes FROM frames"),
-        "frame_mean_distance": _traj("means AS (SELECT traj_id, list(m ORDER BY j) AS mean FROM (SELECT traj_id, j, CAST(sign(sum(v)) * (abs(sum(v)) // count(*)) AS BIGINT) AS m FROM (SELECT traj_id, unnest(q) AS v, unnest(range(64)) AS j FROM frames) GROUP BY traj_id, j) GROUP BY traj_id)", final=f"SELECT f.traj_id, frame, {_d2('q', 'mean', 64)} AS d2 FROM frames f JOIN means m ON m.traj_id = f.traj_id"),
-        "rmsd": _traj(*stab[:3], final="SELECT * FROM dist"),
-        "rep_probability": _traj(*stab[:4], final="SELECT * FROM pr"),
-        "hdr_score": _traj(*stab[:9], final="SELECT * FROM hdr"),
-        "stability": _traj(*stab[:10], final="SELECT * FROM stab"),
+        "frame_mean_distance": _traj(_MEANS, final=f"SELECT f.traj_id, frame, {_d2('q', 'mean', 64)} AS d2 FROM frames f JOIN means m ON m.traj_id = f.traj_id"),
+        "representatives": _traj(*stab[:3], final="SELECT traj_id, rep, frame FROM reps"),
+        "rmsd": _traj(*stab[:4], final="SELECT * FROM dist"),
+        "rep_probability": _traj(*stab[:5], final="SELECT * FROM pr"),
+        "hdr_score": _traj(*stab[:10], final="SELECT * FROM hdr"),
+        "stability": _traj(*stab[:11], final="SELECT * FROM stab"),
         "stable_segments": _traj(*stab, final="SELECT * FROM segs"),
-        "fingerprint_runs": _traj(_RUNS.format(src="labels_f"), final="SELECT * FROM runs"),
-        "fingerprint_changes": _traj(_WINDOWS, final="SELECT traj_id, block, CAST(len(list_intersect(ls, before)) AS INTEGER) AS shared, CAST(len(list_distinct(list_concat(ls, before))) AS INTEGER) AS every FROM (SELECT *, lag(ls) OVER (PARTITION BY traj_id ORDER BY block) AS before FROM wins) WHERE before IS NOT NULL AND 100 * len(list_intersect(ls, before)) < 80 * len(list_distinct(list_concat(ls, before)))"),
-        "shared_fingerprints": _traj(_WINDOWS, final="SELECT labels, count(DISTINCT traj_id) AS trajectories FROM wins GROUP BY labels HAVING count(DISTINCT traj_id) > 1"),
-        "convergence": _traj(_WINDOWS, "fb AS (SELECT traj_id, labels, min(block) AS block FROM wins GROUP BY traj_id, labels)", final="SELECT a, b, labels, block_a, block_b FROM (SELECT x.traj_id AS a, y.traj_id AS b, x.labels, x.block AS block_a, y.block AS block_b, row_number() OVER (PARTITION BY x.traj_id, y.traj_id ORDER BY greatest(x.block, y.block), x.labels) AS k FROM fb x JOIN fb y ON x.labels = y.labels AND x.traj_id < y.traj_id) WHERE k = 1"),
-        "segment_agreement": _traj(*stab, _prf("SELECT s.traj_id || ':' || s.first_frame AS truth, l.label FROM labels_f l JOIN segs s ON s.traj_id = l.traj_id AND l.frame BETWEEN s.first_frame AND s.last_frame"), final=""),
+        "fingerprint_runs": _labelled(_RUNS.format(src="labels_f"), final="SELECT * FROM runs"),
+        "fingerprint_changes": _labelled(_WINDOWS, final="SELECT traj_id, block, CAST(len(list_intersect(ls, before)) AS INTEGER) AS shared, CAST(len(list_distinct(list_concat(ls, before))) AS INTEGER) AS every FROM (SELECT *, lag(ls) OVER (PARTITION BY traj_id ORDER BY block) AS before FROM wins) WHERE before IS NOT NULL AND 100 * len(list_intersect(ls, before)) < 80 * len(list_distinct(list_concat(ls, before)))"),
+        "shared_fingerprints": _labelled(_WINDOWS, final="SELECT labels, count(DISTINCT traj_id) AS trajectories FROM wins GROUP BY labels HAVING count(DISTINCT traj_id) > 1"),
+        "convergence": _labelled(_WINDOWS, "fb AS (SELECT traj_id, labels, min(block) AS block FROM wins GROUP BY traj_id, labels)", final="SELECT a, b, labels, block_a, block_b FROM (SELECT x.traj_id AS a, y.traj_id AS b, x.labels, x.block AS block_a, y.block AS block_b, row_number() OVER (PARTITION BY x.traj_id, y.traj_id ORDER BY greatest(x.block, y.block), x.labels) AS k FROM fb x JOIN fb y ON x.labels = y.labels AND x.traj_id < y.traj_id) WHERE k = 1"),
+        "frame_labels": _labelled(final="SELECT * FROM labels_f"),
+        "change_point_hits": _labelled(_WINDOWS, "ch AS (SELECT traj_id, block FROM (SELECT *, lag(ls) OVER (PARTITION BY traj_id ORDER BY block) AS before FROM wins) WHERE before IS NOT NULL AND 100 * len(list_intersect(ls, before)) < 80 * len(list_distinct(list_concat(ls, before))))",
+            "pl AS (SELECT traj_id, frame // 10 AS at FROM (SELECT *, lag(phase) OVER (PARTITION BY traj_id ORDER BY frame) AS before FROM frames) WHERE before <> phase)",
+            final="SELECT traj_id, count(*) AS planted, count(*) FILTER (EXISTS (SELECT 1 FROM ch WHERE ch.traj_id = pl.traj_id AND abs(ch.block - pl.at) <= 1)) AS hit, (SELECT count(*) FROM ch WHERE ch.traj_id = pl.traj_id) AS flagged FROM pl GROUP BY traj_id"),
+        "phase_agreement": _labelled(_prf("SELECT f.phase AS truth, l.label FROM labels_f l JOIN frames f ON f.traj_id = l.traj_id AND f.frame = l.frame"), final=""),
+        "segment_agreement": _labelled(*stab, _prf("SELECT s.traj_id || ':' || s.first_frame AS truth, l.label FROM labels_f l JOIN segs s ON s.traj_id = l.traj_id AND l.frame BETWEEN s.first_frame AND s.last_frame"), final=""),
         "traj_profile": "WITH t AS (SELECT user_id, CAST(count(*) AS DOUBLE) AS frames, CAST(count(DISTINCT event_type) AS DOUBLE) AS residues FROM events GROUP BY user_id), v AS (SELECT 'frames' AS measure, frames AS v FROM t UNION ALL SELECT 'residues', residues FROM t) SELECT measure, round(avg(v), 6) AS mean, round(stddev_samp(v), 6) AS sd, min(v) AS least, max(v) AS most FROM v GROUP BY measure",
-        "doc_letter_vectors": f"SELECT doc_id AS point_id, lang AS truth, CAST(list_sum(q) AS BIGINT) AS total, q[5] AS share_e, q[28] AS share_oe FROM (SELECT doc_id, lang, [{letters}] AS q FROM (SELECT *, lower(text) AS l FROM documents WHERE length(text) >= 200))",
-        "doc_letter_vectors_all": f"SELECT doc_id AS point_id, lang AS truth, CAST(list_sum(q) AS BIGINT) AS total, q[5] AS share_e, q[28] AS share_oe FROM (SELECT doc_id, lang, [{letters}] AS q FROM (SELECT *, lower(coalesce(text, '')) AS l FROM documents))",
+        "doc_letter_vectors": f"SELECT doc_id AS point_id, lang AS truth, CAST(list_sum(q) AS BIGINT) AS total, q[5] AS share_e, q[28] AS share_oe FROM (SELECT doc_id, lang, [{letters}] AS q FROM (SELECT *, lower(coalesce(text, '')) AS l FROM documents))",
         "lineitem_bins": _table_bins(f"SELECT {_units('l_quantity', 'l_extendedprice / 1000', 'l_discount * 100 + 0.0', 'l_tax * 100 + 0.0', days.format('l_shipdate'))} AS q FROM lineitem"),
         "orders_bins": _table_bins(f"SELECT {_units('o_totalprice / 1000', days.format('o_orderdate'), 'CAST(substring(o_orderpriority, 1, 1) AS INTEGER)')} AS q FROM orders"),
         "customer_rfm_bins": _table_bins(f"SELECT {_units('last', 'n', 'cents // 100000')} AS q FROM (SELECT o_custkey, max({days.format('o_orderdate')}) AS last, count(*) AS n, CAST(sum(floor(o_totalprice * 100 + 0.5)) AS BIGINT) AS cents FROM orders GROUP BY o_custkey)"),
@@ -499,7 +501,7 @@ SELECT round(top / m, 6) AS purity, round((cells - a * b / (m * (m - 1) / 2)) /
         "join_label_truth": "SELECT lang, quality, toxic, count(*) AS n FROM documents JOIN labels USING (doc_id) GROUP BY ALL",
         "anti_unlabelled_docs": "SELECT source, count(*) AS n FROM documents WHERE doc_id NOT IN (SELECT doc_id FROM labels) GROUP BY source",
         "topk_cells_per_source": "SELECT source, bin, n, CAST(k AS INTEGER) AS k FROM (SELECT *, row_number() OVER (PARTITION BY source ORDER BY n DESC, bin) AS k FROM (SELECT source, length(text) // 500 AS bin, count(*) AS n FROM documents GROUP BY ALL)) WHERE k <= 3",
-        "setops_fingerprints": _traj(_WINDOWS, "a AS (SELECT labels FROM wins WHERE traj_id = 0)", "b AS (SELECT labels FROM wins WHERE traj_id = 1)", final="SELECT 'both' AS kind, labels FROM (SELECT labels FROM a INTERSECT SELECT labels FROM b) UNION ALL SELECT 'first only', labels FROM (SELECT labels FROM a EXCEPT ALL SELECT labels FROM b) UNION ALL SELECT 'either', labels FROM (SELECT labels FROM a UNION SELECT labels FROM b)"),
+        "setops_fingerprints": _labelled(_WINDOWS, "a AS (SELECT labels FROM wins WHERE traj_id = 0)", "b AS (SELECT labels FROM wins WHERE traj_id = 1)", final="SELECT 'both' AS kind, labels FROM (SELECT labels FROM a INTERSECT SELECT labels FROM b) UNION ALL SELECT 'first only', labels FROM (SELECT labels FROM a EXCEPT ALL SELECT labels FROM b) UNION ALL SELECT 'either', labels FROM (SELECT labels FROM a UNION SELECT labels FROM b)"),
         "rollup_sites": "SELECT source, lang, count(*) AS n, CAST(sum(length(text)) AS BIGINT) AS chars FROM documents GROUP BY ROLLUP (source, lang)",
         "cube_sites": "SELECT source, lang, count(*) AS n, CAST(sum(length(text)) AS BIGINT) AS chars FROM documents GROUP BY CUBE (source, lang)",
         "pivot_cells_by_class": with_best(" SELECT label, " + ", ".join(f"count(*) FILTER (truth = {k}) AS class_{k}" for k in range(4)) + " FROM br GROUP BY label"),

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import columns as C
@@ -13,6 +13,7 @@ from ..functions.matrix import Directions, random_directions
 from ..operators import cells, curve, hist, score
 from ..operators.project import assign_bins, collected_ranges, exact_ranges, project
 from ..sources.points import centres, planted, table
+from .pbc import PBC, PBCModel
 
 DIMS, TRIALS, DEPTH = 64, 3, 5
 R = N.target_dims(DIMS)
@@ -74,14 +75,14 @@ def _cut_rows(cuts: DataFrame) -> DataFrame:
     return cuts.select("trial", "dim", F.explode("cuts").alias("cut"))
 
 
-def _winner(c: Chain) -> tuple[int, cells.Cuts]:
-    return score.best_trial(c.scores()).first()["trial"], c.cuts()
+def fitted(points: DataFrame) -> PBCModel:
+    """The model that the SQL below describes: three trials, all dims kept."""
+    return PBC(trials=TRIALS, depth=DEPTH, collapse=False).fit(points)
 
 
 def pbc_labels(spark, sf) -> DataFrame:
-    c = Chain(spark, sf)
-    best, cuts = _winner(c)
-    return cells.label(c.binned(), cuts[best], best).select("point_id", "truth", F.lit(best).alias("trial"), "cell")
+    model = fitted(planted(spark, sf, DIMS))
+    return model.label_archive(model.binned).select("point_id", "truth", F.lit(model.trial).alias("trial"), "cell")
 
 
 def _abc_cuts(spark, sf) -> tuple[DataFrame, cells.Cuts]:
@@ -151,10 +152,21 @@ def _dim_bound(spark, sf) -> DataFrame:
 
 
 def _overlap(spark, sf) -> DataFrame:
-    """Product over dims of the share of points in the fullest bin of each: small where dims part well together."""
-    c = Chain(spark, sf)
-    top = c.packed().select("trial", "dim", (F.array_max("n") / F.aggregate("n", F.lit(0).cast("bigint"), lambda a, v: a + v)).alias("p"))
-    return top.groupBy("trial").agg(F.round(F.exp(F.sum(F.log("p"))), 9).alias("inseparable"))
+    """(trial, a, b, inseparable): of each two groups the product over dims of the mass that their histograms share.
+
+    The mass shared in a dim is the sum over its bins of the smaller of the two groups' shares; the product is the part of
+    points that no dim tells apart.
+    """
+    rows = Chain(spark, sf).binned().select("truth", F.posexplode("b").alias("k", "bin")).groupBy("truth", "k", "bin").agg(F.count("*").alias("n"))
+    total = F.sum("n").over(Window.partitionBy("truth", "k"))
+    shares = rows.select("truth", "k", "bin", (F.col("n") / total).alias("share"))
+    a, b = (shares.select(F.col("truth").alias(x), "k", "bin", F.col("share").alias(f"s{x}")) for x in "ab")
+    dims = shares.select("truth", "k").distinct()
+    pairs = dims.select(F.col("truth").alias("a"), "k").join(dims.select(F.col("truth").alias("b"), "k"), "k").where("a < b")
+    shared = a.join(b, ["k", "bin"]).where("a < b").groupBy("a", "b", "k").agg(F.sum(F.least("sa", "sb")).alias("p"))
+    each = pairs.join(shared, ["a", "b", "k"], "left").withColumn("trial", F.call_function("div", F.col("k"), F.lit(R)).cast("int"))
+    log = F.sum(F.log("p"))
+    return each.groupBy("trial", "a", "b").agg(F.when(F.count("p") < R, F.lit(0.0)).otherwise(F.round(F.exp(log), 9)).alias("inseparable"))
 
 
 Q: dict[str, Callable[[SparkSession, str], DataFrame]] = {
@@ -224,7 +236,8 @@ def _list(values) -> str:
     return "[" + ", ".join(map(str, values)) + "]"
 
 
-def _ctes() -> dict[str, str]:
+def _ctes(points: str | None = None) -> dict[str, str]:
+    """Expressions in order; ``points`` replaces the planted points by another definition of pts (point_id, site, truth, q)."""
     centre = ", ".join(f"({g}, {_list(c.tolist())})" for g, c in enumerate(centres(DIMS, 4, 4.0)))
     matrix = ", ".join(f"({t}, {d}, {_list(row.tolist())})" for t, trial in enumerate(directions().coef) for d, row in enumerate(trial))
     kernel = curve.gaussian_kernel(BANDWIDTH)
@@ -232,7 +245,7 @@ def _ctes() -> dict[str, str]:
     clamp = lambda x: f"greatest(0, least({BINS - 1}, {x}))"
     return {
         "centre": f"centre(g, c) AS (VALUES {centre})",
-        "pts": f"""pts AS (SELECT vec_id AS point_id, CAST((vec_id // 4) % 4 AS INTEGER) AS site, CAST(vec_id % 4 AS INTEGER) AS truth,
+        "pts": points or f"""pts AS (SELECT vec_id AS point_id, CAST((vec_id // 4) % 4 AS INTEGER) AS site, CAST(vec_id % 4 AS INTEGER) AS truth,
   list_transform(range(1, 65), lambda j: {_UNIT.format('embedding[j]')} + c[j]) AS q FROM embeddings JOIN centre ON g = vec_id % 4)""",
         "matrix": f"matrix(trial, dim, a) AS (VALUES {matrix})",
         "proj": "proj AS (SELECT point_id, site, truth, trial, dim, CAST(list_sum(list_transform(range(1, 65), lambda j: q[j] * a[j])) AS BIGINT) AS p FROM pts, matrix)",
@@ -293,9 +306,9 @@ def _ctes() -> dict[str, str]:
     }
 
 
-def sql_with(last: str, final: str) -> str:
+def sql_with(last: str, final: str, points: str | None = None) -> str:
     """``final`` after all expressions up to ``last``."""
-    parts = _ctes()
+    parts = _ctes(points)
     names = list(parts)
     return "WITH " + ",\n".join(parts[n] for n in names[: names.index(last) + 1]) + "\n" + final
 
@@ -367,7 +380,10 @@ SELECT 4::BIGINT AS k, (SELECT count(*) FROM pts) AS n, round(((SELECT sum(c.n *
         "hypergeom_table": f"""SELECT n, r0, r, round((CASE WHEN r < r0 THEN {choose('r0', 'r')} ELSE {choose('(n - r0)', '(r - r0)')} END) / {choose('n', 'r')}, 6) AS printed, round(1 - {choose('(n - r0)', 'r')} / {choose('n', 'r')}, 6) AS any_useful
 FROM (VALUES {values([(20, 5, r) for r in range(1, 9)] + [(64, 8, r) for r in range(1, 12)])}) t(n, r0, r)""",
         "dim_bound_table": f"SELECT n, r0, CAST(ceil(n / r0) AS INTEGER) AS bound FROM (VALUES {values([(n, r) for n in (20, 80, 320, 1280) for r in (2, 5, 16)])}) t(n, r0)",
-        "overlap_product": sql_with("dense", "SELECT trial, round(exp(sum(ln(p))), 9) AS inseparable FROM (SELECT trial, dim, CAST(max(n) AS DOUBLE) / sum(n) AS p FROM dense GROUP BY trial, dim) GROUP BY trial"),
+        "overlap_product": sql_with("bins", f""", gs AS (SELECT truth, trial, dim, bin, n / CAST(sum(n) OVER (PARTITION BY truth, trial, dim) AS DOUBLE) AS share FROM (SELECT truth, trial, dim, bin, count(*) AS n FROM bins GROUP BY ALL)),
+gp AS (SELECT x.truth AS a, y.truth AS b, x.trial, x.dim, sum(least(x.share, y.share)) AS p FROM gs x JOIN gs y ON x.trial = y.trial AND x.dim = y.dim AND x.bin = y.bin AND x.truth < y.truth GROUP BY ALL),
+gd AS (SELECT t.trial, x.truth AS a, y.truth AS b FROM (SELECT DISTINCT trial FROM bins) t, (SELECT DISTINCT truth FROM bins) x, (SELECT DISTINCT truth FROM bins) y WHERE x.truth < y.truth)
+SELECT gd.trial, gd.a, gd.b, CASE WHEN count(p) < {R} THEN 0.0 ELSE round(exp(sum(ln(p))), 9) END AS inseparable FROM gd LEFT JOIN gp ON gp.trial = gd.trial AND gp.a = gd.a AND gp.b = gd.b GROUP BY gd.trial, gd.a, gd.b""").replace("\n, gs", ",\ngs", 1),
     }
 
 

@@ -15,18 +15,26 @@ from ..operators import curve as curve_ops
 from ..operators import hist as hist_ops
 from ..operators.cells import Cuts, absorb_outliers, cell_sizes, collected_cuts, dense_labels, label, with_cells
 from ..operators.project import binned as project_and_bin
-from ..operators.project import collected_ranges, measured_ranges, project, quantile_ranges
+from ..operators.project import assign_bins, collected_ranges, measured_ranges, project, quantile_ranges, ranges_from_stats
 from ..operators.score import best_trial, dispersions, hch_scores
 from ..session import cut_lineage
 
 Ranges = list[list[tuple[int, int]]]
 
+#: Coefficients (trials x dims x features) beyond which ``auto`` multiplies batches instead of spelling them out in the plan.
+PLAN_COEFFICIENTS = 2_000
+#: Depth of the bins over a declared wide range that ``zoom`` narrows afterwards; two bytes hold them.
+WIDE_DEPTH = 14
+
 
 @dataclass(frozen=True)
 class PBC:
     """Settings of a fit.
 
-    ``cut_rule``: minima, inflection, threshold, kde, optimal. ``ranges``: exact, quantile, or declared bounds.
+    ``cut_rule``: minima, inflection, threshold, kde, optimal. ``ranges``: exact (a scan of its own), quantile, declared bounds of
+    each trial and dim, ``features`` (bounds from the least and largest value of each feature in ``feature_bounds``, as Parquet
+    footers hold them) or ``zoom`` (fine bins over -``wide`` to ``wide``, narrowed to those in use): the last three read each
+    point once. ``engine``: sql, arrow, or auto, which takes arrow for more than PLAN_COEFFICIENTS coefficients.
     ``kind`` of directions: see ``random_directions``; ``identity`` leaves the axes (one trial).
     ``trial_mode`` sequential fits one trial after the other and stops after ``patience`` without a better score.
     """
@@ -38,8 +46,10 @@ class PBC:
     cut_rule: str = "minima"
     collapse: bool = True
     kind: str = "gaussian"
-    engine: str = "sql"
+    engine: str = "auto"
     ranges: str | Ranges = "exact"
+    feature_bounds: tuple[tuple[int, ...], tuple[int, ...]] | None = None
+    wide: int = 1 << 45
     form: str = "printed"
     seed: int = 7
     tau_percent: int = 50
@@ -73,23 +83,54 @@ class PBC:
                 break
         return best[1]
 
+    def engine_for(self, directions: Directions) -> str:
+        if self.engine != "auto":
+            return self.engine
+        return "arrow" if directions.coef.size > PLAN_COEFFICIENTS else "sql"
+
     def fit_with(self, points: DataFrame, directions: Directions) -> PBCModel:
-        trials, dims = directions.trials, directions.dims
+        trials, dims, engine = directions.trials, directions.dims, self.engine_for(directions)
+        if self.ranges == "zoom":
+            return self._fit_zoomed(points, directions, engine)
+        m = None
         if self.ranges == "exact":
-            rows = measured_ranges(points, directions, self.engine).collect()
+            rows = measured_ranges(points, directions, engine).collect()
             ranges, m = [[(0, 0)] * dims for _ in range(trials)], max((r["m"] for r in rows), default=0)
             for r in rows:
                 ranges[r["trial"]][r["dim"]] = (r["lo"], r["hi"])
+        elif self.ranges == "quantile":
+            ranges = collected_ranges(quantile_ranges(project(points, directions, engine), dims), trials, dims)
+        elif self.ranges == "features":
+            if self.feature_bounds is None:
+                raise ValueError("ranges by features need feature_bounds")
+            ranges = ranges_from_stats(*map(list, self.feature_bounds), directions)
+        else:
+            ranges = self.ranges
+        if self.depth == "auto":
+            depth = choose_depth(points.count() if m is None else m)
         else:
-            m = points.count() if self.depth == "auto" else 0
-            ranges = collected_ranges(quantile_ranges(project(points, directions, self.engine), dims), trials, dims) if self.ranges == "quantile" else self.ranges
-        depth = choose_depth(m) if self.depth == "auto" else self.depth
+            depth = self.depth
         # leaf bins are all that later steps need of the points
-        binned = cut_lineage(project_and_bin(points, directions, ranges, depth, self.engine))
-        hist = hist_ops.histogram(binned, directions.dims, engine=self.engine, depth=depth)
+        binned = cut_lineage(project_and_bin(points, directions, ranges, depth, engine))
+        hist = hist_ops.histogram(binned, directions.dims, engine=engine, depth=depth)
         model = self.fit_from_histograms(hist, directions, ranges, depth)
         return self.select(model, cell_sizes(with_cells(binned, model.cuts)), binned)
 
+    def _fit_zoomed(self, points: DataFrame, directions: Directions, engine: str) -> PBCModel:
+        """One scan: fine bins over the wide range are written, their ends found, and the leaf bins made of them alone."""
+        trials, dims = directions.trials, directions.dims
+        wide = [[(-self.wide, self.wide)] * dims for _ in range(trials)]
+        fine = cut_lineage(project_and_bin(points, directions, wide, WIDE_DEPTH, engine))
+        counts = cut_lineage(hist_ops.histogram(fine, dims, engine=engine, depth=WIDE_DEPTH))
+        ends = counts.groupBy("trial", "dim").agg(F.min("bin").alias("lo"), F.max("bin").alias("hi"), F.sum("n").alias("m")).collect()
+        zoom: Ranges = [[(0, (1 << WIDE_DEPTH) - 1)] * dims for _ in range(trials)]
+        for r in ends:
+            zoom[r["trial"]][r["dim"]] = (r["lo"], r["hi"])
+        depth = choose_depth(max((r["m"] for r in ends), default=0)) if self.depth == "auto" else self.depth
+        binned = cut_lineage(assign_bins(fine.withColumnRenamed("b", "p"), zoom, depth))
+        model = replace(self.fit_from_histograms(hist_ops.histogram(binned, dims, engine=engine, depth=depth), directions, wide, depth), zoom=zoom)
+        return self.select(model, cell_sizes(with_cells(binned, model.cuts)), binned)
+
     def fit_from_histograms(self, hist: DataFrame, directions: Directions, ranges: Ranges, depth: int) -> PBCModel:
         """Cuts of all trials from merged histograms, as sites send them; no point is needed."""
         packed = cut_lineage(hist_ops.pack(hist, depth))
@@ -136,10 +177,15 @@ class PBCModel:
     packed: DataFrame | None = None
     sizes: DataFrame | None = None
     binned: DataFrame | None = None
+    #: Where the ranges were narrowed after the scan: the fine bins in use of each trial and dim.
+    zoom: Ranges | None = None
 
     def bins(self, points: DataFrame, engine: str = "sql", keep: str = "point_id site truth") -> DataFrame:
         """Leaf bins of the winning trial alone."""
         own = Directions(self.directions.coef[self.trial : self.trial + 1])
+        if self.zoom:
+            fine = project_and_bin(points, own, [self.ranges[self.trial]], WIDE_DEPTH, engine, keep)
+            return assign_bins(fine.withColumnRenamed("b", "p"), [self.zoom[self.trial]], self.depth, keep)
         return project_and_bin(points, own, [self.ranges[self.trial]], self.depth, engine, keep)
 
     def transform(self, points: DataFrame, engine: str = "sql", keep: str = "point_id site truth") -> DataFrame:
@@ -159,11 +205,11 @@ class PBCModel:
 
     def save(self, spark: SparkSession, path: str) -> None:
         """One row of JSON in a Parquet folder, by Spark's writers, so any store will do."""
-        doc = {"coef": self.directions.coef.tolist(), "ranges": self.ranges, "depth": self.depth, "cuts": self.cuts, "trial": self.trial, "scores": self.scores}
+        doc = {"coef": self.directions.coef.tolist(), "ranges": self.ranges, "depth": self.depth, "cuts": self.cuts, "trial": self.trial, "scores": self.scores, "zoom": self.zoom}
         spark.createDataFrame([(json.dumps(doc),)], "model string").write.mode("overwrite").parquet(path)
 
     @staticmethod
     def load(spark: SparkSession, path: str) -> PBCModel:
         doc = json.loads(spark.read.parquet(path).first()["model"])
         ranges = [[tuple(r) for r in trial] for trial in doc["ranges"]]
-        return PBCModel(Directions(np.array(doc["coef"], np.int64)), ranges, doc["depth"], doc["cuts"], doc["trial"], doc["scores"])
+        return PBCModel(Directions(np.array(doc["coef"], np.int64)), ranges, doc["depth"], doc["cuts"], doc["trial"], doc["scores"], zoom=doc.get("zoom") and [[tuple(r) for r in trial] for trial in doc["zoom"]])

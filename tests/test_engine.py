@@ -267,10 +267,36 @@ def test_blocks_give_the_same_windows(spark):
 def test_intervals_take_every_event(spark, sf):
     import __spark_entry__ as entry_points
 
-    runs = entry_points.queries()["mean_ci_all"](spark, sf).agg(F.sum("runs")).first()[0]
+    runs = entry_points.queries()["mean_ci"](spark, sf).agg(F.sum("runs")).first()[0]
     assert runs == spark.read.parquet(f"{sf}/events.parquet").count()
 
 
+def test_blocks_of_frames_change_nothing(spark):
+    """Runs and windows of trajectories with gaps, in blocks of a few frames and whole."""
+    import random
+
+    rng = random.Random(4)
+    kept = [(t, f) for t in range(3) for f in range(200) if rng.random() < 0.8]
+    labels = spark.createDataFrame([(t, f, f // 23 % 3) for t, f in kept], "traj_id int, frame long, label long")
+    want = rows(T.fingerprint_runs(labels), "traj_id", "run", "first_frame", "last_frame", "frames", "label")
+    assert rows(T.fingerprint_runs(labels, 7), "traj_id", "run", "first_frame", "last_frame", "frames", "label") == want and len(want) > 20
+    pr = spark.createDataFrame([(t, f, k, rng.random()) for t, f in kept for k in (1, 2)], "traj_id int, frame long, rep int, pr double")
+    assert rows(T.hdr_score(pr, 10, block_frames=16), "traj_id", "frame", "rep", "score") == rows(T.hdr_score(pr, 10), "traj_id", "frame", "rep", "score")
+
+
+@pytest.mark.parametrize("engine", ["sql", "arrow", "auto"])
+def test_ranges_of_one_scan(spark, sf, engine):
+    """Zoomed and feature-bound ranges fit as one scan; a model labels its own points as its archive does, also after a round trip."""
+    pts = planted(spark, sf)
+    lows, highs = (tuple(r) for r in zip(*[(r["lo"], r["hi"]) for r in pts.select(F.posexplode("q").alias("j", "v")).groupBy("j").agg(F.min("v").alias("lo"), F.max("v").alias("hi")).orderBy("j").collect()]))
+    bound = max(abs(x) for r in PBC(trials=2).fit(pts).ranges for lo_hi in r for x in lo_hi)
+    # bounds from features are wide, so points fill few of the bins and more of them are needed
+    for options in ({"ranges": "zoom", "wide": 4 * bound, "depth": 5}, {"ranges": "features", "feature_bounds": (lows, highs), "depth": 9}):
+        model = PBC(trials=2, engine=engine, **options).fit(pts)
+        archived = rows(model.label_archive(model.binned), "point_id", "cell")
+        assert rows(model.transform(pts), "point_id", "cell") == archived and len({c for _, c in archived}) > 1
+
+
 def test_drawn_chain_against_plain_python(spark, sf):
     """Representatives drawn over all frames, windows of 100 frames."""
     import __spark_entry__ as entry_points
@@ -280,13 +306,13 @@ def test_drawn_chain_against_plain_python(spark, sf):
     q = {(r["traj_id"], r["frame"]): r["q"] for r in compare.frames(spark, sf).collect()}
     reps = {(r["traj_id"], r["rep"]): r["frame"] for r in T.pick_representatives(compare.frames(spark, sf)).collect()}
     assert len(reps) == 80 and len({f for (t, _), f in reps.items() if t == 0}) == 20
-    d = {(r["traj_id"], r["rep"], r["frame"]): r["d"] for r in queries["drawn_rmsd"](spark, sf).collect()}
+    d = {(r["traj_id"], r["rep"], r["frame"]): r["d"] for r in queries["rmsd"](spark, sf).collect()}
     assert len(d) == 20 * len(q)
     for (t, rep, f), got in d.items():
         if t == 0:
             gap = [int((a - b) / 1000) for a, b in zip(q[t, f], q[t, reps[t, rep]])]
             assert math.isclose(got, math.sqrt(sum(g * g for g in gap) / 64), abs_tol=2e-6)
-    score = {(r["rep"], r["frame"]): r["score"] for r in queries["drawn_score"](spark, sf).where("traj_id = 0").collect()}
+    score = {(r["rep"], r["frame"]): r["score"] for r in queries["hdr_score"](spark, sf).where("traj_id = 0").collect()}
     pr = {}
     for f in range(125):
         zero = [k for k in range(1, 21) if d[0, k, f] == 0]
