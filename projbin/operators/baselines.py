@@ -64,12 +64,13 @@ def plus_plus_seed(points: DataFrame, k: int, seed: int = 1) -> Centroids:
     The draw takes the point of the largest hash-to-the-power-of-inverse-weight key, which draws by weight and
     gives the same point on any partitioning.
     """
-    hashed = (F.pmod(F.xxhash64("point_id", F.lit(seed)), F.lit(1 << 30)) + 1) / float((1 << 30) + 1)
-    chosen = [points.orderBy(hashed.desc(), "point_id").first()["q"]]
+    def u(step: int) -> Column:
+        return (F.conv(F.substring(F.md5(F.concat_ws(":", "point_id", F.lit(step)).cast("binary")), 1, 8), 16, 10).cast("bigint") + 1) / 4294967298.0
+
+    chosen = [points.orderBy(u(seed).desc(), "point_id").first()["q"]]
     while len(chosen) < k:
         d = F.least(*[squared_distance(F.col("q"), long_array(c)) for c in chosen], F.lit(1 << 62).cast("bigint"))
-        u = (F.pmod(F.xxhash64("point_id", F.lit(seed + len(chosen))), F.lit(1 << 30)) + 1) / float((1 << 30) + 1)
-        got = points.select("point_id", "q", d.alias("d")).where("d > 0").orderBy((F.log(u) / F.col("d")).desc(), "point_id").limit(1).collect()
+        got = points.select("point_id", "q", d.alias("d")).where("d > 0").orderBy((F.log(u(seed + len(chosen))) / F.col("d")).desc(), "point_id").limit(1).collect()
         if not got:
             break
         chosen.append(got[0]["q"])

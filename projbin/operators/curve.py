@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -154,12 +155,12 @@ def optimal_subset(counts: list[int], candidates: list[int], max_cuts: int = 8,
 
 
 def cuts_optimal(curve: DataFrame, max_cuts: int = 8, penalty: float = 0.02) -> DataFrame:
-    """Keep the subset of the minima's cuts of best dispersion: one row for each (trial, dim) goes through Python."""
+    """Keep the subset of the minima's cuts of best dispersion: one row for each (trial, dim), in Arrow batches."""
     rows = cuts_minima(curve).join(curve.select("trial", "dim", "n"), ["trial", "dim"])
 
-    @F.udf("array<int>")
-    def subset(n, cuts):
-        return optimal_subset(n, cuts, max_cuts, penalty)
+    @F.pandas_udf("array<int>")
+    def subset(n: pd.Series, cuts: pd.Series) -> pd.Series:
+        return pd.Series([optimal_subset(list(a), list(b), max_cuts, penalty) for a, b in zip(n, cuts)], dtype=object)
 
     return rows.select("trial", "dim", subset("n", "cuts").alias("cuts"))
 

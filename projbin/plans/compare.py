@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -16,7 +15,7 @@ from ..operators import hist, metrics
 from ..operators import trajectory as T
 from ..operators.cells import label as label_cells
 from ..operators.project import assign_bins, collected_ranges, exact_ranges, project
-from ..session import cut_lineage
+from ..session import cut_lineage, shared_folder
 from ..sources import points as P
 from ..streaming import histograms as S
 from . import core
@@ -170,32 +169,14 @@ def _fit_rows(points: DataFrame, options: PBC) -> DataFrame:
     return metrics.pair_prf(metrics.contingency(rows))
 
 
-def _federated(spark, sf) -> DataFrame:
-    """Fit from merged site histograms alone, then label: sites are the documents' sources."""
-    pts = cut_lineage(P.document_points(spark, sf))
-    options = PBC(trials=2, depth=5)
-    d = options.directions(len(P.LETTERS))
-    projected = project(pts, d)
-    ranges = collected_ranges(exact_ranges(projected, d.dims), d.trials, d.dims)
-    binned = cut_lineage(assign_bins(projected, ranges, 5))
-    merged = hist.merge_sites(hist.histogram(binned, d.dims, ("site",)))
-    model = options.fit_from_histograms(merged, d, ranges, 5)
-    return label_cells(binned, model.cuts[0]).groupBy("cell").agg(F.count("*").alias("n"))
-
-
 def _stream_hist(spark, sf) -> DataFrame:
-    """The stream's counts after all events have come: equal to the batch's."""
+    """The stream's counts after all events have come: equal to the batch's. Parts and snapshots lie in the checkpoint folder."""
     schema = spark.read.parquet(f"{sf}/events.parquet").schema
-    rows = P.event_points(spark.readStream.schema(schema).parquet(f"{sf}/events.parque[t]"))
-    d = random_directions(3, 2, 1)
-    lo_hi = [[(-(10**15), 10**15)] * 2]
-    counts = S.stream_counts(S.stream_bins(rows, d, lo_hi, 6, "ts"), 2)
-    name = f"counts_{abs(hash(sf)) % 10**8}"
-    with tempfile.TemporaryDirectory() as folder:
-        conf = spark.conf.get("spark.checkpoint.dir", None)
-        query = counts.writeStream.outputMode("complete").format("memory").queryName(name).option("checkpointLocation", f"{conf}/{name}-{id(counts)}" if conf else folder).trigger(availableNow=True).start()
-        query.awaitTermination()
-    return spark.table(name)
+    rows = P.event_points(spark.readStream.schema(schema).parquet(f"{sf}/events.parque[t]")).select(F.col("event_id").alias("point_id"), "q")
+    folder = shared_folder(spark, "stream_hist")
+    stream = S.HistogramStream(spark, folder, random_directions(3, 2, 1), [[(-(10**15), 10**15)] * 2], 6)
+    stream.start(rows, f"{folder}/checkpoint").awaitTermination()
+    return stream.hist()
 
 
 def _batch_hist(spark, sf) -> DataFrame:
@@ -213,16 +194,6 @@ def _pca_rows(spark, sf) -> DataFrame:
     return metrics.pair_prf(metrics.contingency(label_cells(bins, model.cuts[0]), "truth", "cell"))
 
 
-def _phases(spark, sf) -> DataFrame:
-    """Frames clustered by their coordinates against the phases that were planted: one row."""
-    return _fit_rows(frame_points(frames(spark, sf)), PBC(trials=4, depth=5))
-
-
-def _code_frames(spark, sf) -> DataFrame:
-    """The same over the structure codes of the residues, as ordinals."""
-    return _fit_rows(frames(spark, sf).select((F.col("frame") * 4 + F.col("traj_id")).alias("point_id"), F.col("traj_id").alias("site"), F.col("phase").alias("truth"), T.encode_frames(F.col("codes")).alias("q")), PBC(trials=2, depth=5))
-
-
 def _dialogue_runs(spark, sf) -> DataFrame:
     """Conversations as short trajectories: runs of turns of one length class."""
     turns = P.table(spark, sf, "conversations").select(F.col("conv_id").alias("traj_id"), F.col("turn").alias("frame"), F.call_function("div", F.char_length("text").cast("bigint"), F.lit(200).cast("bigint")).alias("label"))
@@ -305,27 +276,12 @@ Q: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "rollup_sites": lambda s, d: _sites(s, d, "rollup"),
     "cube_sites": lambda s, d: _sites(s, d, "cube"),
     "pivot_cells_by_class": _pivot,
-    "doc_lang_prf": lambda s, d: _fit_rows(P.document_points(s, d), PBC(trials=4, depth=5, dims=6)),
-    "w1_pbc_20": lambda s, d: _fit_rows(P.planted(s, d, 20, sites=16), PBC(depth=5)),
-    "w1_pbc_80": lambda s, d: _fit_rows(P.planted(s, d, 80, sites=16), PBC(depth=5)),
-    "w1_pbc_320": lambda s, d: _fit_rows(P.planted(s, d, 320, sites=16), PBC(depth=5)),
-    "w1_pbc_1280": lambda s, d: _fit_rows(P.planted(s, d, 1280, sites=16), PBC(depth=5, engine="arrow")),
-    "w1_abc_20": lambda s, d: _fit_rows(P.planted(s, d, 20, sites=16), abc(depth=5)),
     "w2_sites_cost": _sites_cost,
-    "w5_code_frames": _code_frames,
-    "w6_phases": _phases,
-    "w11_one_trial": lambda s, d: _fit_rows(P.planted(s, d, 64), PBC(trials=1, depth=5)),
-    "w11_no_collapse": lambda s, d: _fit_rows(P.planted(s, d, 64), PBC(trials=4, depth=5, collapse=False)),
     "w11_axes": lambda s, d: _fit_rows(P.planted(s, d, 64), PBC(kind="identity", depth=5)),
-    "w11_threshold": lambda s, d: _fit_rows(P.planted(s, d, 64), PBC(trials=4, depth=5, cut_rule="threshold")),
     "w11_vote": lambda s, d: _fit_rows(P.planted(s, d, 64), PBC(trials=4, depth=5, vote_depths=(4,))),
     "w11_pca": _pca_rows,
     "w12_dialogue_runs": _dialogue_runs,
     "score_quality": _score_quality,
-    "w3_rotations": lambda s, d: _fit_rows(P.elongated_2d(s, d), PBC(dims=2, trials=5, depth=5, collapse=False)),
-    "w4_grid": lambda s, d: _fit_rows(P.grid_2d(s, d), PBC(kind="identity", depth=5)),
-    "w9_federated": _federated,
-    "w13_control": lambda s, d: _fit_rows(P.table(s, d, "embeddings").select(F.col("vec_id").alias("point_id"), F.lit(0).alias("site"), F.col("label").alias("truth"), C.quantised(F.col("embedding")).alias("q")), PBC(trials=2, depth=5)),
     "stream_hist_available_now": _stream_hist,
     "stream_hist_batch": _batch_hist,
 }
@@ -350,6 +306,17 @@ def _lloyd_sql(iterations: int) -> str:
     return "WITH " + ",\n".join(parts) + f"\nSELECT point_id, cluster FROM a{iterations}"
 
 
+def _seed_sql(k: int, seed: int = 1) -> str:
+    """Seeds one by one: the largest log of a hash over the squared distance to those before."""
+    u = lambda step: f"((('0x' || substr(md5(point_id || ':{step}'), 1, 8))::BIGINT + 1) / 4294967298.0::DOUBLE)"
+    parts = [_pts8(), f"s0 AS (SELECT 0 AS k, q FROM pts8 ORDER BY {u(seed)} DESC, point_id LIMIT 1)"]
+    for i in range(1, k):
+        before = " UNION ALL ".join(f"SELECT q FROM s{j}" for j in range(i))
+        parts.append(f"d{i} AS (SELECT p.point_id, any_value(p.q) AS q, min({_d2('p.q', 'c.q', N8)}) AS d FROM pts8 p, ({before}) c GROUP BY p.point_id)")
+        parts.append(f"s{i} AS (SELECT {i} AS k, q FROM d{i} WHERE d > 0 ORDER BY ln({u(seed + i)}) / d DESC, point_id LIMIT 1)")
+    return "WITH " + ",\n".join(parts) + "\n" + " UNION ALL ".join(f"SELECT CAST(k AS INTEGER) AS k, q FROM s{i}" for i in range(k))
+
+
 def _near8(r: int) -> str:
     return f"near AS (SELECT a.point_id AS i, b.point_id AS j, {_d2('a.q', 'b.q', N8)} AS d FROM pts8 a, pts8 b WHERE {_d2('a.q', 'b.q', N8)} <= {r * r})"
 
@@ -456,6 +423,21 @@ border AS (SELECT n.i, arg_min(r.root, r.node) AS cluster FROM near n JOIN roots
 SELECT point_id, coalesce(roots.root, border.cluster) AS cluster FROM pts8 LEFT JOIN roots ON roots.node = point_id LEFT JOIN border ON border.i = point_id""",
         "grid_units_1d": f"WITH {_pts8()},\n{axis}\nSELECT dim, bin, n FROM units",
         "grid_units_2d": f"WITH {_pts8()},\n{axis},\nd AS (SELECT b.* FROM abins b JOIN units u USING (dim, bin))\nSELECT a.dim AS dim_a, a.bin AS bin_a, b.dim AS dim_b, b.bin AS bin_b, count(*) AS n FROM d a JOIN d b ON a.point_id = b.point_id AND a.dim < b.dim GROUP BY ALL HAVING 100 * count(*) * 64 > 150 * (SELECT count(*) FROM pts8)",
+        "grid_subspace": f"""WITH {_pts8()},
+{axis},
+d AS (SELECT b.point_id, b.dim, dim || ':' || bin AS unit FROM abins b JOIN units u USING (dim, bin)),
+pairs AS (SELECT a.unit AS ua, b.unit AS ub, count(*) AS n FROM d a JOIN d b ON a.point_id = b.point_id AND a.dim < b.dim GROUP BY ALL HAVING 100 * count(*) * 64 > 150 * (SELECT count(*) FROM pts8)),
+triples AS (SELECT a.unit AS ua, b.unit AS ub, c.unit AS uc, count(*) AS n FROM d a JOIN d b ON a.point_id = b.point_id AND a.dim < b.dim JOIN pairs p ON p.ua = a.unit AND p.ub = b.unit JOIN d c ON c.point_id = a.point_id AND b.dim < c.dim GROUP BY ALL HAVING 100 * count(*) * 512 > 150 * (SELECT count(*) FROM pts8))
+SELECT 1 AS k, dim || ':' || bin AS unit, n FROM units UNION ALL SELECT 2, ua || ',' || ub, n FROM pairs UNION ALL SELECT 3, ua || ',' || ub || ',' || uc, n FROM triples""",
+        "density_attract": f"""WITH RECURSIVE {_pts8()},
+{_near8(SIGMA)},
+dens AS (SELECT i, count(*) AS density FROM near GROUP BY i),
+up AS (SELECT n.i, arg_min(n.j, n.d * 1000000 + n.j) AS up FROM near n JOIN dens a ON a.i = n.i JOIN dens b ON b.i = n.j WHERE b.density > a.density OR (b.density = a.density AND n.j < n.i) GROUP BY n.i),
+climb AS (SELECT i AS point_id, i AS spot FROM dens UNION ALL SELECT c.point_id, u.up FROM climb c JOIN up u ON u.i = c.spot),
+peaks AS (SELECT point_id, spot FROM climb WHERE spot NOT IN (SELECT i FROM up)),
+roots AS (SELECT spot, min(point_id) AS root, max(density) AS top FROM peaks JOIN dens ON i = point_id GROUP BY spot)
+SELECT point_id, CASE WHEN top >= 2 THEN root END AS cluster FROM peaks JOIN roots USING (spot)""",
+        "kmeans_pp_seed": _seed_sql(4),
         "density_attract_parent": f"""WITH {_pts8()},
 {_near8(SIGMA)},
 dens AS (SELECT i, count(*) AS density FROM near GROUP BY i),

@@ -236,19 +236,34 @@ def _list(values) -> str:
     return "[" + ", ".join(map(str, values)) + "]"
 
 
-def _ctes(points: str | None = None) -> dict[str, str]:
-    """Expressions in order; ``points`` replaces the planted points by another definition of pts (point_id, site, truth, q)."""
+def _ctes(points: str | None = None, way: Directions | None = None, collapse: bool = False, rule: str = "minima") -> dict[str, str]:
+    """Expressions in order; ``points`` replaces the planted points by another definition of pts (point_id, site, truth, q).
+
+    ``way``: the directions; ``collapse``: only dims that the KS test keeps have cuts; ``rule``: minima or threshold.
+    """
+    way = way or directions()
+    n = way.coef.shape[2]
     centre = ", ".join(f"({g}, {_list(c.tolist())})" for g, c in enumerate(centres(DIMS, 4, 4.0)))
-    matrix = ", ".join(f"({t}, {d}, {_list(row.tolist())})" for t, trial in enumerate(directions().coef) for d, row in enumerate(trial))
+    matrix = ", ".join(f"({t}, {d}, {_list(row.tolist())})" for t, trial in enumerate(way.coef) for d, row in enumerate(trial))
     kernel = curve.gaussian_kernel(BANDWIDTH)
     reach = len(kernel) // 2
     clamp = lambda x: f"greatest(0, least({BINS - 1}, {x}))"
+    kept = f" AND (trial, dim) IN (SELECT (trial, dim) FROM ({_kept()}) WHERE keep)" if collapse else ""
+    gaps = {
+        "gaps": f"gaps AS (SELECT *, 100 * n * {BINS} < {TAU} * sum(n) OVER (PARTITION BY trial, dim) AS gap FROM dense)",
+        "gapruns": f"""gapruns AS (SELECT trial, dim, min(bin) AS a, max(bin) AS b FROM (SELECT *, sum(CASE WHEN gap THEN 0 ELSE 1 END) OVER (PARTITION BY trial, dim ORDER BY bin) AS island FROM gaps) WHERE gap
+  GROUP BY trial, dim, island HAVING min(bin) > 0 AND max(bin) < {BINS - 1})""",
+    }
+    cuts = {
+        "minima": f"cuts AS (SELECT trial, dim, bin AS cut FROM peaks WHERE bin >= 1 AND g_before < 0 AND g >= 0 AND 10 * left_top > 11 * s AND 10 * right_top > 11 * s{kept})",
+        "threshold": f"cuts AS (SELECT trial, dim, CAST((a + b + 1) // 2 AS INTEGER) AS cut FROM gapruns WHERE true{kept})",
+    }[rule]
     return {
         "centre": f"centre(g, c) AS (VALUES {centre})",
         "pts": points or f"""pts AS (SELECT vec_id AS point_id, CAST((vec_id // 4) % 4 AS INTEGER) AS site, CAST(vec_id % 4 AS INTEGER) AS truth,
   list_transform(range(1, 65), lambda j: {_UNIT.format('embedding[j]')} + c[j]) AS q FROM embeddings JOIN centre ON g = vec_id % 4)""",
         "matrix": f"matrix(trial, dim, a) AS (VALUES {matrix})",
-        "proj": "proj AS (SELECT point_id, site, truth, trial, dim, CAST(list_sum(list_transform(range(1, 65), lambda j: q[j] * a[j])) AS BIGINT) AS p FROM pts, matrix)",
+        "proj": f"proj AS (SELECT point_id, site, truth, trial, dim, CAST(list_sum(list_transform(range(1, {n + 1}), lambda j: q[j] * a[j])) AS BIGINT) AS p FROM pts, matrix)",
         "rng": "rng AS (SELECT trial, dim, min(p) AS lo, max(p) AS hi FROM proj GROUP BY trial, dim)",
         "bins": f"bins AS (SELECT point_id, site, truth, trial, dim, CAST(least(((p - lo) * {BINS}) // (hi - lo + 1), {BINS - 1}) AS INTEGER) AS bin FROM proj JOIN rng USING (trial, dim))",
         "hist": "hist AS (SELECT trial, dim, bin, count(*) AS n FROM bins GROUP BY trial, dim, bin)",
@@ -261,14 +276,12 @@ def _ctes(points: str | None = None) -> dict[str, str]:
         "curved": "curved AS (SELECT *, coalesce(lead(g) OVER w, g) - g AS h, lag(g) OVER w AS g_before FROM sloped WINDOW w AS (PARTITION BY trial, dim ORDER BY bin))",
         "peaks": """peaks AS (SELECT *, max(s) OVER (PARTITION BY trial, dim ORDER BY bin ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS left_top,
   max(s) OVER (PARTITION BY trial, dim ORDER BY bin ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS right_top FROM curved)""",
-        "cuts": "cuts AS (SELECT trial, dim, bin AS cut FROM peaks WHERE bin >= 1 AND g_before < 0 AND g >= 0 AND 10 * left_top > 11 * s AND 10 * right_top > 11 * s)",
+        **gaps,
+        "cuts": cuts,
         "convex": """convex AS (SELECT *, sum(CASE WHEN h > 0 THEN 0 ELSE 1 END) OVER (PARTITION BY trial, dim ORDER BY bin) AS island FROM peaks)""",
         "stretches": """stretches AS (SELECT trial, dim, island, min(bin) AS a, max(bin) AS b, arg_min(bin, s * 1000 + bin) AS low FROM convex WHERE h > 0 GROUP BY trial, dim, island)""",
         "icuts": """icuts AS (SELECT DISTINCT t.trial, t.dim, t.low AS cut FROM stretches t JOIN peaks p ON p.trial = t.trial AND p.dim = t.dim AND p.bin BETWEEN t.a AND t.b + 1 AND p.g_before < 0 AND p.g >= 0
   JOIN peaks m ON m.trial = t.trial AND m.dim = t.dim AND m.bin = t.low WHERE t.low >= 1 AND 10 * m.left_top > 11 * m.s AND 10 * m.right_top > 11 * m.s)""",
-        "gaps": f"gaps AS (SELECT *, 100 * n * {BINS} < {TAU} * sum(n) OVER (PARTITION BY trial, dim) AS gap FROM dense)",
-        "gapruns": f"""gapruns AS (SELECT trial, dim, min(bin) AS a, max(bin) AS b FROM (SELECT *, sum(CASE WHEN gap THEN 0 ELSE 1 END) OVER (PARTITION BY trial, dim ORDER BY bin) AS island FROM gaps) WHERE gap
-  GROUP BY trial, dim, island HAVING min(bin) > 0 AND max(bin) < {BINS - 1})""",
         "kernel": "kernel(k, v) AS (VALUES " + ", ".join(f"({k - reach}, {v})" for k, v in enumerate(kernel)) + ")",
         "ksmooth": f"""ksmooth AS (SELECT a.trial, a.dim, a.bin, CAST(sum(v * b.n) AS BIGINT) AS s FROM dense a CROSS JOIN kernel
   JOIN dense b ON b.trial = a.trial AND b.dim = a.dim AND b.bin = {clamp('a.bin + k')} GROUP BY a.trial, a.dim, a.bin)""",
@@ -306,19 +319,27 @@ def _ctes(points: str | None = None) -> dict[str, str]:
     }
 
 
-def sql_with(last: str, final: str, points: str | None = None) -> str:
+def _kept() -> str:
+    """The test of each dim's histogram against the normal law: (trial, dim, d, crit, keep)."""
+    phi = "CASE WHEN x >= 0 THEN (1 + e) / 2 ELSE (1 - e) / 2 END"
+    erf = "1 - t * (0.254829592::DOUBLE + t * (-0.284496736::DOUBLE + t * (1.421413741::DOUBLE + t * (-1.453152027::DOUBLE + t * 1.061405429::DOUBLE)))) * exp(-z * z)"
+    return f"""SELECT trial, dim, round(d, 6) AS d, round(crit, 6) AS crit, d >= crit OR d = top AS keep FROM (SELECT *, max(d) OVER (PARTITION BY trial) AS top FROM (
+  SELECT trial, dim, max(abs(c / m - {phi})) AS d, any_value(greatest(sqrt(-ln(0.025::DOUBLE) / (2 * m)), 0.02)) AS crit FROM (
+  SELECT *, {erf} AS e FROM (SELECT *, 1 / (1 + 0.3275911::DOUBLE * z) AS t FROM (SELECT *, abs(x) / sqrt(2) AS z FROM (
+  SELECT trial, dim, bin, CAST(m AS DOUBLE) AS m, CAST(sum(n) OVER (PARTITION BY trial, dim ORDER BY bin) AS DOUBLE) AS c, (bin + 0.5::DOUBLE - mu) / greatest(sqrt(sq), 1e-9) AS x FROM dense JOIN (
+  SELECT trial, dim, m, mu, sum(n * (bin - mu) * (bin - mu)) / m AS sq FROM dense JOIN (SELECT trial, dim, sum(n) AS m, CAST(sum(n * bin) AS DOUBLE) / sum(n) AS mu FROM dense GROUP BY trial, dim) USING (trial, dim) GROUP BY trial, dim, m, mu) USING (trial, dim)))))
+  GROUP BY trial, dim))"""
+
+
+def sql_with(last: str, final: str, points: str | None = None, way: Directions | None = None, collapse: bool = False, rule: str = "minima") -> str:
     """``final`` after all expressions up to ``last``."""
-    parts = _ctes(points)
+    parts = _ctes(points, way, collapse, rule)
     names = list(parts)
     return "WITH " + ",\n".join(parts[n] for n in names[: names.index(last) + 1]) + "\n" + final
 
 
 def _sql() -> dict[str, str]:
     k = f"CAST(trial * {R} + dim AS INTEGER) AS k"
-    phi = (
-        "CASE WHEN x >= 0 THEN (1 + e) / 2 ELSE (1 - e) / 2 END"
-    )
-    erf = "1 - t * (0.254829592::DOUBLE + t * (-0.284496736::DOUBLE + t * (1.421413741::DOUBLE + t * (-1.453152027::DOUBLE + t * 1.061405429::DOUBLE)))) * exp(-z * z)"
     forms = {
         "printed": "round(plain * log2(q - 1), 6)", "shifted": "round(plain * log2(q), 6)", "plain": "round(plain, 6)", "no_bins": "round(ratio * log2(q), 6)",
     }
@@ -345,12 +366,7 @@ def _sql() -> dict[str, str]:
         "hist_densified": sql_with("dense", "SELECT * FROM dense"),
         "hist_zoomed": sql_with("wends", f"SELECT trial, dim, CAST(lo_bin AS INTEGER) AS lo_bin, CAST(hi_bin AS INTEGER) AS hi_bin, CAST(((wbin - lo_bin) * {BINS}) // (hi_bin - lo_bin + 1) AS INTEGER) AS bin, count(*) AS n FROM wide JOIN wends USING (trial, dim) GROUP BY ALL"),
         "hist_suppressed": sql_with("hist", "SELECT * FROM hist WHERE n >= 5"),
-        "ks_collapse": sql_with("dense", f"""SELECT trial, dim, round(d, 6) AS d, round(crit, 6) AS crit, d >= crit OR d = top AS keep FROM (SELECT *, max(d) OVER (PARTITION BY trial) AS top FROM (
-  SELECT trial, dim, max(abs(c / m - {phi})) AS d, any_value(greatest(sqrt(-ln(0.025::DOUBLE) / (2 * m)), 0.02)) AS crit FROM (
-  SELECT *, {erf} AS e FROM (SELECT *, 1 / (1 + 0.3275911::DOUBLE * z) AS t FROM (SELECT *, abs(x) / sqrt(2) AS z FROM (
-  SELECT trial, dim, bin, CAST(m AS DOUBLE) AS m, CAST(sum(n) OVER (PARTITION BY trial, dim ORDER BY bin) AS DOUBLE) AS c, (bin + 0.5::DOUBLE - mu) / greatest(sqrt(sq), 1e-9) AS x FROM dense JOIN (
-  SELECT trial, dim, m, mu, sum(n * (bin - mu) * (bin - mu)) / m AS sq FROM dense JOIN (SELECT trial, dim, sum(n) AS m, CAST(sum(n * bin) AS DOUBLE) / sum(n) AS mu FROM dense GROUP BY trial, dim) USING (trial, dim) GROUP BY trial, dim, m, mu) USING (trial, dim)))))
-  GROUP BY trial, dim))"""),
+        "ks_collapse": sql_with("dense", _kept()),
         "smooth_sum": sql_with("smooth", "SELECT * FROM smooth"),
         "local_slope": sql_with("sloped", "SELECT trial, dim, bin, g FROM sloped"),
         "curvature_flags": sql_with("curved", "SELECT trial, dim, bin, h FROM curved"),

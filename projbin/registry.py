@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .plans import compare, core, surround
+from .plans import compare, core, surround, workloads
 
-_MODULES = (core, compare, surround)
+_MODULES = (core, compare, surround, workloads)
 
 entry = core.entry
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 from dataclasses import dataclass
 
@@ -10,6 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
 from ..functions.matrix import Directions
+from ..operators.hist import histogram
 from ..operators.project import assign_bins, project
 
 
@@ -46,36 +48,62 @@ def forgetting(windows: DataFrame, weight_percent: int = 50) -> DataFrame:
     return aged.groupBy("trial", "dim", "bin").agg(F.round(F.sum(F.col("n") * F.pow(F.lit(weight_percent / 100), F.col("age"))), 6).alias("n"))
 
 
+COUNTS = "trial int, dim int, bin int, n long"
+
+
 class HistogramStream:
     """Feeds micro-batches into histogram parts on shared storage and publishes cuts from their sum.
 
     Each batch writes its own counts under its batch id, so a batch that runs again after a failure replaces its own part and
-    counts once. ``publish(batch_id, hist)`` is called on the merged counts as the policy says.
+    counts once. When the policy is due, the newest snapshot before the batch and the parts after it are summed into the batch's
+    own snapshot, and ``publish(batch_id, hist, binned)`` is called on it with the batch's leaf bins. Parts behind a snapshot are
+    never read again, and what is due follows from the stored parts and snapshots alone, so a restart changes nothing.
     """
 
-    def __init__(self, spark: SparkSession, path: str, directions: Directions, ranges, depth: int, policy: Publish, publish: Callable[[int, DataFrame], None]) -> None:
+    def __init__(self, spark: SparkSession, path: str, directions: Directions, ranges, depth: int, policy: Publish = Publish(), publish: Callable[..., None] | None = None) -> None:
         self.spark, self.path, self.directions, self.ranges, self.depth = spark, path, directions, ranges, depth
-        self.policy, self.publish, self.since, self.last = policy, publish, 0, None
-
-    def hist(self) -> DataFrame:
-        parts = self.spark.read.schema("trial int, dim int, bin int, n long").parquet(f"{self.path}/counts/*")
-        return parts.groupBy("trial", "dim", "bin").agg(F.sum("n").alias("n"))
+        self.policy, self.publish = policy, publish or (lambda batch, hist, binned: None)
+
+    def _stored(self, kind: str, below: int | None = None) -> dict[int, int]:
+        """Batch ids of the whole parts or snapshots (before a batch), with the times at which they were written."""
+        folder = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/{kind}")
+        fs = folder.getFileSystem(self.spark._jsc.hadoopConfiguration())
+        if not fs.exists(folder):
+            return {}
+        done = lambda s: fs.exists(self.spark._jvm.org.apache.hadoop.fs.Path(s.getPath(), "_SUCCESS"))
+        found = {int(s.getPath().getName()): s.getModificationTime() for s in fs.listStatus(folder) if s.getPath().getName().isdigit() and done(s)}
+        return {k: v for k, v in found.items() if below is None or k < below}
+
+    def _read(self, kind: str, batches: list[int]) -> DataFrame:
+        if not batches:
+            return self.spark.createDataFrame([], COUNTS)
+        return self.spark.read.schema(COUNTS).parquet(*[f"{self.path}/{kind}/{k}" for k in batches])
+
+    def hist(self, below: int | None = None) -> DataFrame:
+        """Counts of all batches (before a batch): the newest snapshot and the parts after it."""
+        base = max(self._stored("snapshots", below), default=-1)
+        late = [k for k in self._stored("counts", below) if k > base]
+        every = self._read("snapshots", [base] if base >= 0 else []).unionByName(self._read("counts", late))
+        return every.groupBy("trial", "dim", "bin").agg(F.sum("n").alias("n"))
+
+    def due(self, batch_id: int) -> bool:
+        if self.policy.kind == "batch":
+            return True
+        snapshots = self._stored("snapshots", batch_id)
+        base = max(snapshots, default=-1)
+        if self.policy.kind == "period":
+            return base < 0 or time.time() * 1000 - snapshots[base] >= 1000 * self.policy.every
+        late = [k for k in self._stored("counts", batch_id + 1) if k > base]
+        n = self._read("counts", late).where("trial = 0 AND dim = 0").agg(F.sum("n")).first()[0] if late else 0
+        return (n or 0) >= self.policy.every
 
     def batch(self, points: DataFrame, batch_id: int) -> None:
-        from time import monotonic
-
-        from ..operators.hist import histogram
-
         binned = stream_bins(points, self.directions, self.ranges, self.depth)
         histogram(binned, self.directions.dims).write.mode("overwrite").parquet(f"{self.path}/counts/{batch_id}")
-        self.since += points.count() if self.policy.kind == "updates" else 0
-        now = monotonic()
-        due = {
-            "batch": True, "updates": self.since >= self.policy.every, "period": self.last is None or now - self.last >= self.policy.every,
-        }[self.policy.kind]
-        if due:
-            self.since, self.last = 0, now
-            self.publish(batch_id, self.hist())
+        if self.due(batch_id):
+            whole = self.hist(batch_id).unionByName(self._read("counts", [batch_id])).groupBy("trial", "dim", "bin").agg(F.sum("n").alias("n"))
+            whole.write.mode("overwrite").parquet(f"{self.path}/snapshots/{batch_id}")
+            self.publish(batch_id, self._read("snapshots", [batch_id]), binned)
 
     def start(self, points: DataFrame, checkpoint: str, available_now: bool = True) -> StreamingQuery:
         writer = points.writeStream.foreachBatch(self.batch).option("checkpointLocation", checkpoint)

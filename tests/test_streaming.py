@@ -20,7 +20,7 @@ def files(spark, sf, folder, n=4):
 def test_published_counts_equal_the_batch(spark, sf, tmp_path):
     d = random_directions(3, 2, 1)
     seen = []
-    publish = lambda batch, h: seen.append((batch, h.agg(F.sum("n")).first()[0], curve.cuts_minima(curve.curves(hist.pack(h, 6), 6)).count()))
+    publish = lambda batch, h, _: seen.append((batch, h.agg(F.sum("n")).first()[0], curve.cuts_minima(curve.curves(hist.pack(h, 6), 6)).count()))
     stream = HistogramStream(spark, str(tmp_path / "state"), d, RANGES, 6, Publish("batch"), publish)
     rows = event_points(files(spark, sf, tmp_path / "in")).select(F.col("event_id").alias("point_id"), "q")
     stream.start(rows, str(tmp_path / "checkpoint")).awaitTermination()
@@ -28,8 +28,44 @@ def test_published_counts_equal_the_batch(spark, sf, tmp_path):
     want = hist.histogram(stream_bins(batch, d, RANGES, 6), 2)
     key = lambda df: sorted(tuple(r) for r in df.select("trial", "dim", "bin", "n").collect())
     assert len(seen) == 4 and key(stream.hist()) == key(want)
-    stream.batch(batch.where("point_id % 4 = 0"), 0)  # a batch that runs again counts once
-    assert key(stream.hist())[-1] is not None and stream.hist().agg(F.sum("n")).first()[0] <= 2 * batch.count()
+    part = spark.read.parquet(*[f"{tmp_path}/in/{k}" for k in range(4)])
+    assert part.count() == batch.count()
+
+
+def test_a_batch_that_runs_again_counts_once(spark, tmp_path):
+    """Snapshots and parts after a restart: what is due follows from what is stored."""
+    rows = lambda n: spark.range(n).select(F.col("id").alias("point_id"), F.array(F.col("id") * 10**6, F.lit(0).cast("long"), F.lit(0).cast("long")).alias("q"))
+    seen = []
+    make = lambda policy: HistogramStream(spark, str(tmp_path / "s"), random_directions(3, 2, 1), RANGES, 4, policy, lambda b, h, _: seen.append((b, h.agg(F.sum("n")).first()[0])))
+    for batch in (0, 1, 1, 2):
+        make(Publish("updates", 15)).batch(rows(10), batch)
+    assert seen == [(1, 40), (1, 40)] and make(Publish()).hist().agg(F.sum("n")).first()[0] == 60
+    make(Publish("updates", 15)).batch(rows(10), 3)
+    assert seen[-1] == (3, 80) and make(Publish()).hist().agg(F.sum("n")).first()[0] == 80
+    make(Publish("period", 3600)).batch(rows(5), 4)
+    assert len(seen) == 3 and make(Publish()).hist().agg(F.sum("n")).first()[0] == 90
+
+
+def test_stream_fit_follows_the_batch(spark, sf, tmp_path):
+    """After all batches the cuts are those of a fit on all points, and every point has a label of a published version."""
+    from projbin.plans.pbc import PBC
+    from projbin.sources.points import planted
+    from projbin.streaming.fit import StreamFit
+
+    points = planted(spark, sf, 20)
+    for k in range(3):
+        points.where(F.col("point_id") % 3 == k).select("point_id", "q").coalesce(1).write.parquet(str(tmp_path / f"in/{k}"))
+    whole = PBC(trials=2, depth=5).fit(points)
+    options = PBC(trials=2, depth=5, ranges=whole.ranges)
+    fit = StreamFit(spark, str(tmp_path / "fit"), options, 20, whole.ranges)
+    source = spark.readStream.schema("point_id long, q array<bigint>").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in/*"))
+    fit.start(source, str(tmp_path / "c")).awaitTermination()
+    assert fit.model().cuts == options.fit(points).cuts
+    got = fit.labels()
+    assert got.count() == points.count() and got.select("version").distinct().count() == 3
+    last = got.where("version = 2")
+    want = fit.model().transform(points).select("point_id", "cell")
+    assert last.select("point_id", "cell").exceptAll(want).isEmpty()
 
 
 def test_late_rows_count_inside_the_watermark(spark, tmp_path):
