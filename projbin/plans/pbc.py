@@ -16,13 +16,14 @@ from ..operators import hist as hist_ops
 from ..operators.cells import Cuts, absorb_outliers, cell_sizes, collected_cuts, dense_labels, label, with_cells
 from ..operators.project import binned as project_and_bin
 from ..operators.project import assign_bins, collected_ranges, measured_ranges, project, quantile_ranges, ranges_from_stats
-from ..operators.score import best_trial, dispersions, hch_scores
+from ..operators.score import dispersions, hch_scores
 from ..session import cut_lineage
 
 Ranges = list[list[tuple[int, int]]]
 
-#: Coefficients (trials x dims x features) beyond which ``auto`` multiplies batches instead of spelling them out in the plan.
-PLAN_COEFFICIENTS = 2_000
+#: Coefficients (trials x dims x features) beyond which ``auto`` multiplies batches: spelled out in the plan they run interpreted,
+#: which took 16 s for 400 of them over 60,000 points where batches took 6 s for 2,240.
+PLAN_COEFFICIENTS = 64
 #: Depth of the bins over a declared wide range that ``zoom`` narrows afterwards; two bytes hold them.
 WIDE_DEPTH = 14
 
@@ -157,7 +158,9 @@ class PBC:
         sizes = cut_lineage(sizes)
         scored = hch_scores(dispersions(model.packed, sizes, model.cuts))
         rows = [r.asDict() for r in scored.orderBy("trial").collect()]
-        best = best_trial(scored, self.form.replace("-", "_")).first()
+        # the order of ``best_trial``, on the few rows at hand
+        falling = lambda v: (v is None, -(v or 0.0))
+        best = min(rows, key=lambda r: (falling(r[self.form.replace("-", "_")]), falling(r["plain"]), r["q"], r["trial"]), default=None)
         return replace(model, trial=best["trial"] if best else 0, scores=rows, sizes=sizes, binned=binned)
 
 

@@ -41,9 +41,11 @@ def planted(spark: SparkSession, sf_dir: str, n: int = 64, groups: int = 4, stre
     )
 
 
-def planted_large(spark: SparkSession, sf_dir: str, n: int = 20, groups: int = 4, strength: float = 4.0, sites: int = 16) -> DataFrame:
+def planted_large(spark: SparkSession, sf_dir: str, n: int = 20, groups: int = 4, strength: float = 4.0, sites: int = 16, stretch: int = 1) -> DataFrame:
     """One point for each row of lineitem: the sum of two embeddings picked by mixing the row's digest, plus a centre.
 
+    ``stretch``: each group widens each coordinate of its noise by a seeded factor of 1 to ``stretch``, a diagonal covariance.
+
     The embeddings are the small side of two equal joins, which Spark broadcasts or shuffles by their size.
     """
     noise = _noise(spark, sf_dir, n)
@@ -54,7 +56,11 @@ def planted_large(spark: SparkSession, sf_dir: str, n: int = 20, groups: int = 4
     rows = rows.select("point_id", F.pmod("point_id", F.lit(m)).alias("i"), F.pmod(F.shiftright("point_id", 20), F.lit(m)).alias("j"), F.pmod(F.shiftright("point_id", 40), F.lit(groups)).cast("int").alias("truth"))
     both = rows.join(noise.select(F.col("id").alias("i"), F.col("q").alias("a")), "i").join(noise.select(F.col("id").alias("j"), F.col("q").alias("b")), "j")
     moved = F.element_at(F.array(*[long_array(c) for c in centres(n, groups, strength)]), F.col("truth") + 1)
-    q = F.zip_with(F.zip_with("a", "b", lambda x, y: x + y), moved, lambda x, y: x + y)
+    noise = F.zip_with("a", "b", lambda x, y: x + y)
+    if stretch > 1:
+        factors = np.random.default_rng(17).integers(1, stretch + 1, (groups, n))
+        noise = F.zip_with(noise, F.element_at(F.array(*[long_array(f) for f in factors]), F.col("truth") + 1), lambda x, y: x * y)
+    q = F.zip_with(noise, moved, lambda x, y: x + y)
     return both.select("point_id", F.pmod("point_id", F.lit(sites)).cast("int").alias("site"), "truth", q.alias("q"))
 
 
