@@ -1,4 +1,4 @@
-"""Table functions for SQL users: ``pbc_cuts`` over histograms and ``fingerprint_runs`` over labels."""
+"""Functions for SQL users: tables ``pbc_cuts`` over histograms and ``fingerprint_runs`` over labels, and ``pbc_cell`` of a point's bins."""
 
 from __future__ import annotations
 
@@ -59,3 +59,9 @@ class FingerprintRuns:
 def register(spark: SparkSession) -> None:
     spark.udtf.register("pbc_cuts", PbcCuts)
     spark.udtf.register("fingerprint_runs", FingerprintRuns)
+    # the mixed-radix code of the intervals that the bins fall in, for cuts whose cells fit in 62 bits
+    spark.sql(
+        """CREATE OR REPLACE TEMPORARY FUNCTION pbc_cell(b ARRAY<INT>, cuts ARRAY<ARRAY<INT>>) RETURNS BIGINT RETURN
+        aggregate(transform(cuts, (c, i) -> named_struct('u', size(filter(c, x -> x <= get(b, i))), 'r', size(c) + 1)),
+          named_struct('code', 0L, 'radix', 1L), (s, v) -> named_struct('code', s.code + v.u * s.radix, 'radix', s.radix * v.r), s -> s.code)"""
+    )

@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .plans import compare, core, surround, workloads
+from .plans import compare, comparison, core, surround, workloads
 
-_MODULES = (core, compare, surround, workloads)
+_MODULES = (core, compare, surround, workloads, comparison)
 
 entry = core.entry
 
