@@ -106,14 +106,22 @@ def pca_project(points: DataFrame, r: int) -> DataFrame:
 # density-based clustering by disjoint sets
 
 
+def widest_dims(points: DataFrame, k: int) -> list[int]:
+    """The ``k`` dims of widest range, where a grid parts most points; the last again if there are fewer, 0 without points."""
+    each = points.select(F.posexplode("q").alias("dim", "v")).groupBy("dim").agg((F.max("v") - F.min("v")).alias("range"))
+    found = [r["dim"] for r in each.orderBy(F.col("range").desc(), "dim").limit(k).collect()] or [0]
+    return found + [found[-1]] * (k - len(found))
+
+
 def near_pairs(points: DataFrame, eps: int) -> DataFrame:
     """(i, j) of all points within ``eps`` (in thousandths) of each other, themselves too, by neighbouring grid cells.
 
-    Cells have the side eps in the first two dims, so partners lie in 3 x 3 cells: an equi-join, whose cost is the number of
+    Cells have the side eps in the two widest dims, so partners lie in 3 x 3 cells: an equi-join, whose cost is the number of
     points in neighbouring cells.
     """
     side = F.lit(eps * 1000).cast("bigint")
-    cell = lambda k: F.call_function("div", F.get("q", F.lit(k)) + (1 << 50), side)
+    wide = widest_dims(points, 2)
+    cell = lambda k: F.call_function("div", F.get("q", F.lit(wide[k])) + (1 << 50), side)
     a = points.select(F.col("point_id").alias("i"), F.col("q").alias("qi"), cell(0).alias("x"), cell(1).alias("y"))
     steps = F.array(*[F.struct(F.lit(dx).alias("dx"), F.lit(dy).alias("dy")) for dx in (-1, 0, 1) for dy in (-1, 0, 1)])
     b = points.select(F.col("point_id").alias("j"), F.col("q").alias("qj"), cell(0).alias("x"), cell(1).alias("y")).select("j", "qj", "x", "y", F.inline(steps))

@@ -344,3 +344,10 @@ def test_every_document_has_a_vector(spark, tmp_path):
     docs.write.parquet(str(tmp_path / "documents.parquet"))
     got = {r["point_id"]: r["q"][:2] + [sum(r["q"])] for r in document_points(spark, str(tmp_path)).collect()}
     assert got == {1: [0, 0, 0], 2: [0, 0, 0], 3: [500_000, 500_000, 1_000_000], 4: [1_000_000, 0, 1_000_000]}
+
+
+def test_widest_dims(spark):
+    rows = spark.createDataFrame([(0, [0, 5, -9]), (1, [1, 5, 9]), (2, [3, 5, 0])], "point_id long, q array<long>")
+    assert B.widest_dims(rows, 2) == [2, 0]
+    assert B.widest_dims(rows.select("point_id", F.slice("q", 1, 1).alias("q")), 2) == [0, 0]
+    assert B.widest_dims(rows.limit(0), 2) == [0, 0]
