@@ -49,3 +49,16 @@ def test_near_tiles_equal_whole_numbers():
     d = x[:, None] - y[None]
     assert (got == (((np.abs(d) // 1000) ** 2).sum(-1) <= reach**2)).all()
     assert (got & ((d / 1000.0) ** 2).sum(-1).__gt__(reach**2)).any()
+
+
+def test_density_by_blocks(crowd):
+    pts, ids, q = crowd
+    d = squared(q)
+    near = d <= 300**2
+    density = near.sum(1)
+    parent = []
+    for i in range(len(ids)):
+        up = [(d[i, j], ids[j], j) for j in np.flatnonzero(near[i]) if density[j] > density[i] or (density[j] == density[i] and j < i)]
+        parent.append(min(up)[2] if up else i)
+    got = {r["point_id"]: (r["density"], r["parent"]) for r in B.density_attract_parent(pts, 300).collect()}
+    assert got == {int(i): (int(n), int(ids[p])) for i, n, p in zip(ids, density, parent)}
