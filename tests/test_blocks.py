@@ -62,3 +62,15 @@ def test_density_by_blocks(crowd):
         parent.append(min(up)[2] if up else i)
     got = {r["point_id"]: (r["density"], r["parent"]) for r in B.density_attract_parent(pts, 300).collect()}
     assert got == {int(i): (int(n), int(ids[p])) for i, n, p in zip(ids, density, parent)}
+
+
+def many(spark, n):
+    """``n`` points at four places far apart."""
+    at = (F.col("id") % 4).cast("bigint") * 9_000_000
+    return spark.range(n).select(F.col("id").alias("point_id"), (F.col("id") % 4).cast("int").alias("truth"), F.array(at, at % 5_000_000, F.col("id") % 3).alias("q"))
+
+
+def test_density_attract_takes_every_point(spark):
+    """20,000 points were the most."""
+    got = B.density_attract(many(spark, 20_001), 300).groupBy("cluster").count().collect()
+    assert sorted(map(tuple, got)) == [(0, 5001), (1, 5000), (2, 5000), (3, 5000)]
