@@ -74,3 +74,21 @@ def test_density_attract_takes_every_point(spark):
     """20,000 points were the most."""
     got = B.density_attract(many(spark, 20_001), 300).groupBy("cluster").count().collect()
     assert sorted(map(tuple, got)) == [(0, 5001), (1, 5000), (2, 5000), (3, 5000)]
+
+
+def test_scaling_equals_the_whole_matrix(crowd):
+    pts, ids, q = crowd
+    d = squared(q).astype(float)
+    w, v = np.linalg.eigh(-0.5 * (d - d.mean(0) - d.mean(1)[:, None] + d.mean()))
+    want = v[:, -3:] * np.sqrt(w[-3:])
+    rows, coords = B.classical_scaling(pts, 3)
+    rep = {r["point_id"]: r["rep"] for r in blocks.members(pts, rows).collect()}
+    got = np.array([coords[rep[i]] for i in ids.tolist()])
+    assert np.allclose(got * np.sign((got * want).sum(0)), want, atol=0.01)
+
+
+def test_dissimilarity_takes_every_point(spark):
+    """2,000 points were the most."""
+    pts = many(spark, 2_001)
+    got = B.dissimilarity_pipeline(pts, 2).join(pts, "point_id").groupBy("truth").agg(F.count_distinct("cluster").alias("c"), F.count("*").alias("n"))
+    assert sorted((r["c"], r["n"]) for r in got.collect()) == [(1, 500)] * 3 + [(1, 501)]
