@@ -29,6 +29,6 @@ def test_grid_bins_end_where_whole_units_do(spark, monkeypatch):
     assert {r["point_id"]: list(r["b"]) for r in core._abc_cuts(spark, "")[0].collect()} == {k: [v * 32 // 21] * 8 for k, (*_, (v, *_)) in enumerate(rows)}
 
 
-@pytest.mark.parametrize("name", "dim_bound_table distance_bound_table hypergeom_table operation_counts target_dims_table useful_picks_table".split())
+@pytest.mark.parametrize("name", "dim_bound_table distance_bound_table hypergeom_table operation_counts scaling_slope target_dims_table useful_picks_table".split())
 def test_tables_are_read(spark, sf, name):
     assert entry_points.queries()[name](spark, sf).inputFiles()
