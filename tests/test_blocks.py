@@ -101,3 +101,18 @@ def test_brute_force_pairs_take_every_point(spark):
     pairs = lambda keys: sum(k * (k - 1) // 2 for k in np.unique([x for x in keys if x], return_counts=True)[1].tolist())
     both = [a * 10 + b if a and b else 0 for a, b in zip(t, n)]
     assert tuple(metrics.pair_prf_bruteforce(rows).first()) == (pairs(both), pairs(n), pairs(t))
+
+
+def test_growth_stores_points_once(monkeypatch):
+    """Points that lie in the checkpoint folder were written there again for each number of sites."""
+    from projbin.plans import comparison
+
+    monkeypatch.setattr(comparison, "cut_lineage", lambda df: pytest.fail("stored again"))
+    assert comparison._rivals(None, 4, (), stored=True) is None
+
+
+def test_near_tiles_of_many_dims():
+    rng = np.random.default_rng(4)
+    x = np.repeat(rng.integers(-9_000_000, 9_000_000, (3, 1280)), 20, 0) + rng.integers(-200_000, 200_000, (60, 1280))
+    got = np.concatenate([near for _, near in blocks.near_tiles(x, x, 5_800)])
+    assert (got == (squared(x) <= 5_800**2)).all() and 60 < got.sum() < 1200
