@@ -87,6 +87,53 @@ def test_scaling_equals_the_whole_matrix(crowd):
     assert np.allclose(got * np.sign((got * want).sum(0)), want, atol=0.01)
 
 
+def test_sums_beside_equal_all_pairs():
+    rng = np.random.default_rng(5)
+    for m in (1, 64, 65, 300, 1_000):
+        r, u = rng.integers(0, 40, m), rng.standard_normal((m, 2))
+        up, down = blocks._sums_beside(r, u)
+        above = np.tri(m, k=-1, dtype=bool) & (r[None] > r[:, None])
+        assert np.allclose(up, above @ u) and np.allclose(down, above.T @ u)
+
+
+def test_distances_times_columns_equal_whole_numbers(crowd, spark):
+    """Gaps of both signs, also below zero and of less than a thousandth, over chunks that end within a dim."""
+    rng = np.random.default_rng(6)
+    q, n, y = rng.integers(-30_000, 30_000, (700, 3)), rng.integers(1, 4, 700), rng.standard_normal((700, 2))
+    q[:100, 1] = 5
+    q[100:200, 2] = q[100:200, 2] // 1000 * 1000
+    rows = spark.createDataFrame([(i, *map(int, (i, n[i])), *map(float, y[i]), q[i].tolist()) for i in range(700)], "i long, rep long, n long, y0 double, y1 double, q array<long>")
+    at = blocks.by_dim(rows.select("rep", "n", "q"))
+    assert at.select("dim", "part").distinct().count() > 15
+    shift = (n @ y) / n.sum()
+    got = {r["rep"]: (r["z0"], r["z1"]) for r in blocks.times_distances(at, rows.select("rep", "n", "y0", "y1"), shift, np.eye(2)).collect()}
+    got, want = np.array([got[i] for i in range(700)]), squared(q) @ (n[:, None] * (y - shift))
+    assert np.allclose(got - got[0], want - want[0], atol=1e-4)
+
+
+def test_scaling_compares_no_pairs(crowd, monkeypatch):
+    """Blocks were compared two by two, so the time grew with the square of the points."""
+    monkeypatch.setattr(blocks, "on_pairs", lambda *a: pytest.fail("pairs of blocks"))
+    rows, coords = B.scaled(crowd[0], 3)
+    assert coords.count() == rows.count()
+
+
+def test_scaling_far_from_zero(crowd):
+    pts, ids, q = crowd
+    far = pts.withColumn("q", F.transform("q", lambda v: v + F.lit(10**13).cast("bigint")))
+    (_, near), (_, far) = B.classical_scaling(pts, 3), B.classical_scaling(far, 3)
+    near, far = (np.array([c[i] for i in sorted(near)]) for c in (near, far))
+    assert np.allclose(far * np.sign((far * near).sum(0)), near, atol=0.01)
+
+
+def test_scaling_of_equal_points_and_few_dims(spark):
+    at = spark.range(50).select(F.col("id").alias("point_id"), F.array(F.lit(7).cast("bigint")).alias("q"))
+    assert B.classical_scaling(at, 3)[1] == {0: [0.0, 0.0, 0.0]}
+    at = at.select("point_id", F.array(F.col("point_id") % 5 * 3_000).alias("q"))
+    c = B.classical_scaling(at, 3)[1]
+    assert np.allclose(np.abs([c[i][2] - c[0][2] for i in range(5)]), [0, 3, 6, 9, 12], atol=1e-4)
+
+
 def test_dissimilarity_takes_every_point(spark):
     """2,000 points were the most."""
     pts = many(spark, 2_001)
